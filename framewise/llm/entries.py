@@ -1,12 +1,14 @@
 """Queries of the training-data operators and, where SQL can express them, their oracles."""
 
-from framewise.llm import mixing, packing
+from framewise.llm import mixing, packing, quality
 
 QUERIES = {
+    "op3_quality_rules": quality.op3_quality_rules,
     "op6_mixing": mixing.op6_mixing,
     "op10_best_fit_packing": packing.op10_best_fit_packing,
 }
 
 ORACLES = {
+    "op3_quality_rules": quality.ORACLE,
     "op6_mixing": mixing.ORACLE,
 }

@@ -1,8 +1,9 @@
 """Queries of the training-data operators and, where SQL can express them, their oracles."""
 
-from framewise.llm import mixing, packing, quality, simhash
+from framewise.llm import langid, mixing, packing, quality, simhash
 
 QUERIES = {
+    "op2_language_id": langid.op2_language_id,
     "op9_simhash_near_dedup": simhash.op9_simhash_near_dedup,
     "op3_quality_rules": quality.op3_quality_rules,
     "op6_mixing": mixing.op6_mixing,

@@ -19,10 +19,13 @@ packed best-fit decreasing, all pieces of a length at once.
 
 from __future__ import annotations
 
+import re
 import zlib
+from array import array
 from bisect import bisect_left, insort
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -32,9 +35,9 @@ from pyspark.sql import functions as F
 from framewise.llm.common import materialize
 
 CAPACITY = 2048
-#: Distinct words whose ids a worker keeps; beyond it the table is built anew.
-CACHE_WORDS = 400_000
-BATCH_CHARS = 4_000_000
+#: Distinct pieces whose ids a worker keeps; beyond it the table is built anew.
+CACHE_WORDS = 1_000_000
+BATCH_CHARS = 2_000_000
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
@@ -45,56 +48,75 @@ def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
-class WordEncoder:
-    """Ids of whole texts, word by word.
+#: White space, lower-case letters and digits of Latin-1, as the vocabulary's pre-tokeniser sees them.
+_S, _L, _N = r"\t-\r \x85\xa0", r"a-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff", r"0-9\xb2\xb3\xb9\xbc-\xbe"
+_PIECE = re.compile(rf"[{_L}]+|'(?:s|t|re|ve|m|ll|d)|[{_N}]|[^{_S}{_L}{_N}]+")
+_ENCODERS: dict[str, WordEncoder] = {}
 
-    The vocabulary's pre-tokeniser never crosses white space and drops it, so a
-    text's ids are those of its space-separated chunks in order. Chunks seen before
-    come from a table; new ones are encoded in one call a batch. Only ASCII space
-    splits chunks: nothing composes or folds across it.
+
+class WordEncoder(dict):
+    """Ids of whole texts, piece by piece: a table from piece to its place in ``flat``.
+
+    In Latin-1 texts the vocabulary's normaliser only lowers letters, and its
+    pre-tokeniser cuts along one regular expression; the ids of a text are those of
+    its pieces in order. Pieces seen before come from the table, new ones from the
+    tokenizer. Other texts, and texts that may hold a special token, go to the
+    tokenizer whole.
     """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
+        super().__init__()
         self.tokenizer = Tokenizer.from_file(path)
-        self._reset()
-
-    def _reset(self):
-        self.known: dict[str, int] = {}
-        self.flat = np.zeros(1 << 16, np.uint32)
-        self.ends = np.zeros(1, np.int64)
-
-    def _learn(self, new: list[str]) -> None:
-        ids = [e.ids for e in self.tokenizer.encode_batch(new, add_special_tokens=False)]
-        lengths = np.fromiter(map(len, ids), np.int64, len(ids))
-        used, total = self.ends[-1], int(lengths.sum())
-        if used + total > len(self.flat):
-            self.flat = np.concatenate([self.flat, np.zeros(max(len(self.flat), total), np.uint32)])
-        self.flat[used : used + total] = np.fromiter((i for x in ids for i in x), np.uint32, total)
-        base = len(self.ends) - 1
-        self.ends = np.concatenate([self.ends, used + np.cumsum(lengths)])
-        self.known.update(zip(new, range(base, base + len(new)), strict=True))
+        self.flat, self.ends = array("I"), array("q", [0])
+
+    def __missing__(self, piece: str) -> int:
+        self.flat.extend(self.tokenizer.encode(piece, add_special_tokens=False).ids)
+        self.ends.append(len(self.flat))
+        self[piece] = place = len(self.ends) - 2
+        return place
+
+    @classmethod
+    def of(cls, path: str) -> WordEncoder:
+        """One table a worker process, kept from task to task."""
+        if path not in _ENCODERS:
+            _ENCODERS[path] = cls(path)
+        return _ENCODERS[path]
+
+    @staticmethod
+    def simple(text: str) -> bool:
+        if "<|" in text:
+            return False
+        if text.isascii():
+            return True
+        try:
+            text.encode("latin-1")
+        except UnicodeEncodeError:
+            return False
+        return True
 
     def encode(self, texts: list[str], closing: int) -> Iterator[np.ndarray]:
         """Ids of each text, then ``closing``."""
-        chunks = [t.split(" ") for t in texts]
-        new = {w for c in chunks for w in c} - self.known.keys()
-        if len(self.known) + len(new) > CACHE_WORDS:
-            self._reset()
-            new = {w for c in chunks for w in c}
-        if new:
-            self._learn(sorted(new))
-        find = self.known.__getitem__
-        for c in chunks:
-            at = np.fromiter(map(find, c), np.int64, len(c))
-            begins, lengths = self.ends[at], self.ends[at + 1] - self.ends[at]
-            stops = np.cumsum(lengths)
-            total = int(stops[-1])
-            out = np.empty(total + 1, np.uint32)
-            out[:total] = self.flat[np.arange(total) + np.repeat(begins - (stops - lengths), lengths)]
-            out[total] = closing
-            yield out
+        if len(self) > CACHE_WORDS:
+            self.clear()
+            self.flat, self.ends = array("I"), array("q", [0])
+        pieces = [_PIECE.findall(t.lower()) if self.simple(t) else None for t in texts]
+        at = np.fromiter(map(self.__getitem__, chain.from_iterable(p or () for p in pieces)), np.int64)
+        ends, flat = np.frombuffer(self.ends, np.int64), np.frombuffer(self.flat, np.uint32) if self.flat else np.zeros(0, np.uint32)
+        begins, lengths = ends[at], ends[at + 1] - ends[at]
+        stops = np.cumsum(lengths)
+        ids = flat[np.arange(stops[-1] if len(stops) else 0) + np.repeat(begins - (stops - lengths), lengths)]
+        del ends, flat  # views of the tables, which grow
+        stops = np.concatenate([[0], stops])
+        done = 0
+        for text, found in zip(texts, pieces, strict=True):
+            if found is None:
+                part = np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, np.uint32)
+            else:
+                part = ids[stops[done] : stops[done + len(found)]]
+                done += len(found)
+            yield np.append(part, np.uint32(closing))
 
 
 def token_pieces(
@@ -107,7 +129,7 @@ def token_pieces(
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = WordEncoder(vocabulary or vocabulary_path())
+        encoder = WordEncoder.of(vocabulary or vocabulary_path())
 
         def flush(ids: list, texts: list[str]) -> pa.RecordBatch:
             rows: list[list] = [[], [], [], [], []]

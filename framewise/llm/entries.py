@@ -1,8 +1,9 @@
 """Queries of the training-data operators and, where SQL can express them, their oracles."""
 
-from framewise.llm import langid, mixing, packing, quality, simhash
+from framewise.llm import langid, lines, mixing, packing, quality, simhash
 
 QUERIES = {
+    "op8_line_dedup": lines.op8_line_dedup,
     "op2_language_id": langid.op2_language_id,
     "op9_simhash_near_dedup": simhash.op9_simhash_near_dedup,
     "op3_quality_rules": quality.op3_quality_rules,
@@ -11,6 +12,7 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op8_line_dedup": lines.ORACLE,
     "op3_quality_rules": quality.ORACLE,
     "op6_mixing": mixing.ORACLE,
 }

@@ -1,8 +1,9 @@
 """Queries of the training-data operators and, where SQL can express them, their oracles."""
 
-from framewise.llm import langid, lines, mixing, packing, quality, simhash
+from framewise.llm import langid, lines, mixing, packing, quality, simhash, warc
 
 QUERIES = {
+    "op4_warc": warc.op4_warc,
     "op8_line_dedup": lines.op8_line_dedup,
     "op2_language_id": langid.op2_language_id,
     "op9_simhash_near_dedup": simhash.op9_simhash_near_dedup,
@@ -12,6 +13,7 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op4_warc": warc.ORACLE,
     "op8_line_dedup": lines.ORACLE,
     "op3_quality_rules": quality.ORACLE,
     "op6_mixing": mixing.ORACLE,

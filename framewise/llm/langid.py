@@ -23,11 +23,11 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-BUCKETS = 1 << 16
+BUCKETS = 1 << 15
 ORDERS = (1, 2, 3)
 #: Bounds of the fit: labelled rows of a language, landmarks in all.
-PER_LANGUAGE = 500
-LANDMARKS = 400
+PER_LANGUAGE = 300
+LANDMARKS = 300
 RIDGE = 1e-3
 UNKNOWN = "und"
 #: Characters and texts handled at once.
@@ -103,27 +103,33 @@ class LanguageModel:
         return flags.astype(np.float32) @ self.weights / size[:, None]
 
 
-def fit(flags: np.ndarray, labels: list[str], landmarks: int = LANDMARKS, ridge: float = RIDGE) -> LanguageModel:
-    """Kernel ridge regression, one language against the rest, on Nystroem landmarks."""
+def fit(packed: np.ndarray, labels: list[str], landmarks: int = LANDMARKS, ridge: float = RIDGE) -> LanguageModel:
+    """Kernel ridge regression, one language against the rest, on Nystroem landmarks.
+
+    ``packed``: bitmaps of presence(), eight buckets a byte, one row a label. Kernel
+    rows are made block by block; only the landmarks are held as floats.
+    """
     languages = sorted(set(labels))
     if not languages:
         return LanguageModel([], np.zeros((BUCKETS, 0), np.float32))
-    x = flags.astype(np.float32)
-    x /= np.sqrt(np.maximum(x.sum(axis=1), 1))[:, None]
+
+    def unit(rows: np.ndarray) -> np.ndarray:
+        x = np.unpackbits(rows, axis=1).astype(np.float32)
+        return x / np.sqrt(np.maximum(x.sum(axis=1), 1))[:, None]
+
     # landmarks: evenly from rows sorted by language, so that each language has its share
     order = np.array(sorted(range(len(labels)), key=lambda i: (labels[i], i)))
     chosen = order[np.unique(np.linspace(0, len(order) - 1, min(landmarks, len(order))).astype(int))]
-    marks = x[chosen]
-    to_marks = (x @ marks.T).astype(np.float64)
-    among = (marks @ marks.T).astype(np.float64)
+    marks = unit(packed[chosen])
+    to_marks = np.concatenate([unit(packed[k : k + CHUNK_TEXTS]) @ marks.T for k in range(0, len(packed), CHUNK_TEXTS)]).astype(np.float64)
     wanted = np.where(np.array(labels)[:, None] == np.array(languages)[None, :], 1.0, -1.0)
-    system = to_marks.T @ to_marks + ridge * len(labels) * among + 1e-8 * len(labels) * np.eye(len(chosen))
+    system = to_marks.T @ to_marks + ridge * len(labels) * to_marks[chosen] + 1e-8 * len(labels) * np.eye(len(chosen))
     dual = np.linalg.solve(system, to_marks.T @ wanted)
     return LanguageModel(languages, (marks.T @ dual.astype(np.float32)).astype(np.float32))
 
 
 def training_sample(documents: DataFrame, per_language: int = PER_LANGUAGE) -> tuple[np.ndarray, list[str]]:
-    """Bitmaps and labels of at most ``per_language`` rows of each language, null texts and labels left out.
+    """Packed bitmaps and labels of at most ``per_language`` rows of each language, null texts and labels left out.
 
     Ids are chosen from the narrow columns; texts become bitmaps of fixed size on the
     executors, so what reaches the driver is bounded by rows, not by text lengths.
@@ -143,12 +149,10 @@ def training_sample(documents: DataFrame, per_language: int = PER_LANGUAGE) -> t
                 yield pa.RecordBatch.from_arrays([batch.column(0)[k : k + CHUNK_TEXTS].cast(pa.string()), pa.array([b.tobytes() for b in bits])], ["lang", "bits"])
 
     found = rows.select(F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text")).mapInArrow(run, "lang string, bits binary").toArrow()
-    order = sorted(range(found.num_rows), key=lambda i: (found["lang"][i].as_py(), found["bits"][i].as_py()))
-    labels = [found["lang"][i].as_py() for i in order]
-    if not labels:
-        return np.zeros((0, BUCKETS), bool), []
-    packed = np.stack([np.frombuffer(found["bits"][i].as_py(), np.uint8) for i in order])
-    return np.unpackbits(packed, axis=1).astype(bool), labels
+    pairs = sorted(zip(found["lang"].to_pylist(), found["bits"].to_pylist(), strict=True))
+    if not pairs:
+        return np.zeros((0, BUCKETS // 8), np.uint8), []
+    return np.frombuffer(b"".join(b for _, b in pairs), np.uint8).reshape(len(pairs), -1), [lang for lang, _ in pairs]
 
 
 def identify(documents: DataFrame, model: LanguageModel, keep: list[str] | None = None) -> DataFrame:

@@ -29,6 +29,7 @@ ORDERS = (1, 2, 3)
 PER_LANGUAGE = 300
 LANDMARKS = 300
 RIDGE = 1e-3
+SALTS = 256
 UNKNOWN = "und"
 #: Characters and texts handled at once.
 CHUNK_CHARS, CHUNK_TEXTS = 1_000_000, 64
@@ -134,11 +135,13 @@ def training_sample(documents: DataFrame, per_language: int = PER_LANGUAGE) -> t
     Ids are chosen from the narrow columns; texts become bitmaps of fixed size on the
     executors, so what reaches the driver is bounded by rows, not by text lengths.
     """
-    by_hash = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    ids = (
-        documents.where(F.col("lang").isNotNull()).select("doc_id", "lang")
-        .withColumn("_n", F.row_number().over(by_hash)).where(F.col("_n") <= per_language).select("doc_id").distinct()
-    )
+    salted = documents.where(F.col("lang").isNotNull()).select("doc_id", "lang", F.xxhash64("doc_id").alias("_h"))
+    salted = salted.withColumn("_salt", F.pmod("_h", F.lit(SALTS)))
+    # first in each slice of a language, then among the firsts: no task sees a whole language
+    for keys in (("lang", "_salt"), ("lang",)):
+        rank = F.row_number().over(Window.partitionBy(*keys).orderBy("_h", "doc_id"))
+        salted = salted.withColumn("_n", rank).where(F.col("_n") <= per_language).drop("_n")
+    ids = salted.select("doc_id").distinct()
     rows = documents.where(F.col("lang").isNotNull() & F.col("text").isNotNull()).join(F.broadcast(ids), "doc_id", "left_semi")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -1,8 +1,9 @@
 """Queries of the training-data operators and, where SQL can express them, their oracles."""
 
-from framewise.llm import langid, lines, mixing, packing, quality, simhash, warc
+from framewise.llm import langid, licenses, lines, mixing, packing, quality, simhash, warc
 
 QUERIES = {
+    "op1_license_scan": licenses.op1_license_scan,
     "op4_warc": warc.op4_warc,
     "op8_line_dedup": lines.op8_line_dedup,
     "op2_language_id": langid.op2_language_id,
@@ -13,6 +14,7 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op1_license_scan": licenses.ORACLE,
     "op4_warc": warc.ORACLE,
     "op8_line_dedup": lines.ORACLE,
     "op3_quality_rules": quality.ORACLE,

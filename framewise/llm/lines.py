@@ -31,10 +31,15 @@ SIMILARITY = 0.8
 MIN_TEXTS = 5
 
 
-def masked(line: Column) -> Column:
-    """The line's tokens joined by single spaces, those with a digit replaced."""
-    words = F.trim(F.regexp_replace(line, r"[\x20\x09-\x0D]+", " "))
-    return F.regexp_replace(words, r"[^ ]*[0-9][^ ]*", FIELD)
+def spaced_tokens(line: Column) -> Column:
+    """The line's tokens joined by single spaces."""
+    single = F.when(line.rlike(r"[\x09-\x0D]|\x20\x20"), F.regexp_replace(line, r"[\x20\x09-\x0D]+", " ")).otherwise(line)
+    return F.trim(single)
+
+
+def with_fields(words: Column) -> Column:
+    """Tokens with a digit replaced."""
+    return F.when(words.rlike("[0-9]"), F.regexp_replace(words, r"(?<![^ ])[^ 0-9]*+[0-9][^ ]*", FIELD)).otherwise(words)
 
 
 def segment_keys(tokens: Column, n: Column) -> Column:
@@ -42,19 +47,23 @@ def segment_keys(tokens: Column, n: Column) -> Column:
 
     def one(j: Column) -> Column:
         begin, end = F.floor(j * n / m).cast("int"), F.floor((j + 1) * n / m).cast("int")
-        return F.xxhash64(F.slice(tokens, begin + 1, end - begin))
+        return F.hash(F.slice(tokens, begin + 1, end - begin))
 
     return F.transform(F.sequence(F.lit(0), m - 1), one)
 
 
 def line_keys(documents: DataFrame, depth: int = DEPTH) -> DataFrame:
-    """One row a line with a word: doc_id, text_key, line_no (from 0), leaf, line_key, segments."""
+    """One row a line with a word: doc_id, text_key, line_no (from 0), leaf, line_key, segments.
+
+    ``segments`` is null for lines that the leading tokens spell out whole.
+    """
     lines = documents.where(F.col("text").isNotNull()).select(
         "doc_id", F.xxhash64("text").alias("text_key"), F.posexplode(F.split("text", "\n", -1)).alias("line_no", "line")
     )
     tokens = (
         lines.where(F.col("line").rlike(WORD))
-        .withColumn("line", masked(F.col("line")))
+        .withColumn("line", spaced_tokens(F.col("line")))
+        .withColumn("line", with_fields(F.col("line")))
         .withColumn("tokens", F.split("line", " "))
         .withColumn("n", F.size("tokens"))
     )
@@ -62,9 +71,9 @@ def line_keys(documents: DataFrame, depth: int = DEPTH) -> DataFrame:
         "doc_id",
         "text_key",
         "line_no",
-        F.unhex(F.md5(F.concat_ws(" ", "n", F.substring_index("line", " ", depth)))).alias("leaf"),
+        F.xxhash64("n", F.substring_index("line", " ", depth)).alias("leaf"),
         F.unhex(F.md5("line")).alias("line_key"),
-        segment_keys(F.col("tokens"), F.col("n")).alias("segments"),
+        F.when(F.col("n") > depth, segment_keys(F.col("tokens"), F.col("n"))).alias("segments"),
     )
 
 
@@ -76,30 +85,43 @@ def agreement(a: Column, b: Column) -> Column:
 def recurring_lines(
     documents: DataFrame, depth: int = DEPTH, similarity: float = SIMILARITY, min_texts: int = MIN_TEXTS
 ) -> DataFrame:
-    """doc_id, text_key, line_no, leaf, template, n_texts of every line whose template
+    """doc_id, text_key, line_no, template, n_texts of every line whose template
     recurs, and ``stays``: true in the document that keeps it."""
     lines = materialize(line_keys(documents, depth), "lines")
     masks = materialize(
-        lines.groupBy("leaf", "line_key", "text_key").agg(F.first("segments").alias("segments"))
-        .groupBy("leaf", "line_key").agg(F.count("*").alias("n_texts"), F.first("segments").alias("segments")),
-        "masks",
+        lines.select("leaf", "line_key", "text_key").distinct().groupBy("leaf", "line_key").agg(F.count("*").alias("n_texts")), "masks"
+    )
+    # the template of a leaf: its most widespread line; only leaves of two or more lines matter
+    tops = materialize(
+        masks.groupBy("leaf").agg(F.max(F.struct("n_texts", "line_key")).alias("top"), F.count("*").alias("n"))
+        .where("n > 1").select("leaf", F.col("top.line_key").alias("top_key")), "tops",
+    )
+    shapes = (
+        lines.where(F.col("segments").isNotNull()).select("leaf", "line_key", "segments").join(tops, "leaf")
+        .groupBy("leaf", "line_key", "top_key").agg(F.first("segments").alias("segments"))
+    )
+    shapes = materialize(shapes, "shapes")
+    heads = shapes.where("line_key = top_key").select("leaf", F.col("segments").alias("top_segments"))
+    moved = shapes.where("line_key <> top_key").join(heads, "leaf").where(
+        agreement(F.col("segments"), F.col("top_segments")) >= similarity
+    ).select("line_key", F.col("top_key").alias("moved_to"))
+    # lines that can recur: widespread themselves, or part of a template
+    widespread = masks.where(F.col("n_texts") >= min_texts).select("line_key", F.col("line_key").alias("template"))
+    parts = moved.select("line_key", F.col("moved_to").alias("template")).union(
+        moved.select(F.col("moved_to").alias("line_key"), F.col("moved_to").alias("template"))
     )
-    # the template of a leaf: its most widespread line
-    tops = masks.groupBy("leaf").agg(
-        F.max_by(F.struct("line_key", "segments"), F.struct("n_texts", "line_key")).alias("top"), F.count("*").alias("n")
-    ).where("n > 1").select("leaf", F.col("top.line_key").alias("top_key"), F.col("top.segments").alias("top_segments"))
-    near = masks.join(tops, "leaf").where(agreement(F.col("segments"), F.col("top_segments")) >= similarity)
-    moved = near.where("line_key <> top_key").select("leaf", "line_key", F.col("top_key").alias("moved_to"))
-    placed = lines.select("doc_id", "text_key", "line_no", "leaf", "line_key").join(moved, ["leaf", "line_key"], "left").select(
-        "doc_id", "text_key", "line_no", "leaf", F.coalesce("moved_to", "line_key").alias("template")
+    named = widespread.union(parts).groupBy("line_key").agg(
+        # a line that moved has its leaf's template besides itself
+        F.coalesce(F.max(F.when(F.col("template") != F.col("line_key"), F.col("template"))), F.first("line_key")).alias("template")
     )
+    placed = materialize(lines.select("doc_id", "text_key", "line_no", "line_key").join(named, "line_key").drop("line_key"), "placed")
     wide = (
-        placed.groupBy("leaf", "template", "text_key").agg(F.min("doc_id").alias("keeper"))
-        .groupBy("leaf", "template").agg(F.count("*").alias("n_texts"), F.min("keeper").alias("keeper"))
+        placed.groupBy("template", "text_key").agg(F.min("doc_id").alias("keeper"))
+        .groupBy("template").agg(F.count("*").alias("n_texts"), F.min("keeper").alias("keeper"))
         .where(F.col("n_texts") >= min_texts)
     )
-    return placed.join(wide, ["leaf", "template"]).select(
-        "doc_id", "text_key", "line_no", "leaf", "template", "n_texts", F.col("doc_id").eqNullSafe(F.col("keeper")).alias("stays")
+    return placed.join(wide, "template").select(
+        "doc_id", "text_key", "line_no", "template", "n_texts", F.col("doc_id").eqNullSafe(F.col("keeper")).alias("stays")
     )
 
 

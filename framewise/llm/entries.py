@@ -1,8 +1,9 @@
 """Queries of the training-data operators and, where SQL can express them, their oracles."""
 
-from framewise.llm import langid, lattice, licenses, lines, mixing, packing, quality, simhash, warc
+from framewise.llm import langid, lattice, licenses, lines, mixing, packing, quality, simhash, suffixes, warc
 
 QUERIES = {
+    "op5_suffix_dedup": suffixes.op5_suffix_dedup,
     "op7_embedding_near_dedup": lattice.op7_embedding_near_dedup,
     "op1_license_scan": licenses.op1_license_scan,
     "op4_warc": warc.op4_warc,

@@ -114,6 +114,8 @@ def recurring_lines(
         # a line that moved has its leaf's template besides itself
         F.coalesce(F.max(F.when(F.col("template") != F.col("line_key"), F.col("template"))), F.first("line_key")).alias("template")
     )
+    # merge joins at every size: nothing here is bounded, and a hot line's rows can be split
+    named = materialize(named, "named").hint("merge")
     placed = materialize(lines.select("doc_id", "text_key", "line_no", "line_key").join(named, "line_key").drop("line_key"), "placed")
     wide = (
         placed.groupBy("template", "text_key").agg(F.min("doc_id").alias("keeper"))
@@ -133,7 +135,7 @@ def with_dropped(documents: DataFrame, **options) -> DataFrame:
     )
     keyed = documents.withColumn("_text_key", F.xxhash64("text"))
     return keyed.join(
-        drops, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_text_key") == F.col("_key")), "left"
+        materialize(drops, "drops").hint("merge"), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_text_key") == F.col("_key")), "left"
     ).select(*documents.columns, "_dropped")
 
 

@@ -269,8 +269,9 @@ def repeated_intervals(documents: DataFrame, length: int = LENGTH, gram: int = G
     whole = kept.join(contexts.where("n > 1").select("a", "c"), ["a", "c"]).select(
         "doc_id", "text_key", (F.col("p") - F.col("l")).alias("b"), (F.col("p") + F.col("r")).alias("e")
     )
-    several = contexts.groupBy("a").agg(F.count("*").alias("m")).where("m > 1")
-    open_rows = contexts.join(several, "a").select(
+    # written first: a join of two plain exchanges can split a hot bucket's rows, one on top of an aggregate cannot
+    several = materialize(contexts.groupBy("a").agg(F.count("*").alias("m")).where("m > 1"), "several")
+    open_rows = contexts.join(several.hint("merge"), "a").select(
         "one.*", "a", (F.col("n") == 1).alias("asks"), (F.col("m") > hot).alias("hot")
     )
     per_text = open_rows.groupBy("doc_id", "text_key").agg(F.collect_list(F.struct("p", "l", "r", "a", "asks", "hot")).alias("cuts"))

@@ -122,7 +122,7 @@ def recurring_lines(
         .groupBy("template").agg(F.count("*").alias("n_texts"), F.min("keeper").alias("keeper"))
         .where(F.col("n_texts") >= min_texts)
     )
-    return placed.join(wide, "template").select(
+    return placed.join(materialize(wide, "wide").hint("merge"), "template").select(
         "doc_id", "text_key", "line_no", "template", "n_texts", F.col("doc_id").eqNullSafe(F.col("keeper")).alias("stays")
     )
 

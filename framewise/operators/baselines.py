@@ -29,7 +29,7 @@ def histogram_gaps(frames: DataFrame, bins: int = 16) -> DataFrame:
     return paired.select("video_id", "frame_no", (difference(F.col("h"), F.col("before")) * 100 / (6 * F.col("n"))).alias("gap"))
 
 
-def histogram_cuts(frames: DataFrame, bins: int = 16, t_cut: float = 50.0, t_start: float = 20.0, t_accum: float = 50.0) -> DataFrame:
+def histogram_cuts(frames: DataFrame, bins: int = 16, t_cut: float = 20.0, t_start: float = 10.0, t_accum: float = 40.0) -> DataFrame:
     """Three thresholds: a hard cut at ``t_cut``; runs of gaps from ``t_start`` up whose sum
     reaches ``t_accum`` are gradual cuts, reported at their first frame."""
     gaps = histogram_gaps(frames, bins)
@@ -55,7 +55,7 @@ def dilate(mask: Column, radius: int) -> Column:
     return F.transform(mask, lambda _, i: F.array_max(F.slice(mask, F.greatest(i - radius, F.lit(0)) + 1, F.lit(2 * radius + 1) + F.least(i - radius, F.lit(0)))))
 
 
-def edge_change(frames: DataFrame, low: float = 15.0, high: float = 40.0, radius: int = 2) -> DataFrame:
+def edge_change(frames: DataFrame, low: float = 120.0, high: float = 180.0, radius: int = 1) -> DataFrame:
     """video_id, frame_no, ecr: larger share of edges that enter or leave against the dilated other frame."""
     marked = frames.select("video_id", "frame_no", edges(F.col("sig"), low, high).alias("e"))
     marked = marked.select("*", dilate(F.col("e"), radius).alias("d"))
@@ -66,7 +66,7 @@ def edge_change(frames: DataFrame, low: float = 15.0, high: float = 40.0, radius
 
 
 def edge_change_cuts(
-    frames: DataFrame, low: float = 15.0, high: float = 40.0, radius: int = 2, t_cut: float = 0.6, t_gradual: float = 0.4, min_length: int = 3
+    frames: DataFrame, low: float = 120.0, high: float = 180.0, radius: int = 1, t_cut: float = 0.6, t_gradual: float = 0.5, min_length: int = 3
 ) -> DataFrame:
     """Six parameters: two edge thresholds, dilation radius, hard cut, gradual cut, its shortest length."""
     rates = edge_change(frames, low, high, radius)

@@ -152,8 +152,8 @@ def b1_gaps(spark, sf_dir):
 
 @query(
     "b1_histogram_cuts",
-    f"""WITH {S.strips(True)}, {_HIST}, s AS (SELECT *, frame_no - row_number() OVER (PARTITION BY video_id ORDER BY frame_no) AS island FROM hg WHERE gap >= 20 AND gap < 50)
-    SELECT video_id, frame_no, 'hard' AS kind FROM hg WHERE gap >= 50 UNION ALL SELECT video_id, min(frame_no)::INT, 'gradual' FROM s GROUP BY video_id, island HAVING sum(gap) >= 50 AND count(*) > 1""",
+    f"""WITH {S.strips(True)}, {_HIST}, s AS (SELECT *, frame_no - row_number() OVER (PARTITION BY video_id ORDER BY frame_no) AS island FROM hg WHERE gap >= 10 AND gap < 20)
+    SELECT video_id, frame_no, 'hard' AS kind FROM hg WHERE gap >= 20 UNION ALL SELECT video_id, min(frame_no)::INT, 'gradual' FROM s GROUP BY video_id, island HAVING sum(gap) >= 40 AND count(*) > 1""",
 )
 def b1(spark, sf_dir):
     return baselines.histogram_cuts(_strips(spark, sf_dir))

@@ -10,8 +10,13 @@ from framewise.plans import fragments as S
 from framewise.plans.registry import query
 from framewise.sources import tables
 
-BA = [F.col(f"ba.{c}").alias(f"b{c}") for c in "rgb"]
-OA = [F.col(f"oa.{c}").alias(f"f{c}") for c in "rgb"]
+
+def ba():
+    return [F.col(f"ba.{c}").alias(f"b{c}") for c in "rgb"]
+
+
+def oa():
+    return [F.col(f"oa.{c}").alias(f"f{c}") for c in "rgb"]
 
 
 @query("g1_size_set", "SELECT j::INT AS j, (1 + coalesce((SELECT sum(2 ** i) FROM range(2, j + 1) t(i)), 0))::INT AS size FROM range(1, 16) s(j)")
@@ -110,13 +115,13 @@ _SIGN = ", ".join(f"((2 * list_sum(list_transform(range(1, 30), lambda i: {c}[i]
 @query("p5_document_signs", f"WITH {_GRID}, sg AS (SELECT video_id, frame_no, {_band_sql(9, 12)}, {_object_sql(9, 12)} FROM px) SELECT video_id, frame_no, {_SIGN}, fr, fg, fb FROM sg")
 def p5(spark, sf_dir):
     """Text grids of 9 x 12 characters, pixels to both signs by folded weights."""
-    return pyramid.reduce_frames(tables.document_grids(spark, sf_dir), 9, 12).select("video_id", "frame_no", *BA, *OA)
+    return pyramid.reduce_frames(tables.document_grids(spark, sf_dir), 9, 12).select("video_id", "frame_no", *ba(), *oa())
 
 
 @query("p7_page_signs_arrow")
 def p7(spark, sf_dir):
     """Grids of 24 x 32 characters by the matrix engine."""
-    return pyramid.reduce_frames(tables.page_grids(spark, sf_dir), 24, 32, engine="arrow").select("video_id", "frame_no", *BA, *OA)
+    return pyramid.reduce_frames(tables.page_grids(spark, sf_dir), 24, 32, engine="arrow").select("video_id", "frame_no", *ba(), *oa())
 
 
 @query("p6_round_every_level")
@@ -132,7 +137,7 @@ def p6(spark, sf_dir):
 
 @query("c1_with_previous", f"WITH {S.strips()} SELECT video_id, frame_no, br, bg, bb, lag(br) OVER w AS pbr, lag(bg) OVER w AS pbg, lag(bb) OVER w AS pbb FROM sf WINDOW w AS (PARTITION BY video_id ORDER BY frame_no) QUALIFY lag(br) OVER w IS NOT NULL")
 def c1(spark, sf_dir):
-    return cuts.with_previous(tables.strip_frames(spark, sf_dir)).select("video_id", "frame_no", *BA, *[F.col(f"prev_ba.{c}").alias(f"pb{c}") for c in "rgb"])
+    return cuts.with_previous(tables.strip_frames(spark, sf_dir)).select("video_id", "frame_no", *ba(), *[F.col(f"prev_ba.{c}").alias(f"pb{c}") for c in "rgb"])
 
 
 def _verdicts(**options) -> str:
@@ -296,4 +301,4 @@ def w4(spark, sf_dir):
     pix = F.transform(F.sequence(F.lit(0), F.lit(120 * 160 - 1)), lambda i: (i * 7919) % 16777216)
     frame = spark.range(1).select(F.col("id").alias("video_id"), F.lit(1).alias("frame_no"), pix.alias("pix"))
     done = pyramid.reduce_frames(frame, 120, 160, engine="arrow")
-    return done.select("video_id", "frame_no", F.size("sig").alias("length"), *BA, *OA)
+    return done.select("video_id", "frame_no", F.size("sig").alias("length"), *ba(), *oa())

@@ -61,3 +61,13 @@ def words_of(text: Column) -> Column:
 def word_count(text: Column) -> Column:
     """Number of words, without building the array of words."""
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
+
+
+def packed(documents: DataFrame) -> Column:
+    """All columns of a table as one struct, out of the way of names that an operator uses."""
+    return F.struct(*[F.col(f"`{c}`") for c in documents.columns])
+
+
+def unpacked(row: str, columns: list[str], **instead: Column) -> list[Column]:
+    """The columns of a packed row, some replaced."""
+    return [instead[c].alias(c) if c in instead else F.col(row).getField(c).alias(c) for c in columns]

@@ -158,21 +158,27 @@ def training_sample(documents: DataFrame, per_language: int = PER_LANGUAGE) -> t
     return np.frombuffer(b"".join(b for _, b in pairs), np.uint8).reshape(len(pairs), -1), [lang for lang, _ in pairs]
 
 
-def identify(documents: DataFrame, model: LanguageModel, keep: list[str] | None = None) -> DataFrame:
-    """Adds lang_pred and score to the columns ``keep`` (default: all of documents).
+def identify(
+    documents: DataFrame, model: LanguageModel, keep: list[str] | None = None, names: tuple[str, str] = ("lang_pred", "score")
+) -> DataFrame:
+    """The columns ``keep`` (default: all of documents) with the language found and its
+    score, under ``names``; columns of these names in ``documents`` are replaced.
 
     ``und`` and score 0 where text is null or has no letter, or the model knows no
     language. The score is the winning margin, from [-1, 1] clipped and moved to [0, 1].
     """
-    keep = documents.columns if keep is None else keep
-    inner = documents.select(*[F.col(c) for c in keep], F.col("text").cast("string").alias("_text"))
+    keep = [c for c in (documents.columns if keep is None else keep) if c not in names]
+    # columns go by position, so that no name of theirs meets one of ours; the text goes once
+    sent = keep if "text" in keep else [*keep, "text"]
+    at = sent.index("text")
+    inner = documents.select(*[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(sent)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import re
 
         letter = re.compile(r"[^\W\d_]")
         for batch in batches:
-            texts = batch.column(len(keep)).to_pylist()
+            texts = batch.column(at).to_pylist()
             found, scores = np.full(len(texts), UNKNOWN, object), np.zeros(len(texts))
             if model.languages:
                 some = [i for i, t in enumerate(texts) if t is not None and letter.search(t)]
@@ -183,12 +189,14 @@ def identify(documents: DataFrame, model: LanguageModel, keep: list[str] | None
                     found[rows] = np.array(model.languages, object)[best]
                     scores[rows] = np.clip((margins[np.arange(len(rows)), best] + 1) / 2, 0, 1)
             yield pa.RecordBatch.from_arrays(
-                [*batch.columns[: len(keep)], pa.array(found, pa.string()), pa.array(scores)], [*keep, "lang_pred", "score"]
+                [*batch.columns[: len(keep)], pa.array(found, pa.string()), pa.array(scores)],
+                [*(f"c{i}" for i in range(len(keep))), "lang_pred", "score"],
             )
 
-    kinds = dict(documents.dtypes)
-    schema = ", ".join(f"`{c}` {kinds[c]}" for c in keep) + ", lang_pred string, score double"
-    return inner.mapInArrow(run, schema)
+    kinds = dict(inner.dtypes)
+    schema = ", ".join(f"c{i} {kinds[f'c{i}']}" for i in range(len(keep))) + ("," * bool(keep)) + " lang_pred string, score double"
+    out = inner.mapInArrow(run, schema)
+    return out.select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(keep)], F.col("lang_pred").alias(names[0]), F.col("score").alias(names[1]))
 
 
 def held_out() -> Column:

@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from framewise.llm.common import WORD, materialize
+from framewise.llm.common import WORD, materialize, packed, unpacked
 
 FIELD = "<*>"
 #: Leading tokens that are levels of the tree.
@@ -128,29 +128,25 @@ def recurring_lines(
 
 
 def with_dropped(documents: DataFrame, **options) -> DataFrame:
-    """``documents`` with ``_dropped``: positions of the lines to drop, null where none are."""
+    """row (all columns of a document), text, and ``_dropped``: positions of the lines to drop, null where none are."""
     drops = (
         recurring_lines(documents, **options).where(~F.col("stays"))
         .groupBy(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")).agg(F.collect_set("line_no").alias("_dropped"))
     )
-    keyed = documents.withColumn("_text_key", F.xxhash64("text"))
+    keyed = documents.select(packed(documents).alias("row"), F.col("doc_id").alias("_doc"), F.col("text"), F.xxhash64("text").alias("_text_key"))
     return keyed.join(
-        materialize(drops, "drops").hint("merge"), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_text_key") == F.col("_key")), "left"
-    ).select(*documents.columns, "_dropped")
+        materialize(drops, "drops").hint("merge"), F.col("_doc").eqNullSafe(F.col("_id")) & (F.col("_text_key") == F.col("_key")), "left"
+    ).select("row", "text", "_dropped", F.when(F.col("_dropped").isNotNull(), F.split("text", "\n", -1)).alias("_lines"))
 
 
-def with_kept_text(marked: DataFrame, name: str) -> DataFrame:
-    """Adds ``name``: the text without its dropped lines. ``_dropped`` and ``_lines`` (split text) must be there.
+def kept_text() -> Column:
+    """The text without its dropped lines, from the columns of with_dropped.
 
     Positions are subtracted as sets, so a text of a million lines costs no more per line.
     """
     held = F.array_sort(F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), F.col("_dropped")))
     joined = F.array_join(F.transform(held, lambda k: F.get("_lines", k)), "\n")
-    return marked.withColumn(name, F.when(F.col("_dropped").isNull(), F.col("text")).otherwise(joined))
-
-
-def split_lines(marked: DataFrame) -> DataFrame:
-    return marked.withColumn("_lines", F.when(F.col("_dropped").isNotNull(), F.split("text", "\n", -1)))
+    return F.when(F.col("_dropped").isNull(), F.col("text")).otherwise(joined)
 
 
 def dedup_lines(documents: DataFrame, **options) -> DataFrame:
@@ -158,14 +154,14 @@ def dedup_lines(documents: DataFrame, **options) -> DataFrame:
 
     Null texts stay null, texts without a word stay as they are. A text all of whose
     lines go becomes empty. n_chars, where there is such a column, follows the text.
+    Repeated rows are treated alike; the keeper of a line is the smallest non-null doc_id.
     """
     kinds = dict(documents.dtypes)
-    out = with_kept_text(split_lines(with_dropped(documents, **options)), "text")
+    marked = with_dropped(documents, **options).select("row", "_dropped", kept_text().alias("text"))
+    instead = {"text": F.col("text")}
     if "n_chars" in kinds:
-        out = out.withColumn(
-            "n_chars", F.when(F.col("_dropped").isNotNull(), F.length("text").cast(kinds["n_chars"])).otherwise(F.col("n_chars"))
-        )
-    return out.select(*documents.columns)
+        instead["n_chars"] = F.when(F.col("_dropped").isNotNull(), F.length("text").cast(kinds["n_chars"])).otherwise(F.col("row.n_chars"))
+    return marked.select(*unpacked("row", documents.columns, **instead))
 
 
 def op8_line_dedup(spark, sf_dir):
@@ -173,9 +169,9 @@ def op8_line_dedup(spark, sf_dir):
     from framewise.llm.common import read_table
 
     documents = read_table(spark, sf_dir, "documents").select("doc_id", "text")
-    kept = with_kept_text(split_lines(with_dropped(documents)), "kept")
+    kept = with_dropped(documents).select("row", "text", "_dropped", kept_text().alias("kept"))
     return kept.select(
-        "doc_id",
+        F.col("row.doc_id").alias("doc_id"),
         F.coalesce(F.regexp_count("text", F.lit("\n")) + 1, F.lit(0)).cast("long").alias("n_lines"),
         F.coalesce(F.array_size("_dropped"), F.lit(0)).cast("long").alias("n_dropped"),
         F.length("kept").cast("long").alias("kept_chars"),

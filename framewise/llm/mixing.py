@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from framewise.llm.common import SPACE, WORD, word_count
+from framewise.llm.common import SPACE, WORD, materialize, packed, unpacked, word_count
 
 #: Weights by rank of the source in code-point order, repeated as often as needed.
 WEIGHTS = (5.0, 2.0, 1.0)
@@ -87,8 +87,9 @@ def mix(
     ordered by size, so equal rows are exchangeable. ``16 ** bucket_digits`` hash
     buckets a source bound a window partition to that fraction of the source.
     """
-    sized = documents.select("doc_id", "source", word_count(F.col("text")).alias("size")).withColumn(
-        "_order", seeded_order(seed)
+    # texts are read once: words are counted here and only here
+    sized = materialize(
+        documents.select("doc_id", "source", word_count(F.col("text")).alias("size"), seeded_order(seed).alias("_order")), "sizes"
     )
     targets = source_targets(sized, share, max_epochs, weights).withColumn(
         "_whole", F.when(F.col("source_size") > 0, F.floor(F.round("target") / F.col("source_size"))).otherwise(0).cast("long")
@@ -135,35 +136,25 @@ def mixed_documents(documents: DataFrame, **options) -> DataFrame:
     A fractional repetition is a row whose text ends after the words taken; its
     n_chars, where there is such a column, follows.
     """
-    columns = documents.columns
     chosen = mix(documents, **options).select(
-        F.col("doc_id").alias("_id"), F.col("size").alias("_size"), F.col("whole").alias("_n"), F.col("part").alias("_part")
+        F.col("doc_id").alias("_id"), F.col("size").alias("_of"), F.col("whole").alias("_n"), F.col("part").alias("_part")
     ).where((F.col("_n") > 0) | (F.col("_part") > 0))
-    # rows that share id and size are exchangeable: number them on both sides only by that key
-    chosen = chosen.groupBy("_id", "_size").agg(
-        F.max(F.col("_n")).alias("_n"), F.max("_part").alias("_part")
+    # rows that share id and size are exchangeable: each gets what the best of them gets
+    chosen = chosen.groupBy("_id", "_of").agg(F.max("_n").alias("_n"), F.max("_part").alias("_part"))
+    rows = documents.select(packed(documents).alias("row"), F.col("doc_id").alias("_doc"), word_count(F.col("text")).alias("_size"))
+    joined = rows.join(chosen.hint("merge"), F.col("_doc").eqNullSafe(F.col("_id")) & (F.col("_size") == F.col("_of")))
+    repeats = F.concat(
+        F.array_repeat(F.lit(0), F.col("_n").cast("int")),
+        F.when(F.col("_part") > 0, F.array(F.lit(1))).otherwise(F.array().cast("array<int>")),
     )
-    joined = documents.withColumn("_size", word_count(F.col("text"))).alias("d").join(
-        chosen.alias("c"), F.col("d.doc_id").eqNullSafe(F.col("c._id")) & (F.col("d._size") == F.col("c._size"))
-    )
-    copies = joined.select(
-        *[F.col(f"d.{c}").alias(c) for c in columns],
-        "_part",
-        F.explode(
-            F.concat(
-                F.array_repeat(F.lit(0), F.col("_n").cast("int")),
-                F.when(F.col("_part") > 0, F.array(F.lit(1))).otherwise(F.array().cast("array<int>")),
-            )
-        ).alias("_cut"),
-    )
-    text = F.when(F.col("_cut") == 1, first_words(F.col("text"), F.col("_part"))).otherwise(F.col("text"))
-    out = copies.withColumn("text", text)
-    if "n_chars" in columns:
-        kind = dict(documents.dtypes)["n_chars"]
-        out = out.withColumn(
-            "n_chars", F.when(F.col("_cut") == 1, F.length("text").cast(kind)).otherwise(F.col("n_chars"))
-        )
-    return out.select(*columns)
+    cut = F.col("_cut") == 1
+    copies = joined.select("row", "_part", F.explode(repeats).alias("_cut"))
+    copies = copies.select("row", "_cut", F.when(cut, first_words(F.col("row.text"), F.col("_part"))).otherwise(F.col("row.text")).alias("text"))
+    instead = {"text": F.col("text")}
+    kinds = dict(documents.dtypes)
+    if "n_chars" in kinds:
+        instead["n_chars"] = F.when(cut, F.length("text").cast(kinds["n_chars"])).otherwise(F.col("row.n_chars"))
+    return copies.select(*unpacked("row", documents.columns, **instead))
 
 
 ORACLE = r"""

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from framewise.llm.common import materialize
+from framewise.llm.common import materialize, packed, unpacked
 from framewise.llm.components import connected_components, local_forest
 
 RADIUS = 4
@@ -228,6 +228,15 @@ def near_duplicates(documents: DataFrame, radius: int = RADIUS, size: int = SHIN
     )
 
 
+def one_of_each_group(documents: DataFrame, **options) -> DataFrame:
+    """The document with the smallest doc_id of every group; of rows that repeat it, text
+    included, one. Columns as in ``documents``."""
+    groups = near_duplicates(documents, **options).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_kept")).distinct()
+    rows = documents.select(packed(documents).alias("row"), F.col("doc_id").alias("_doc"), F.xxhash64("text").alias("_text"))
+    found = rows.join(groups.hint("merge"), F.col("_doc").eqNullSafe(F.col("_kept")), "left_semi")
+    return found.dropDuplicates(["_doc", "_text"]).select(*unpacked("row", documents.columns))
+
+
 def op9_simhash_near_dedup(spark, sf_dir):
     from framewise.llm.common import read_table
 

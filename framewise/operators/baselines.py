@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from framewise.functions.signs import closer
 from framewise.operators import relate
-from framewise.operators.cuts import VIDEO
+from framewise.operators.cuts import by_frame
 
 
 def histogram(pixels: Column, bins: int = 16) -> Column:
@@ -25,7 +25,7 @@ def difference(a: Column, b: Column) -> Column:
 def histogram_gaps(frames: DataFrame, bins: int = 16) -> DataFrame:
     """video_id, frame_no, gap in percent of the largest possible difference, to the frame before."""
     h = frames.select("video_id", "frame_no", histogram(F.col("sig"), bins).alias("h"), F.size("sig").alias("n"))
-    paired = h.withColumn("before", F.lag("h").over(VIDEO)).where(F.col("before").isNotNull())
+    paired = h.withColumn("before", F.lag("h").over(by_frame())).where(F.col("before").isNotNull())
     return paired.select("video_id", "frame_no", (difference(F.col("h"), F.col("before")) * 100 / (6 * F.col("n"))).alias("gap"))
 
 
@@ -35,7 +35,7 @@ def histogram_cuts(frames: DataFrame, bins: int = 16, t_cut: float = 20.0, t_sta
     gaps = histogram_gaps(frames, bins)
     hard = gaps.where(F.col("gap") >= t_cut).select("video_id", "frame_no", F.lit("hard").alias("kind"))
     soft = gaps.where((F.col("gap") >= t_start) & (F.col("gap") < t_cut))
-    island = F.col("frame_no") - F.row_number().over(VIDEO)
+    island = F.col("frame_no") - F.row_number().over(by_frame())
     gradual = soft.withColumn("_island", island).groupBy("video_id", "_island").agg(F.min("frame_no").alias("frame_no"), F.sum("gap").alias("total"), F.count("*").alias("n"))
     gradual = gradual.where((F.col("total") >= t_accum) & (F.col("n") > 1)).select("video_id", "frame_no", F.lit("gradual").alias("kind"))
     return hard.union(gradual)
@@ -59,7 +59,7 @@ def edge_change(frames: DataFrame, low: float = 120.0, high: float = 180.0, radi
     """video_id, frame_no, ecr: larger share of edges that enter or leave against the dilated other frame."""
     marked = frames.select("video_id", "frame_no", edges(F.col("sig"), low, high).alias("e"))
     marked = marked.select("*", dilate(F.col("e"), radius).alias("d"))
-    paired = marked.withColumns({"pe": F.lag("e").over(VIDEO), "pd": F.lag("d").over(VIDEO)}).where(F.col("pe").isNotNull())
+    paired = marked.withColumns({"pe": F.lag("e").over(by_frame()), "pd": F.lag("d").over(by_frame())}).where(F.col("pe").isNotNull())
     total = lambda m: F.aggregate(m, F.lit(0), lambda acc, v: acc + v)
     share = lambda own, other: F.when(total(own) == 0, F.lit(0.0)).otherwise(1 - total(F.zip_with(own, other, lambda x, y: x * y)) / total(own))
     return paired.select("video_id", "frame_no", F.greatest(share(F.col("e"), F.col("pd")), share(F.col("pe"), F.col("d"))).alias("ecr"))
@@ -72,13 +72,13 @@ def edge_change_cuts(
     rates = edge_change(frames, low, high, radius)
     hard = rates.where(F.col("ecr") >= t_cut).select("video_id", "frame_no", F.lit("hard").alias("kind"))
     soft = rates.where((F.col("ecr") >= t_gradual) & (F.col("ecr") < t_cut))
-    runs = soft.withColumn("_island", F.col("frame_no") - F.row_number().over(VIDEO)).groupBy("video_id", "_island").agg(F.min("frame_no").alias("frame_no"), F.count("*").alias("n"))
+    runs = soft.withColumn("_island", F.col("frame_no") - F.row_number().over(by_frame())).groupBy("video_id", "_island").agg(F.min("frame_no").alias("frame_no"), F.count("*").alias("n"))
     return hard.union(runs.where(F.col("n") >= min_length).select("video_id", "frame_no", F.lit("gradual").alias("kind")))
 
 
 def pixel_cuts(frames: DataFrame, pix_tol: float = 10.0, changed: float = 0.5) -> DataFrame:
     """A cut where at least a share ``changed`` of aligned pixels differ by ``pix_tol`` percent or more."""
-    paired = frames.withColumn("before", F.lag("sig").over(VIDEO)).where(F.col("before").isNotNull())
+    paired = frames.withColumn("before", F.lag("sig").over(by_frame())).where(F.col("before").isNotNull())
     differ = F.size(F.filter(F.zip_with("before", "sig", lambda x, y: ~closer(x, y, pix_tol)), lambda v: v))
     return paired.where(differ >= F.lit(changed) * F.size("sig")).select("video_id", "frame_no")
 

@@ -29,7 +29,9 @@ class CutParams:
     sign_reject: float | None = None  # percent: a sign gap from here on is a cut at once
 
 
-VIDEO = Window.partitionBy("video_id").orderBy("frame_no")
+def by_frame():
+    """The frames of a video in order."""
+    return Window.partitionBy("video_id").orderBy("frame_no")
 
 
 def thin(frames: DataFrame, every: int = 10, phase: int = 0) -> DataFrame:
@@ -40,7 +42,7 @@ def thin(frames: DataFrame, every: int = 10, phase: int = 0) -> DataFrame:
 def with_previous(frames: DataFrame) -> DataFrame:
     """Adds prev_no, prev_sig and prev_ba of the frame before; the first frame of a video is left out."""
     paired = frames.withColumns(
-        {"prev_no": F.lag("frame_no").over(VIDEO), "prev_sig": F.lag("sig").over(VIDEO), "prev_ba": F.lag("ba").over(VIDEO)}
+        {"prev_no": F.lag("frame_no").over(by_frame()), "prev_sig": F.lag("sig").over(by_frame()), "prev_ba": F.lag("ba").over(by_frame())}
     )
     return paired.where(F.col("prev_no").isNotNull())
 
@@ -144,7 +146,7 @@ def number_shots(frames: DataFrame, verdicts: DataFrame) -> DataFrame:
     cuts = verdicts.where("is_cut").select("video_id", "frame_no", F.lit(1).alias("_cut"))
     return (
         frames.join(cuts, ["video_id", "frame_no"], "left")
-        .withColumn("shot_no", (F.coalesce(F.sum("_cut").over(VIDEO), F.lit(0)) + 1).cast("int"))
+        .withColumn("shot_no", (F.coalesce(F.sum("_cut").over(by_frame()), F.lit(0)) + 1).cast("int"))
         .drop("_cut")
     )
 
@@ -152,7 +154,7 @@ def number_shots(frames: DataFrame, verdicts: DataFrame) -> DataFrame:
 def segment(frames: DataFrame, params: CutParams = CutParams()) -> DataFrame:
     """frames with shot_no, in one pass: pairing, verdict and running number share the exchange by video."""
     paired = frames.withColumns(
-        {"prev_no": F.lag("frame_no").over(VIDEO), "prev_sig": F.lag("sig").over(VIDEO), "prev_ba": F.lag("ba").over(VIDEO)}
+        {"prev_no": F.lag("frame_no").over(by_frame()), "prev_sig": F.lag("sig").over(by_frame()), "prev_ba": F.lag("ba").over(by_frame())}
     )
     a, b, length = F.col("prev_sig"), F.col("sig"), F.size("sig")
     cut = F.when(F.col("prev_no").isNull(), False)
@@ -165,7 +167,7 @@ def segment(frames: DataFrame, params: CutParams = CutParams()) -> DataFrame:
     if 3 in params.stages:
         cut = cut.when(shift_score(a, b, length, params.pix_tol) >= F.lit(params.run_min) * length, False)
     marked = paired.withColumn("_cut", cut.otherwise(True).cast("int")).drop("prev_no", "prev_sig", "prev_ba")
-    return marked.withColumn("shot_no", (F.sum("_cut").over(VIDEO) + 1).cast("int")).drop("_cut")
+    return marked.withColumn("shot_no", (F.sum("_cut").over(by_frame()) + 1).cast("int")).drop("_cut")
 
 
 def shots_of(numbered: DataFrame) -> DataFrame:

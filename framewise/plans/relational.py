@@ -262,13 +262,13 @@ def x29(spark, sf_dir):
 @query("x30_lag_lead", f"WITH {S.EVENTS} SELECT video_id, frame_no, fr - lag(fr) OVER w AS before, lead(fr) OVER w - fr AS after FROM ef WINDOW w AS (PARTITION BY video_id ORDER BY frame_no)")
 def x30(spark, sf_dir):
     r = F.col("oa.r")
-    return tables.event_frames(spark, sf_dir).select("video_id", "frame_no", (r - F.lag(r).over(cuts.VIDEO)).alias("before"), (F.lead(r).over(cuts.VIDEO) - r).alias("after"))
+    return tables.event_frames(spark, sf_dir).select("video_id", "frame_no", (r - F.lag(r).over(cuts.by_frame())).alias("before"), (F.lead(r).over(cuts.by_frame()) - r).alias("after"))
 
 
 @query("x31_running_sum", f"WITH {S.EVENTS}, c AS (SELECT *, coalesce((br <> lag(br) OVER w)::INT, 0) AS c FROM ef WINDOW w AS (PARTITION BY video_id ORDER BY frame_no)) SELECT video_id, frame_no, (sum(c) OVER (PARTITION BY video_id ORDER BY frame_no) + 1)::BIGINT AS shot_no FROM c")
 def x31(spark, sf_dir):
-    f = tables.event_frames(spark, sf_dir).withColumn("c", F.coalesce((F.col("ba.r") != F.lag("ba.r").over(cuts.VIDEO)).cast("int"), F.lit(0)))
-    return f.select("video_id", "frame_no", (F.sum("c").over(cuts.VIDEO) + 1).alias("shot_no"))
+    f = tables.event_frames(spark, sf_dir).withColumn("c", F.coalesce((F.col("ba.r") != F.lag("ba.r").over(cuts.by_frame())).cast("int"), F.lit(0)))
+    return f.select("video_id", "frame_no", (F.sum("c").over(cuts.by_frame()) + 1).alias("shot_no"))
 
 
 @query("x32_ranks", f"WITH {S.LINES}, s AS (SELECT video_id, shot_no, count(*) AS n FROM lf GROUP BY ALL) SELECT video_id, shot_no, row_number() OVER (PARTITION BY video_id ORDER BY n DESC, shot_no)::INT AS rn, rank() OVER w::INT AS rk, dense_rank() OVER w::INT AS dr FROM s WINDOW w AS (PARTITION BY video_id ORDER BY n DESC)")
@@ -294,7 +294,7 @@ def x34(spark, sf_dir):
 
 @query("x35_moving_mean", f"WITH {S.EVENTS} SELECT video_id, frame_no, round(avg(fr) OVER (PARTITION BY video_id ORDER BY frame_no ROWS BETWEEN 2 PRECEDING AND 2 FOLLOWING), 6) AS mean FROM ef")
 def x35(spark, sf_dir):
-    return tables.event_frames(spark, sf_dir).select("video_id", "frame_no", F.round(F.avg("oa.r").over(cuts.VIDEO.rowsBetween(-2, 2)), 6).alias("mean"))
+    return tables.event_frames(spark, sf_dir).select("video_id", "frame_no", F.round(F.avg("oa.r").over(cuts.by_frame().rowsBetween(-2, 2)), 6).alias("mean"))
 
 
 @query("x36_event_time_range", f"WITH {S.EVENTS} SELECT video_id, event_id, count(*) OVER w AS n, sum(fr) OVER w::BIGINT AS s FROM ef WINDOW w AS (PARTITION BY video_id ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW)")

@@ -92,7 +92,7 @@ def f7(spark, sf_dir):
 def r1(spark, sf_dir):
     from framewise.functions.signs import sign_gap
 
-    frames = tables.event_frames(spark, sf_dir).withColumn("before", F.lag("oa").over(cuts.VIDEO)).where(F.col("before").isNotNull())
+    frames = tables.event_frames(spark, sf_dir).withColumn("before", F.lag("oa").over(cuts.by_frame())).where(F.col("before").isNotNull())
     return frames.select("video_id", "frame_no", sign_gap(F.col("oa"), F.col("before")).alias("gap"))
 
 

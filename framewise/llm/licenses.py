@@ -53,7 +53,11 @@ def shingle_hashes(words: Column) -> Column:
 
 def permuted(hashes: Column) -> list[Column]:
     """The hashes in the order of each band: one permutation a band."""
-    return [F.transform(hashes, lambda h, p=p: h.bitwiseXOR(F.lit(p))) for p in _PERMUTATIONS[:BANDS]]
+
+    def one(p: int) -> Column:
+        return F.transform(hashes, lambda h: h.bitwiseXOR(F.lit(p)))
+
+    return [one(p) for p in _PERMUTATIONS[:BANDS]]
 
 
 def window_minima(mixed: Column, step: int = WINDOW // 2) -> Column:

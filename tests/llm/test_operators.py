@@ -285,7 +285,7 @@ def test_line_dedup(docs, empty):
 
 def test_line_dedup_generalises_words(spark):
     names = ["anna", "ben", "carl", "dora", "emil", "fay"]
-    table = [(i, f"welcome back to our site dear {n} we hope you like it here a lot\nown line number {'abcdefghij'[i] * 5} of this text") for i, n in enumerate(names)]
+    table = [(i, f"welcome back to our site dear {n} we hope you like it here a lot\n{' '.join('abcdefghij'[i] * k for k in range(3, 9))}") for i, n in enumerate(names)]
     out = {r.doc_id: r.text for r in lines.dedup_lines(spark.createDataFrame(table, "doc_id long, text string")).collect()}
     assert out[0] == table[0][1] and all(out[i] == table[i][1].split("\n")[1] for i in range(1, 6))
 

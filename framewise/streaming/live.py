@@ -58,7 +58,7 @@ def shots_of_stream(signs: DataFrame, delay: str = "10 minutes", idle_ms: int =
         (video,) = key
         video = int(video)
         held = state.get if state.exists else None
-        open_shot = list(held[:9]) if held is not None and held[0] is not None else None
+        open_shot = list(held[:9]) if held is not None and held[0] else None
         waiting = [tuple(x) for x in json.loads(held[9])] if held is not None else []
         out: list[dict] = []
         expired = state.hasTimedOut
@@ -75,7 +75,7 @@ def shots_of_stream(signs: DataFrame, delay: str = "10 minutes", idle_ms: int =
             out.append(_row(video, open_shot))
             state.remove()
         else:
-            state.update(tuple(open_shot or [None] * 9) + (json.dumps(waiting),))
+            state.update(tuple(open_shot or [0] * 9) + (json.dumps(waiting),))
             last = max([open_shot[2] if open_shot else 0, *(x[0] for x in waiting)]) // 1000
             state.setTimeoutTimestamp(max(last + idle_ms, state.getCurrentWatermarkMs() + 1))
         if out:
@@ -99,22 +99,26 @@ def shots_of_batch(signs: DataFrame) -> DataFrame:
     )
 
 
-def replay(spark, sf_dir: str, files: int = 4) -> DataFrame:
-    """The events table as a file stream in time order, one file a trigger.
+def replay(spark, sf_dir: str, files: int = 4, per_trigger: int | None = None) -> DataFrame:
+    """The events table as a file stream, ``per_trigger`` files at a time (default: all).
 
     The files are a copy in the shared folder, closed by one far later event of a video
     of its own (id -1), which moves the watermark past all others.
     """
     path = f"{shared_folder(spark)}/feed-{uuid.uuid4().hex}"
     events = flat_signs(tables.load(spark, sf_dir, "events"))
-    ranked = events.repartitionByRange(files, "ts").sortWithinPartitions("ts", "event_id")
-    ranked.write.parquet(path)
+    # files of equal spans of time, written one after the other: the source reads the oldest file first
+    us = F.unix_micros("ts")
+    low, high = events.agg(F.min(us), F.max(us)).first()
+    part = F.floor((us - low) * files / (high - low + 1))
+    for k in range(files):
+        events.where(part == k).coalesce(1).write.mode("append").parquet(path)
     end = events.agg(F.max("ts").alias("t")).select(
         F.lit(-1).cast("long").alias("video_id"), F.lit(-1).cast("long").alias("event_id"), (F.col("t") + F.expr("INTERVAL 30 DAYS")).alias("ts"),
         *[F.lit(0).alias(c) for c in ("br", "bg", "bb", "fr")],
     )
     end.write.mode("append").parquet(path)
-    return spark.readStream.schema(events.schema).option("maxFilesPerTrigger", files + 1).parquet(path)
+    return spark.readStream.schema(events.schema).option("maxFilesPerTrigger", per_trigger or files + 1).parquet(path)
 
 
 def run_to_table(stream: DataFrame, mode: str = "append") -> DataFrame:

@@ -29,7 +29,9 @@ ORDERS = (1, 2, 3)
 PER_LANGUAGE = 300
 LANDMARKS = 300
 RIDGE = 1e-3
-SALTS = 256
+#: The fit covers this many languages, the commonest.
+MAX_LANGUAGES = 1000
+SPACE = 1 << 40
 UNKNOWN = "und"
 #: Characters and texts handled at once.
 CHUNK_CHARS, CHUNK_TEXTS = 1_000_000, 64
@@ -132,16 +134,18 @@ def fit(packed: np.ndarray, labels: list[str], landmarks: int = LANDMARKS, ridge
 def training_sample(documents: DataFrame, per_language: int = PER_LANGUAGE) -> tuple[np.ndarray, list[str]]:
     """Packed bitmaps and labels of at most ``per_language`` rows of each language, null texts and labels left out.
 
-    Ids are chosen from the narrow columns; texts become bitmaps of fixed size on the
+    Ids are chosen from the narrow columns, by shares of the hash space and then by rank; texts become bitmaps of fixed size on the
     executors, so what reaches the driver is bounded by rows, not by text lengths.
     """
-    salted = documents.where(F.col("lang").isNotNull()).select("doc_id", "lang", F.xxhash64("doc_id").alias("_h"))
-    salted = salted.withColumn("_salt", F.pmod("_h", F.lit(SALTS)))
-    # first in each slice of a language, then among the firsts: no task sees a whole language
-    for keys in (("lang", "_salt"), ("lang",)):
-        rank = F.row_number().over(Window.partitionBy(*keys).orderBy("_h", "doc_id"))
-        salted = salted.withColumn("_n", rank).where(F.col("_n") <= per_language).drop("_n")
-    ids = salted.select("doc_id").distinct()
+    labelled = documents.where(F.col("lang").isNotNull()).select("doc_id", "lang", F.xxhash64("doc_id").alias("_h"))
+    counts = labelled.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(MAX_LANGUAGES).collect()
+    if not counts:
+        return np.zeros((0, BUCKETS // 8), np.uint8), []
+    # a share of the hash space that holds three times the rows wanted; then exactly the first ones
+    share = F.create_map(*[x for r in counts for x in (F.lit(r["lang"]), F.lit(int(SPACE * min(1.0, (3 * per_language + 50) / r["n"]))))])
+    few = labelled.where(F.pmod("_h", F.lit(SPACE)) < F.try_element_at(share, F.col("lang")))
+    rank = F.row_number().over(Window.partitionBy("lang").orderBy("_h", "doc_id"))
+    ids = few.withColumn("_n", rank).where(F.col("_n") <= per_language).select("doc_id").distinct()
     rows = documents.where(F.col("lang").isNotNull() & F.col("text").isNotNull()).join(F.broadcast(ids), "doc_id", "left_semi")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -36,7 +36,7 @@ from framewise.llm.common import materialize
 
 CAPACITY = 2048
 #: Distinct pieces whose ids a worker keeps; beyond it the table is built anew.
-CACHE_WORDS = 1_000_000
+CACHE_WORDS = 600_000
 BATCH_CHARS = 2_000_000
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"

@@ -230,11 +230,23 @@ def near_duplicates(documents: DataFrame, radius: int = RADIUS, size: int = SHIN
 
 def one_of_each_group(documents: DataFrame, **options) -> DataFrame:
     """The document with the smallest doc_id of every group; of rows that repeat it, text
-    included, one. Columns as in ``documents``."""
-    groups = near_duplicates(documents, **options).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_kept")).distinct()
+    included, one. Columns as in ``documents``.
+
+    Rows without a doc_id stay only where their whole group has none, one a fingerprint.
+    """
+    found = materialize(near_duplicates(documents, **options), "groups")
     rows = documents.select(packed(documents).alias("row"), F.col("doc_id").alias("_doc"), F.xxhash64("text").alias("_text"))
-    found = rows.join(groups.hint("merge"), F.col("_doc").eqNullSafe(F.col("_kept")), "left_semi")
-    return found.dropDuplicates(["_doc", "_text"]).select(*unpacked("row", documents.columns))
+    firsts = found.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("_kept")).distinct()
+    # one exchange of the rows, by _doc, serves the join and the repeated rows
+    named = rows.join(firsts.hint("merge"), F.col("_doc") == F.col("_kept"), "left_semi").dropDuplicates(["_doc", "_text"])
+    nameless = found.where(F.col("doc_id").isNull() & F.col("component_id").isNull()).select("fingerprint").distinct()
+    prints = (
+        fingerprints(documents.where(F.col("doc_id").isNull()).select(F.xxhash64("text").alias("doc_id"), "text"), options.get("size", SHINGLE))
+        .select(F.col("doc_id").alias("_text"), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"))
+        .join(nameless, "fingerprint").groupBy("fingerprint").agg(F.min("_text").alias("_kept"))
+    )
+    rest = rows.where(F.col("_doc").isNull()).join(prints, F.col("_text") == F.col("_kept"), "left_semi").dropDuplicates(["_text"])
+    return named.select("row").union(rest.select("row")).select(*unpacked("row", documents.columns))
 
 
 def op9_simhash_near_dedup(spark, sf_dir):

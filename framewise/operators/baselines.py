@@ -147,6 +147,15 @@ def mean_colour_search(means: DataFrame, queries: DataFrame, k: int = 3) -> Data
     return keyframe_search(means, queries, k)
 
 
+def histogram_search(histograms: DataFrame, queries: DataFrame, k: int = 3) -> DataFrame:
+    """Nearest shots by colour distribution. histograms: video_id, shot_no, h. queries: q_video, q_shot, q_h."""
+    pairs = histograms.join(queries).where(~((F.col("q_video") == F.col("video_id")) & (F.col("q_shot") == F.col("shot_no"))))
+    order = Window.partitionBy("q_video", "q_shot").orderBy("gap", "video_id", "shot_no")
+    return pairs.select("q_video", "q_shot", "video_id", "shot_no", difference(F.col("h"), F.col("q_h")).alias("gap")).withColumn(
+        "rank", F.row_number().over(order)
+    ).where(F.col("rank") <= k)
+
+
 def largest_class(classes: DataFrame) -> DataFrame:
     """Floor for accuracy: always the most frequent class, the first of equals."""
     return classes.groupBy("class").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "class").limit(1)

@@ -198,9 +198,11 @@ def level(nodes: DataFrame, k: int) -> DataFrame:
     return nodes.where(F.col("level") == k).orderBy("video_id", "first_shot", "node_id")
 
 
-def drill(paths: DataFrame, video_id: int, idx: int) -> DataFrame:
-    """From the root down to a shot: depth, node_id."""
-    return paths.where((F.col("video_id") == video_id) & (F.col("idx") == idx)).select(F.posexplode(F.reverse("path")).alias("depth", "node_id"))
+def drill(paths: DataFrame, video_id: int | None = None, idx: int | None = None) -> DataFrame:
+    """From the root down to a shot (default: to every shot of every video): video_id, idx, depth, node_id."""
+    for column, value in (("video_id", video_id), ("idx", idx)):
+        paths = paths if value is None else paths.where(F.col(column) == value)
+    return paths.select("video_id", "idx", F.posexplode(F.reverse("path")).alias("depth", "node_id"))
 
 
 def tree_cost(lists: DataFrame, links: DataFrame, look_back: str = "skip_adjacent", tol: float = relate.TOLERANCE) -> DataFrame:

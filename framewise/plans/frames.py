@@ -68,11 +68,11 @@ f AS (SELECT video_id, k::INT AS frame_no, substr(t, ((k - 1) * 108 + 1)::INT, 1
 px AS (SELECT video_id, frame_no, list_transform(range(1, 109), lambda i: unicode(t[i])) AS p FROM f)"""
 
 
-@query("g6_unroll", f"WITH {_GRID} SELECT video_id, frame_no, x[1]::INT AS place, (p[x[2] + 1] % 256)::INT AS r FROM px, (SELECT unnest({[[i, p] for i, p in enumerate(geometry.band_positions(9, 12)[0])]}) AS x) WHERE video_id % 50 = 0")
+@query("g6_unroll", f"WITH {_GRID} SELECT video_id, frame_no, x[1]::INT AS place, (p[x[2] + 1] % 256)::INT AS r FROM px, (SELECT unnest({[[i, p] for i, p in enumerate(geometry.band_positions(9, 12)[0])]}) AS x)")
 def g6(spark, sf_dir):
-    """The strip of one-pixel height of small text grids: red levels by place (documents divisible by 50 as example videos)."""
+    """The strip of one-pixel height of small text grids: red levels by place."""
     line = geometry.band_positions(9, 12)[0]
-    frames = tables.document_grids(spark, sf_dir).where("video_id % 50 = 0")
+    frames = tables.document_grids(spark, sf_dir)
     strip = F.transform(F.array(*[F.lit(p) for p in line]), lambda p: pyramid.channel(F.get("pix", p), "r"))
     return frames.select("video_id", "frame_no", F.posexplode(strip).alias("place", "r"))
 

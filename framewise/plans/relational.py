@@ -19,9 +19,9 @@ def _strip(spark, sf_dir, flash=True):
     return tables.strip_frames(spark, sf_dir, flash=flash)
 
 
-@query("x1_scan_pruned", f"WITH {S.strips()} SELECT video_id, frame_no, br, bg, bb FROM sf WHERE video_id BETWEEN 10 AND 19")
+@query("x1_scan_pruned", f"WITH {S.strips()} SELECT video_id, frame_no, br, bg, bb FROM sf WHERE pan > 0 AND bg BETWEEN 120 AND 140")
 def x1(spark, sf_dir):
-    f = tables.strip_frames(spark, sf_dir).where("video_id BETWEEN 10 AND 19")
+    f = tables.strip_frames(spark, sf_dir).where("pan > 0 AND ba.g BETWEEN 120 AND 140")
     return f.select("video_id", "frame_no", *[F.col(f"ba.{c}").alias(f"b{c}") for c in "rgb"])
 
 

@@ -247,6 +247,25 @@ def b12(spark, sf_dir):
     return baselines.mean_colour_search(means, asked)
 
 
+@query(
+    "b12_histogram_search",
+    f"""WITH {S.strips()}, f AS (SELECT * FROM sf QUALIFY row_number() OVER (PARTITION BY video_id, shot_no ORDER BY frame_no) = 1),
+    h AS (SELECT video_id, shot_no, c, v // 16 AS b, count(*) AS n FROM (SELECT video_id, shot_no, 0 AS c, unnest(r) AS v FROM f UNION ALL SELECT video_id, shot_no, 1, unnest(g) FROM f UNION ALL SELECT video_id, shot_no, 2, unnest(b) FROM f) GROUP BY ALL),
+    q AS (SELECT * FROM h WHERE ('0x' || substr(md5(video_id || '/' || shot_no), 1, 6))::BIGINT % 50 = 0),
+    m AS (SELECT q.video_id AS q_video, q.shot_no AS q_shot, h.video_id, h.shot_no, sum(least(q.n, h.n)) AS common FROM q JOIN h ON q.c = h.c AND q.b = h.b GROUP BY ALL),
+    p AS (SELECT a.video_id AS q_video, a.shot_no AS q_shot, x.video_id, x.shot_no FROM (SELECT DISTINCT video_id, shot_no FROM q) a JOIN (SELECT DISTINCT video_id, shot_no FROM h) x ON NOT (a.video_id = x.video_id AND a.shot_no = x.shot_no)),
+    d AS (SELECT p.*, (174 - 2 * coalesce(common, 0))::INT AS gap FROM p LEFT JOIN m USING (q_video, q_shot, video_id, shot_no))
+    SELECT q_video, q_shot, video_id, shot_no, gap, row_number() OVER w::INT AS rank FROM d WINDOW w AS (PARTITION BY q_video, q_shot ORDER BY gap, video_id, shot_no) QUALIFY row_number() OVER w <= 3""",
+)
+def b12_histogram(spark, sf_dir):
+    """First frames of shots by the histogram of their lines."""
+    frames = tables.strip_frames(spark, sf_dir)
+    firsts = frames.groupBy("video_id", "shot_no").agg(F.min_by("sig", "frame_no").alias("sig"))
+    hists = firsts.select("video_id", "shot_no", baselines.histogram(F.col("sig")).alias("h"))
+    asked = hists.where(_hash_ok("video_id", "shot_no")).select(F.col("video_id").alias("q_video"), F.col("shot_no").alias("q_shot"), F.col("h").alias("q_h"))
+    return baselines.histogram_search(hists, asked)
+
+
 @query("b13_largest_class", "SELECT lang || '/' || source AS class, count(*) AS n FROM documents GROUP BY 1 ORDER BY 2 DESC, 1 LIMIT 1")
 def b13(spark, sf_dir):
     return baselines.largest_class(tables.document_classes(spark, sf_dir))

@@ -257,11 +257,12 @@ def t12_stats(spark, sf_dir):
     return scenetree.tree_stats(scenetree.scene_paths(tables.conversation_frames(spark, sf_dir)))
 
 
-@query("t13_children", f"{_TREE} SELECT nd.video_id, nd.node_id, level, name_shot FROM nd WHERE video_id = 1 AND parent_id = (SELECT max(node_id) FROM nd WHERE video_id = 1)")
+@query("t13_children", f"{_TREE}, root AS (SELECT video_id, max(node_id) AS root FROM nd GROUP BY 1) SELECT nd.video_id, nd.node_id, level, name_shot FROM nd JOIN root ON root.video_id = nd.video_id AND parent_id = root")
 def t13_children(spark, sf_dir):
-    nodes = scenetree.scene_nodes(tables.conversation_frames(spark, sf_dir)).where("video_id = 1")
-    root = nodes.where(F.col("parent_id").isNull()).select(F.col("node_id").alias("root"))
-    return nodes.join(root, F.col("parent_id") == F.col("root")).select("video_id", "node_id", "level", "name_shot")
+    """The first step of browsing: what hangs on the root of each video."""
+    nodes = scenetree.scene_nodes(tables.conversation_frames(spark, sf_dir))
+    roots = nodes.where(F.col("parent_id").isNull()).select(F.col("video_id").alias("v"), F.col("node_id").alias("root"))
+    return nodes.join(roots, (F.col("video_id") == F.col("v")) & (F.col("parent_id") == F.col("root"))).select("video_id", "node_id", "level", "name_shot")
 
 
 @query("t13_story_level_1", f"{_TREE} SELECT nd.video_id, nd.node_id, name_shot, rep_frame FROM nd WHERE level = 1")
@@ -269,9 +270,10 @@ def t13_level(spark, sf_dir):
     return scenetree.level(scenetree.scene_nodes(tables.conversation_frames(spark, sf_dir)), 1).select("video_id", "node_id", "name_shot", "rep_frame")
 
 
-@query("t13_drill", f"WITH RECURSIVE {S.CONVERSATIONS}, {S.tree('cf')} SELECT (k - 1)::INT AS depth, p[k]::INT AS node_id FROM (SELECT list_reverse(path) AS p, unnest(range(1, len(path) + 1)) AS k FROM tp WHERE video_id = 1 AND idx = 3)")
+@query("t13_drill", f"WITH RECURSIVE {S.CONVERSATIONS}, {S.tree('cf')} SELECT video_id, idx, (k - 1)::INT AS depth, p[k]::INT AS node_id FROM (SELECT video_id, idx, list_reverse(path) AS p, unnest(range(1, len(path) + 1)) AS k FROM tp)")
 def t13_drill(spark, sf_dir):
-    return scenetree.drill(scenetree.scene_paths(tables.conversation_frames(spark, sf_dir)), 1, 3)
+    """Every shot's way down from the root."""
+    return scenetree.drill(scenetree.scene_paths(tables.conversation_frames(spark, sf_dir)))
 
 
 @query(

@@ -18,8 +18,8 @@ from framewise.llm.common import WORD, materialize
 FENCES = {
     "mean_word_chars": (1.0, 1.0),
     "symbol_share": (None, 0.1),
-    "dup_line_share": (None, 0.3),
-    "repeat_share": (None, 0.15),
+    "dup_line_share": (None, 0.5),
+    "repeat_share": (None, 0.3),
 }
 #: A fence lies this many interquartile ranges beyond the quartile.
 REACH = 4.0
@@ -184,7 +184,7 @@ q AS (SELECT lang, source,
       FROM s WHERE NOT base_failed GROUP BY lang, source)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
        NOT base_failed AND coalesce(a >= a1 - 4.0::DOUBLE * (a3 - a1) - 1.0::DOUBLE AND a <= a3 + 4.0::DOUBLE * (a3 - a1) + 1.0::DOUBLE
-         AND b <= b3 + 4.0::DOUBLE * (b3 - b1) + 0.1::DOUBLE AND c <= c3 + 4.0::DOUBLE * (c3 - c1) + 0.3::DOUBLE
-         AND d <= d3 + 4.0::DOUBLE * (d3 - d1) + 0.15::DOUBLE, true) AS kept
+         AND b <= b3 + 4.0::DOUBLE * (b3 - b1) + 0.1::DOUBLE AND c <= c3 + 4.0::DOUBLE * (c3 - c1) + 0.5::DOUBLE
+         AND d <= d3 + 4.0::DOUBLE * (d3 - d1) + 0.3::DOUBLE, true) AS kept
 FROM s LEFT JOIN q ON s.lang IS NOT DISTINCT FROM q.lang AND s.source IS NOT DISTINCT FROM q.source
 """

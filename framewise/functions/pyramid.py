@@ -10,6 +10,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -17,6 +18,8 @@ from framewise.functions import geometry
 
 #: Five taps; the sum is the denominator of one step.
 KERNEL = (1, 5, 8, 5, 1)
+#: Frames the matrix engine unpacks at once.
+FRAMES_AT_ONCE = 256
 
 
 def weights(size: int, kernel: tuple[int, ...] = KERNEL) -> tuple[list[int], int]:
@@ -73,6 +76,8 @@ def signature(pix: Column, rows: int, cols: int, fit: str = "nearest", kernel: t
     band is the weighted column of w pixels."""
     lines = geometry.band_positions(rows, cols, fit)
     w, total = weights(len(lines), kernel)
+    if len(lines) == 1:  # nothing to reduce
+        return F.transform(F.array(*[F.lit(p) for p in lines[0]]), lambda p: F.struct(*[channel(F.get(pix, p), c).alias(c) for c in ("r", "g", "b")]))
     places = [F.array(*[F.lit(line[i]) for line in lines]) for i in range(len(lines[0]))]
     table = F.array(*places)
 
@@ -148,27 +153,24 @@ def reduce_frames(
             return (2 * sums + total) // (2 * total)
         return fold(fold(values, 2), 1)
 
-    def run(batches: Iterator) -> Iterator:
-        import pandas as pd
-
-        for frame in batches:
-            if not len(frame):
-                continue
-            packed = np.stack(frame["pix"].to_numpy()).astype(np.int64)
-            rgb = np.stack([packed >> 16 & 255, packed >> 8 & 255, packed & 255], axis=-1)
-            sig = fold(rgb[:, band], 1)
-            ba, oa = fold(sig, 1), grid(rgb[:, area])
-            as_sign = lambda v: {"r": int(v[0]), "g": int(v[1]), "b": int(v[2])}
-            yield pd.DataFrame(
-                {
-                    "video_id": frame["video_id"],
-                    "frame_no": frame["frame_no"],
-                    "sig": [[as_sign(p) for p in line] for line in sig],
-                    "ba": [as_sign(p) for p in ba],
-                    "oa": [as_sign(p) for p in oa],
-                }
-            )
+    def structs(values: np.ndarray) -> pa.StructArray:
+        """n x 3 numbers as an array of signs, without a Python object a pixel."""
+        return pa.StructArray.from_arrays([pa.array(values[:, c].astype(np.int32)) for c in range(3)], ["r", "g", "b"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, FRAMES_AT_ONCE):
+                part = batch.slice(at, FRAMES_AT_ONCE)
+                packed = part.column("pix").flatten().to_numpy().reshape(-1, rows * cols).astype(np.int64)
+                rgb = np.stack([packed >> 16 & 255, packed >> 8 & 255, packed & 255], axis=-1)
+                sig = fold(rgb[:, band], 1)
+                ends = np.arange(len(sig) + 1, dtype=np.int32) * sig.shape[1]
+                lines = pa.ListArray.from_arrays(pa.array(ends), structs(sig.reshape(-1, 3)))
+                yield pa.RecordBatch.from_arrays(
+                    [part.column("video_id"), part.column("frame_no"), lines, structs(fold(sig, 1)), structs(grid(rgb[:, area]))],
+                    ["video_id", "frame_no", "sig", "ba", "oa"],
+                )
 
     from framewise.schemas import FRAMES_SIG
 
-    return known.select("video_id", "frame_no", "pix").mapInPandas(run, FRAMES_SIG)
+    return known.select(F.col("video_id").cast("long").alias("video_id"), F.col("frame_no").cast("int").alias("frame_no"), "pix").mapInArrow(run, FRAMES_SIG)

@@ -118,6 +118,12 @@ def p5(spark, sf_dir):
     return pyramid.reduce_frames(tables.document_grids(spark, sf_dir), 9, 12).select("video_id", "frame_no", *ba(), *oa())
 
 
+@query("p7_document_signs_arrow", f"WITH {_GRID}, sg AS (SELECT video_id, frame_no, {_band_sql(9, 12)}, {_object_sql(9, 12)} FROM px) SELECT video_id, frame_no, {_SIGN}, fr, fg, fb FROM sg")
+def p7_documents(spark, sf_dir):
+    """The same signs by the matrix engine."""
+    return pyramid.reduce_frames(tables.document_grids(spark, sf_dir), 9, 12, engine="arrow").select("video_id", "frame_no", *ba(), *oa())
+
+
 @query("p7_page_signs_arrow")
 def p7(spark, sf_dir):
     """Grids of 24 x 32 characters by the matrix engine."""

@@ -24,8 +24,8 @@ def size_at_col(j: Column) -> Column:
 def rank_of(n: int, rule: str = "floor") -> int:
     """Rank of the admissible size nearest to n; ties go to the larger one.
 
-    ``rule='ceiling'`` is the rounding that contradicts the worked example (16 -> 13)
-    and exists to show that.
+    ``rule='ceiling'`` rounds the rank up instead (16 -> 29, not 13) and is there to
+    show why that is wrong.
     """
     j = 1
     while 3 << j <= n + 3:

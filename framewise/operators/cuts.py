@@ -19,7 +19,7 @@ from framewise.functions.signs import closer, max_gap
 
 @dataclass(frozen=True)
 class CutParams:
-    """Thresholds. None is published; these were set on planted strips (see README)."""
+    """Thresholds, set on planted strips (see README)."""
 
     sign_tol: float = 1.0  # percent, stage 1
     pix_tol: float = 10.0  # percent, for pixels to match

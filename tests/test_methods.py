@@ -1,4 +1,4 @@
-"""Worked examples, properties and plans of the frame methods."""
+"""Examples with known results, properties and plans of the frame methods."""
 
 import random
 
@@ -240,11 +240,12 @@ def test_variance_rules(spark):
     assert {r.motion for r in features.motion_class(features.shot_variance(frames)).collect()} == {"still", "both move"}
 
 
+# Index rows of two clips (shot, deviation of background, of object, difference).
 S_ROWS = [(1, 20.49, 18.05, 2.45), (2, 24.03, 11.59, 12.44), (3, 30.11, 16.07, 14.04), (4, 22.90, 25.73, -2.82), (5, 16.59, 21.78, -5.19), (6, 34.23, 17.81, 16.42), (7, 18.67, 19.37, -0.70), (8, 25.59, 38.01, -12.41), (9, 13.10, 13.97, -0.88), (10, 8.88, 13.31, -4.43)]
 W_ROWS = [(1, 4.40, 0.89, 3.52), (2, 2.65, 21.73, -19.09), (3, 5.30, 6.54, -1.24), (4, 11.42, 5.84, 5.58), (5, 7.57, 20.89, -13.32), (6, 11.24, 8.31, 2.93), (7, 2.81, 35.07, -32.26), (8, 11.24, 7.54, 3.69), (9, 1.88, 17.23, -15.35), (10, 8.01, 7.16, 0.84)]
 
 
-def test_printed_index(spark):
+def test_index_examples(spark):
     rows = [("all", v, k, 0, 0, a, b, d) for v, t in ((1, S_ROWS), (2, W_ROWS)) for k, a, b, d in t]
     index = spark.createDataFrame(rows, "class string, video_id long, shot_no int, start_frame int, end_frame int, sd_ba double, sd_oa double, diff double")
     assert all(abs(a - b - d) <= 0.011 for *_, a, b, d in rows)

@@ -180,12 +180,12 @@ def identify(
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import re
 
-        letter = re.compile(r"[^\W\d_]")
+        letter = re.compile(r"[^\W\d_]")  # also numbers such as a half, which isalpha() tells apart
         for batch in batches:
             texts = batch.column(at).to_pylist()
             found, scores = np.full(len(texts), UNKNOWN, object), np.zeros(len(texts))
             if model.languages:
-                some = [i for i, t in enumerate(texts) if t is not None and letter.search(t)]
+                some = [i for i, t in enumerate(texts) if t is not None and any(m.group().isalpha() for m in letter.finditer(t))]
                 for k in range(0, len(some), CHUNK_TEXTS):
                     rows = some[k : k + CHUNK_TEXTS]
                     margins = model.scores(presence([texts[i] for i in rows])).astype(np.float64)

@@ -53,6 +53,10 @@ def empty(spark):
     return spark.createDataFrame([], SCHEMA + ", " + ODD)
 
 
+def spark_rows(like, texts):
+    return like.sparkSession.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+
+
 def words(t):
     return WORDS.findall(t or "")
 
@@ -100,6 +104,8 @@ def test_language(spark, small, docs, empty):
     assert {odd[i].lang_pred for i in (23, 24, 25, 26)} == {"und"} and odd[23].score == 0
     assert odd[27].lang_pred != "und"
     assert langid.identify(empty, model).count() == 0
+    signs = spark_rows(docs, ["½ ² 12", "½a"])
+    assert [r.lang_pred == "und" for r in langid.identify(signs, model).orderBy("doc_id").collect()] == [True, False]
     untrained = langid.train(empty)
     assert {r.lang_pred for r in langid.identify(docs, untrained).collect()} == {"und"}
 

@@ -71,3 +71,10 @@ def packed(documents: DataFrame) -> Column:
 def unpacked(row: str, columns: list[str], **instead: Column) -> list[Column]:
     """The columns of a packed row, some replaced."""
     return [instead[c].alias(c) if c in instead else F.col(row).getField(c).alias(c) for c in columns]
+
+
+def slices(batches, rows: int = 256):
+    """Arrow batches in slices of few rows, so that no more texts than these become Python objects at once."""
+    for batch in batches:
+        for k in range(0, batch.num_rows, rows):
+            yield batch.slice(k, rows)

@@ -23,6 +23,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from framewise.llm.common import slices
+
 BUCKETS = 1 << 15
 ORDERS = (1, 2, 3)
 #: Bounds of the fit: labelled rows of a language, landmarks in all.
@@ -149,7 +151,7 @@ def training_sample(documents: DataFrame, per_language: int = PER_LANGUAGE) -> t
     rows = documents.where(F.col("lang").isNotNull() & F.col("text").isNotNull()).join(F.broadcast(ids), "doc_id", "left_semi")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             texts = batch.column(1).to_pylist()
             for k in range(0, len(texts), CHUNK_TEXTS):
                 bits = np.packbits(presence(texts[k : k + CHUNK_TEXTS]), axis=1)
@@ -181,7 +183,7 @@ def identify(
         import re
 
         letter = re.compile(r"[^\W\d_]")  # also numbers such as a half, which isalpha() tells apart
-        for batch in batches:
+        for batch in slices(batches):
             texts = batch.column(at).to_pylist()
             found, scores = np.full(len(texts), UNKNOWN, object), np.zeros(len(texts))
             if model.languages:

@@ -32,12 +32,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from framewise.llm.common import materialize
+from framewise.llm.common import materialize, slices
 
 CAPACITY = 2048
 #: Distinct pieces whose ids a worker keeps; beyond it the table is built anew.
-CACHE_WORDS = 600_000
-BATCH_CHARS = 2_000_000
+CACHE_WORDS = 300_000
+BATCH_CHARS = 1_000_000
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
@@ -151,8 +151,8 @@ def token_pieces(
         ids: list = []
         texts: list[str] = []
         held = 0
-        for batch in batches:
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+        for part in slices(batches):
+            for doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
                 ids.append(doc_id)
                 texts.append(text or "")
                 held += len(texts[-1])

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from framewise.llm.common import materialize, packed, unpacked
+from framewise.llm.common import materialize, packed, slices, unpacked
 from framewise.llm.components import connected_components, local_forest
 
 RADIUS = 4
@@ -71,7 +71,7 @@ def fingerprints(documents: DataFrame, size: int = SHINGLE) -> DataFrame:
     """doc_id and fp (signed long) of every row. Null or wordless text: 0."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             found = np.array([fingerprint(t, size) for t in batch.column(1).to_pylist()], np.uint64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found.view(np.int64))], ["doc_id", "fp"])
 

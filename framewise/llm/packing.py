@@ -35,8 +35,8 @@ from pyspark.sql import functions as F
 from framewise.llm.common import materialize, slices
 
 CAPACITY = 2048
-#: Distinct pieces whose ids a worker keeps; beyond it the table is built anew.
-CACHE_WORDS = 300_000
+#: Distinct pieces whose ids a worker keeps; beyond it the later half is dropped.
+CACHE_WORDS = 600_000
 BATCH_CHARS = 1_000_000
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
@@ -99,8 +99,12 @@ class WordEncoder(dict):
     def encode(self, texts: list[str], closing: int) -> Iterator[np.ndarray]:
         """Ids of each text, then ``closing``."""
         if len(self) > CACHE_WORDS:
+            # pieces met first are the common ones: they stay, the later half goes
+            kept = len(self) // 2
+            first = [(piece, place) for piece, place in self.items() if place < kept]
             self.clear()
-            self.flat, self.ends = array("I"), array("q", [0])
+            self.update(first)
+            del self.flat[self.ends[kept] :], self.ends[kept + 1 :]
         pieces = [_PIECE.findall(t.lower()) if self.simple(t) else None for t in texts]
         at = np.fromiter(map(self.__getitem__, chain.from_iterable(p or () for p in pieces)), np.int64)
         ends, flat = np.frombuffer(self.ends, np.int64), np.frombuffer(self.flat, np.uint32) if self.flat else np.zeros(0, np.uint32)

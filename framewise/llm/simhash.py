@@ -40,21 +40,25 @@ LEAF = 48
 TRIES = 6
 
 
-def fingerprint(text: str | None, size: int = SHINGLE) -> int:
-    """Unsigned 64-bit fingerprint of one text."""
+def shingle_hashes(text: str | None, size: int = SHINGLE) -> np.ndarray:
+    """Hash of every shingle in order; a text of fewer words is one shingle, a wordless one has none."""
     import xxhash
 
     words = (text or "").encode().lower().split()
     if not words:
-        return 0
+        return np.zeros(0, np.uint64)
     line = b" ".join(words)
     if len(words) < size:
-        return xxhash.xxh64_intdigest(line, 42)
+        return np.array([xxhash.xxh64_intdigest(line, 42)], np.uint64)
     ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
     begins = np.concatenate([[0], ends[:-1] + 1])[: len(words) - size + 1].tolist()
     digest = xxhash.xxh64_intdigest
-    hashes = [digest(line[i:j], 42) for i, j in zip(begins, ends[size - 1 :].tolist(), strict=True)]
-    return majority(np.array(hashes, np.uint64))
+    return np.array([digest(line[i:j], 42) for i, j in zip(begins, ends[size - 1 :].tolist(), strict=True)], np.uint64)
+
+
+def fingerprint(text: str | None, size: int = SHINGLE) -> int:
+    """Unsigned 64-bit fingerprint of one text."""
+    return majority(shingle_hashes(text, size))
 
 
 def majority(hashes: np.ndarray) -> int:

@@ -1,10 +1,14 @@
 """The pipeline's stages in order, on given and on hostile rows."""
 
+import random
+
+import numpy as np
 import pytest
 
 import corpus_pipeline
+from framewise.llm import neartexts, simhash
 from framewise.llm.common import materialize
-from tests.llm.test_operators import docs, empty, rows  # noqa: F401  fixtures
+from tests.llm.test_operators import docs, empty, prose, rows  # noqa: F401  fixtures
 
 
 def through(spark, table, folder):
@@ -39,3 +43,33 @@ def test_stages_stand_odd_rows(spark, small, which, request):
         assert {r.doc_id for r in seen[3].select("doc_id").collect()} >= {0, 1, 27}
     else:
         assert seen[-1].count() == 0
+
+
+def test_near_dedup_reaches_similarity_of_four_fifths(spark):
+    """Copies at a Jaccard similarity of 5-word shingles of just over 0.8 go, however far their fingerprints are apart."""
+    rng = random.Random(4)
+    table, far = [], 0
+    for i in range(60):
+        tokens = prose(rng, 300, 5000).split()
+        other = tokens.copy()
+        for k in rng.sample(range(4, 300, 8), 6):  # six words of 300, 30 of 296 shingles: 266 / 326
+            other[k] = f"changed{i}x{k}"
+        table += [(2 * i, " ".join(tokens)), (2 * i + 1, " ".join(other))]
+        a, b = (set(zip(*[t[k:] for k in range(5)], strict=False)) for t in (tokens, other))
+        assert 0.8 <= len(a & b) / len(a | b) < 0.83
+        far += (simhash.fingerprint(table[-1][1]) ^ simhash.fingerprint(table[-2][1])).bit_count() > 4
+    loose = table[0][1].split()
+    for k in range(2, 300, 20):  # below: stays
+        loose[k] = f"loose{k}"
+    table.append((1000, " ".join(loose)))
+    kept = {r.doc_id for r in corpus_pipeline.near_dedup(spark, spark.createDataFrame(table, "doc_id long, text string"), "").collect()}
+    assert far > 30 and kept == {2 * i for i in range(60)} | {1000}
+
+
+def test_crowded_bucket_gives_the_middle():
+    """A group of copies of one text, each changed elsewhere, holds together by that text."""
+    rng = np.random.default_rng(1)
+    middle = rng.integers(0, 2**64, dtype=np.uint64)
+    fp = np.array([middle] + [middle ^ np.uint64(sum(1 << int(k) for k in rng.choice(64, 7, False))) for _ in range(400)])
+    a, b = neartexts.bucket_pairs(np.zeros(401, np.int64), np.arange(401), fp, np.full(401, 100, np.int32))
+    assert set(range(1, 401)) <= set(a[b == 0].tolist()) | set(b[a == 0].tolist())

@@ -52,21 +52,26 @@ def segment_keys(tokens: Column, n: Column) -> Column:
     return F.transform(F.sequence(F.lit(0), m - 1), one)
 
 
-def line_keys(documents: DataFrame, depth: int = DEPTH) -> DataFrame:
-    """One row a line with a word: doc_id, text_key, line_no (from 0), leaf, line_key, segments.
-
-    ``segments`` is null for lines that the leading tokens spell out whole.
-    """
+def line_tokens(documents: DataFrame) -> DataFrame:
+    """One row a line with a word: doc_id, text_key, line_no (from 0), line with its fields replaced, tokens, n."""
     lines = documents.where(F.col("text").isNotNull()).select(
         "doc_id", F.xxhash64("text").alias("text_key"), F.posexplode(F.split("text", "\n", -1)).alias("line_no", "line")
     )
-    tokens = (
+    return (
         lines.where(F.col("line").rlike(WORD))
         .withColumn("line", spaced_tokens(F.col("line")))
         .withColumn("line", with_fields(F.col("line")))
         .withColumn("tokens", F.split("line", " "))
         .withColumn("n", F.size("tokens"))
     )
+
+
+def line_keys(documents: DataFrame, depth: int = DEPTH) -> DataFrame:
+    """One row a line with a word: doc_id, text_key, line_no (from 0), leaf, line_key, segments.
+
+    ``segments`` is null for lines that the leading tokens spell out whole.
+    """
+    tokens = line_tokens(documents)
     return tokens.select(
         "doc_id",
         "text_key",
@@ -127,10 +132,58 @@ def recurring_lines(
     )
 
 
-def with_dropped(documents: DataFrame, **options) -> DataFrame:
+def mask_keys(segments: Column, n: Column) -> Column:
+    """A key for each segment, of all the others: lines with one in common differ in that segment
+    at most, wherever it is. That is what ``SIMILARITY`` allows of 5 to ``SEGMENTS`` segments."""
+    m = F.size(segments)
+    return F.transform(
+        F.sequence(F.lit(0), m - 1), lambda j: F.xxhash64(n, j, F.transform(segments, lambda v, i: F.when(i == j, F.lit(0)).otherwise(v)))
+    )
+
+
+def recurring_templates(documents: DataFrame, min_texts: int = MIN_TEXTS) -> DataFrame:
+    """doc_id, text_key, line_no, n_texts and ``stays`` of every line of a recurring template,
+    with as many templates as the lines of a token count form.
+
+    A template is all segments but one; a line has one for each of its segments, and is
+    dropped if any of them recurs, but for the text that keeps one of them: for each
+    template the text of its smallest doc_id, with all its exact copies.
+    """
+    tokens = line_tokens(documents)
+    segments, n = segment_keys(F.col("tokens"), F.col("n")), F.col("n")
+    whole = F.array(F.xxhash64(n, F.lit(-1), F.col("line")))
+    lines = materialize(
+        tokens.select("doc_id", "text_key", "line_no", "n", F.when(n > 4, segments).alias("segments"), whole.alias("whole")), "lines"
+    )
+    # two lines that differ in one segment agree in the first or the second half: few lines go on from here
+    half = F.floor(F.size("segments") / 2).cast("int")
+    halves = F.when(
+        F.col("segments").isNotNull(),
+        F.array(
+            F.xxhash64(n, F.lit(-2), F.slice(F.col("segments"), F.lit(1), half)),
+            F.xxhash64(n, F.lit(-3), F.slice(F.col("segments"), half + 1, F.size("segments") - half)),
+        ),
+    ).otherwise(F.col("whole"))
+    by_half = lines.select("*", F.explode(halves).alias("half"))
+    shared = by_half.groupBy("half").agg(F.min("text_key").alias("low"), F.max("text_key").alias("high")).where("low <> high").select("half")
+    row = ["doc_id", "text_key", "line_no"]
+    few = by_half.join(materialize(shared, "halves").hint("merge"), "half", "left_semi").drop("half").dropDuplicates(row)
+    keys = F.when(F.col("segments").isNotNull(), mask_keys(F.col("segments"), n)).otherwise(F.col("whole"))
+    placed = materialize(few.select(*row, "n", keys.alias("keys")), "placed").select(*row, "n", F.explode("keys").alias("template"))
+    wide = (
+        placed.groupBy("template", "n", "text_key").agg(F.min("doc_id").alias("first"))
+        .groupBy("template", "n").agg(F.count("*").alias("n_texts"), F.min(F.struct(F.col("first").isNull().alias("nameless"), "first", "text_key")).alias("keeper"))
+        .where(F.col("n_texts") >= min_texts).select("template", "n_texts", F.col("keeper.text_key").alias("keeper"))
+    )
+    return placed.join(materialize(wide, "wide").hint("merge"), "template").groupBy(*row).agg(
+        F.max("n_texts").alias("n_texts"), F.max(F.col("text_key") == F.col("keeper")).alias("stays")
+    )
+
+
+def with_dropped(documents: DataFrame, recurring=recurring_lines, **options) -> DataFrame:
     """row (all columns of a document), text, and ``_dropped``: positions of the lines to drop, null where none are."""
     drops = (
-        recurring_lines(documents, **options).where(~F.col("stays"))
+        recurring(documents, **options).where(~F.col("stays"))
         .groupBy(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")).agg(F.collect_set("line_no").alias("_dropped"))
     )
     keyed = documents.select(packed(documents).alias("row"), F.col("doc_id").alias("_doc"), F.col("text"), F.xxhash64("text").alias("_text_key"))

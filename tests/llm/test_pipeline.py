@@ -73,3 +73,24 @@ def test_crowded_bucket_gives_the_middle():
     fp = np.array([middle] + [middle ^ np.uint64(sum(1 << int(k) for k in rng.choice(64, 7, False))) for _ in range(400)])
     a, b = neartexts.bucket_pairs(np.zeros(401, np.int64), np.arange(401), fp, np.full(401, 100, np.int32))
     assert set(range(1, 401)) <= set(a[b == 0].tolist()) | set(b[a == 0].tolist())
+
+
+def lines_left(spark, texts):
+    table = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    return {r.doc_id: r.text.split("\n") for r in corpus_pipeline.line_dedup(spark, table, "").collect()}
+
+
+def test_line_dedup_finds_every_template(spark):
+    """A second family under the same leading tokens, and one whose field is the first word."""
+    rng = random.Random(7)
+    name = lambda i: "".join(rng.choice("abcdefghij") for _ in range(8)) + "xyzuvwklmnop"[i]
+    texts = []
+    for i in range(12):
+        texts.append("\n".join([
+            "read more on our site about the weather in town",
+            f"read more on the page of {name(i)} or call us",
+            f"{name(i)} wrote this story for our readers at home",
+            f"own {' '.join(name(i) for _ in range(9))}",
+        ]))
+    left = lines_left(spark, [*texts, texts[0]])
+    assert left[0] == texts[0].split("\n") == left[12] and all(left[i] == texts[i].split("\n")[3:] for i in range(1, 12))

@@ -29,6 +29,10 @@ SEGMENTS = 8
 #: Share of segments in which a line must equal its leaf's template.
 SIMILARITY = 0.8
 MIN_TEXTS = 5
+#: For the corpus: texts a line must be in, by its number of tokens. The longer a line, the less can
+#: two authors write it alike by chance: over 50 words it is a passage, and a second text is enough;
+#: a sentence of 20 words asks for 3, a clause of 8 for 4. Shorter ones are the formulas of any language.
+FLOORS = ((51, 2), (20, 3), (8, 4))
 
 
 def spaced_tokens(line: Column) -> Column:
@@ -141,7 +145,12 @@ def mask_keys(segments: Column, n: Column) -> Column:
     )
 
 
-def recurring_templates(documents: DataFrame, min_texts: int = MIN_TEXTS) -> DataFrame:
+def least_texts(n: Column, floors=FLOORS, otherwise: int = MIN_TEXTS) -> Column:
+    """Different texts that make a line of n tokens recur."""
+    return F.coalesce(*[F.when(n >= least, texts) for least, texts in floors], F.lit(otherwise))
+
+
+def recurring_templates(documents: DataFrame, floors=FLOORS, min_texts: int = MIN_TEXTS) -> DataFrame:
     """doc_id, text_key, line_no, n_texts and ``stays`` of every line of a recurring template,
     with as many templates as the lines of a token count form.
 
@@ -173,7 +182,7 @@ def recurring_templates(documents: DataFrame, min_texts: int = MIN_TEXTS) -> Dat
     wide = (
         placed.groupBy("template", "n", "text_key").agg(F.min("doc_id").alias("first"))
         .groupBy("template", "n").agg(F.count("*").alias("n_texts"), F.min(F.struct(F.col("first").isNull().alias("nameless"), "first", "text_key")).alias("keeper"))
-        .where(F.col("n_texts") >= min_texts).select("template", "n_texts", F.col("keeper.text_key").alias("keeper"))
+        .where(F.col("n_texts") >= least_texts(n, floors, min_texts)).select("template", "n_texts", F.col("keeper.text_key").alias("keeper"))
     )
     return placed.join(materialize(wide, "wide").hint("merge"), "template").groupBy(*row).agg(
         F.max("n_texts").alias("n_texts"), F.max(F.col("text_key") == F.col("keeper")).alias("stays")

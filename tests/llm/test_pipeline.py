@@ -94,3 +94,15 @@ def test_line_dedup_finds_every_template(spark):
         ]))
     left = lines_left(spark, [*texts, texts[0]])
     assert left[0] == texts[0].split("\n") == left[12] and all(left[i] == texts[i].split("\n")[3:] for i in range(1, 12))
+
+
+def test_line_dedup_asks_fewer_texts_of_longer_lines(spark):
+    rng = random.Random(8)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(9))
+    shared = {n: " ".join(word() for _ in range(n)) for n in (6, 10, 30, 60)}
+    enough = {6: 5, 10: 4, 30: 3, 60: 2}
+    for fewer in (0, 1):
+        texts = ["\n".join([word(), *(shared[n] for n in shared if i < enough[n] - fewer)]) for i in range(5)]
+        left = lines_left(spark, texts)
+        for i in range(5):
+            assert left[i] == (texts[i].split("\n") if fewer or not i else texts[i].split("\n")[:1])

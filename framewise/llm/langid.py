@@ -38,6 +38,9 @@ UNKNOWN = "und"
 #: Characters and texts handled at once.
 CHUNK_CHARS, CHUNK_TEXTS = 1_000_000, 64
 
+#: Texts are judged beside others of about as many n-grams: from so many on, each.
+SIZES = (0, 64, 256, 1024)
+
 _MULTIPLIERS = (0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D)
 
 
@@ -133,6 +136,31 @@ def fit(packed: np.ndarray, labels: list[str], landmarks: int = LANDMARKS, ridge
     return LanguageModel(languages, (marks.T @ dual.astype(np.float32)).astype(np.float32))
 
 
+def least_margins(packed: np.ndarray, labels: list[str]) -> np.ndarray:
+    """For each of ``SIZES`` the winning margin below which a text is in no language of the model.
+
+    Margins of labelled rows, each scored by a model of the other half of the rows, show how
+    low a text of a known language gets; texts in an unknown one score about 0 or less. The
+    bound is half the lowest margin of rows of at least that size, or twice it where it is
+    negative, so that known rows stay. Without rows of a size the bound of the size below holds.
+    """
+    names, half = np.array(labels, object), np.arange(len(labels)) % 2
+    margins, sizes = np.full(len(labels), -np.inf), np.zeros(len(labels), np.int64)
+    for part in (0, 1):
+        model, at = fit(packed[half != part], names[half != part].tolist()), np.flatnonzero(half == part)
+        for k in range(0, len(at), CHUNK_TEXTS):
+            flags = np.unpackbits(packed[at[k : k + CHUNK_TEXTS]], axis=1).astype(bool)
+            sizes[at[k : k + CHUNK_TEXTS]] = flags.sum(axis=1)
+            if model.languages:
+                margins[at[k : k + CHUNK_TEXTS]] = model.scores(flags).max(axis=1)
+    out = np.full(len(SIZES), -np.inf)
+    for i, least in enumerate(SIZES):
+        there = margins[sizes >= least]
+        low = there.min() if len(there) else out[i - 1] if i else -np.inf
+        out[i] = low if not len(there) else low / 2 if low > 0 else 2 * low
+    return out
+
+
 def training_sample(documents: DataFrame, per_language: int = PER_LANGUAGE) -> tuple[np.ndarray, list[str]]:
     """Packed bitmaps and labels of at most ``per_language`` rows of each language, null texts and labels left out.
 
@@ -165,13 +193,15 @@ def training_sample(documents: DataFrame, per_language: int = PER_LANGUAGE) -> t
 
 
 def identify(
-    documents: DataFrame, model: LanguageModel, keep: list[str] | None = None, names: tuple[str, str] = ("lang_pred", "score")
+    documents: DataFrame, model: LanguageModel, keep: list[str] | None = None, names: tuple[str, str] = ("lang_pred", "score"),
+    least: np.ndarray | None = None,
 ) -> DataFrame:
     """The columns ``keep`` (default: all of documents) with the language found and its
     score, under ``names``; columns of these names in ``documents`` are replaced.
 
     ``und`` and score 0 where text is null or has no letter, or the model knows no
     language. The score is the winning margin, from [-1, 1] clipped and moved to [0, 1].
+    With ``least``, from least_margins(), also where the margin is too low for the text's size.
     """
     keep = [c for c in (documents.columns if keep is None else keep) if c not in names]
     # columns go by position, so that no name of theirs meets one of ours; the text goes once
@@ -190,7 +220,12 @@ def identify(
                 some = [i for i, t in enumerate(texts) if t is not None and any(m.group().isalpha() for m in letter.finditer(t))]
                 for k in range(0, len(some), CHUNK_TEXTS):
                     rows = some[k : k + CHUNK_TEXTS]
-                    margins = model.scores(presence([texts[i] for i in rows])).astype(np.float64)
+                    flags = presence([texts[i] for i in rows])
+                    margins = model.scores(flags).astype(np.float64)
+                    if least is not None:
+                        bound = least[np.searchsorted(SIZES, flags.sum(axis=1), "right") - 1]
+                        known = margins.max(axis=1) >= bound
+                        rows, margins = [i for i, k in zip(rows, known, strict=True) if k], margins[known]
                     best = margins.argmax(axis=1)
                     found[rows] = np.array(model.languages, object)[best]
                     scores[rows] = np.clip((margins[np.arange(len(rows)), best] + 1) / 2, 0, 1)
@@ -209,10 +244,19 @@ def held_out() -> Column:
     return F.crc32(F.col("doc_id").cast("string")) % 3 == 1
 
 
+def not_held_out(documents: DataFrame) -> DataFrame:
+    return documents.where(~F.coalesce(held_out(), F.lit(False)))
+
+
 def train(documents: DataFrame, **options) -> LanguageModel:
     """Fits on rows that are not held out; lang, source and doc_id serve to choose and label rows only."""
-    rows = documents.where(~F.coalesce(held_out(), F.lit(False)))
-    return fit(*training_sample(rows, **options))
+    return fit(*training_sample(not_held_out(documents), **options))
+
+
+def train_with_bounds(documents: DataFrame, **options) -> tuple[LanguageModel, np.ndarray]:
+    """train() and the least_margins() of the same sample."""
+    sample = training_sample(not_held_out(documents), **options)
+    return fit(*sample), least_margins(*sample)
 
 
 def op2_language_id(spark, sf_dir):

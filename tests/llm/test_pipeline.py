@@ -4,6 +4,7 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from framewise.llm import neartexts, simhash
@@ -106,3 +107,18 @@ def test_line_dedup_asks_fewer_texts_of_longer_lines(spark):
         left = lines_left(spark, texts)
         for i in range(5):
             assert left[i] == (texts[i].split("\n") if fewer or not i else texts[i].split("\n")[:1])
+
+
+def test_language_stage_rejects_what_the_model_never_learned(spark):
+    """Foreign scripts and noise go; documents of the learned languages stay."""
+    table = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rng = random.Random(3)
+    noise = " ".join("".join(rng.choice("bcdfghjklmnpqrstvwxz") for _ in range(rng.randint(2, 9))) for _ in range(300))
+    odd = [
+        "Это простой текст на русском языке о погоде и о городе, где мы живём. " * 20, noise,
+        "".join(chr(0x4E00 + rng.randrange(3000)) for _ in range(2000)),
+    ]
+    extra = spark.createDataFrame([(10**7 + i, t) for i, t in enumerate(odd)], "doc_id long, text string")
+    kept = {r.doc_id for r in corpus_pipeline.language(spark, table.unionByName(extra, allowMissingColumns=True), "").select("doc_id").collect()}
+    known = {r.doc_id for r in table.where(F.col("text").rlike(r"\p{L}") & (F.col("n_chars") > 40)).select("doc_id").collect()}
+    assert max(kept) < 10**7 and len(known - kept) <= 0.002 * len(known)

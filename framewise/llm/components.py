@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from framewise.llm.common import remove_path, scratch_path
+from framewise.llm.common import materialize, release
 
 
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
@@ -22,13 +22,10 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     around the smallest ids in O(log^2 n) rounds.
     """
     a, b = edges.columns[:2]
-    spark = edges.sparkSession
     pairs = edges.select(
         F.greatest(a, b).alias("u"), F.least(a, b).alias("v")
     ).where("u <> v").distinct()
-    path = scratch_path(spark, "edges")
-    pairs.write.parquet(path)
-    current = spark.read.parquet(path)
+    current = materialize(pairs, "edges")
     state = None
     for _ in range(max_rounds):
         both = current.select("u", "v").union(current.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -38,10 +35,9 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         joined = large.join(least, "u")
         small = joined.select(F.col("v").alias("u"), F.col("m").alias("v")).union(joined.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
-        following = scratch_path(spark, "edges")
-        small.write.parquet(following)
-        remove_path(spark, path)
-        path, current = following, spark.read.schema(small.schema).parquet(following)
+        following = materialize(small, "edges")
+        release(current)
+        current = following
         seen = current.agg(F.count("*").alias("n"), F.sum(F.hash("u", "v").cast("long")).alias("h")).first()
         if state == (seen["n"], seen["h"]):
             break

@@ -30,7 +30,7 @@ import pyarrow.compute
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from framewise.llm.common import materialize, remove_path, scratch_path
+from framewise.llm.common import materialize, release
 
 LENGTH, GRAM = 400, 100
 #: Distinct contexts of a bucket that one task takes whole.
@@ -234,6 +234,32 @@ def merge_spans(begins: np.ndarray, ends: np.ndarray) -> list[tuple[int, int]]:
     return list(zip(begins[head].tolist(), reach[np.append(head[1:], len(begins)) - 1].tolist(), strict=True))
 
 
+def whole_groups(batches: Iterator[pa.RecordBatch], key: str, rows: int) -> Iterator[pa.RecordBatch]:
+    """Batches sorted by ``key`` dealt anew: no value of it is in two, and each ends with the
+    value that brings it to ``rows``. Only the open one is held."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        held.append(batch)
+        if sum(b.num_rows for b in held) < rows:
+            continue
+        table = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+        a = table.column(key).to_numpy()
+        edges = np.flatnonzero(a[1:] != a[:-1]) + 1
+        lo = 0
+        while lo < len(a):
+            after = edges[np.searchsorted(edges, min(lo + rows, len(a))) :]
+            if not len(after):
+                break
+            yield table.slice(lo, int(after[0]) - lo)
+            lo = int(after[0])
+        # the last value may go on in the next batch
+        held = [table.slice(lo)] if lo < len(a) else []
+    if held:
+        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
+
 def repeated_intervals(documents: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
     """doc_id, text_key, b, e: byte intervals whose union is what is covered by repeated strings.
 
@@ -257,19 +283,18 @@ def repeated_intervals(documents: DataFrame, length: int = LENGTH, gram: int = G
                     ["doc_id", "text_key", "p", "l", "r", "a", "c"],
                 )
 
-    anchor_path = scratch_path(spark, "anchors")
-    keyed.mapInArrow(file, f"doc_id {kind}, text_key long, p int, l short, r short, a long, c long").write.parquet(anchor_path)
-    anchors = spark.read.parquet(anchor_path)
-    shared = anchors.groupBy("a").agg(F.count("*").alias("n")).where("n > 1").select("a")
-    kept = materialize(anchors.join(shared, "a"), "shared-anchors")
-    remove_path(spark, anchor_path)
+    anchors = materialize(keyed.mapInArrow(file, f"doc_id {kind}, text_key long, p int, l short, r short, a long, c long"), "anchors")
+    # Counts of a key are written before they are joined: a join of two plain exchanges can split a
+    # hot key's rows, one on top of an aggregate cannot.
+    shared = materialize(anchors.groupBy("a").agg(F.count("*").alias("n")).where("n > 1").select("a"), "shared")
+    kept = materialize(anchors.join(shared.hint("merge"), "a"), "shared-anchors")
+    release(anchors, shared)
     contexts = materialize(
         kept.groupBy("a", "c").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "text_key", "p", "l", "r")).alias("one")), "contexts"
     )
-    whole = kept.join(contexts.where("n > 1").select("a", "c"), ["a", "c"]).select(
+    whole = kept.join(contexts.where("n > 1").select("a", "c").hint("merge"), ["a", "c"]).select(
         "doc_id", "text_key", (F.col("p") - F.col("l")).alias("b"), (F.col("p") + F.col("r")).alias("e")
     )
-    # written first: a join of two plain exchanges can split a hot bucket's rows, one on top of an aggregate cannot
     several = materialize(contexts.groupBy("a").agg(F.count("*").alias("m")).where("m > 1"), "several")
     open_rows = contexts.join(several.hint("merge"), "a").select(
         "one.*", "a", (F.col("n") == 1).alias("asks"), (F.col("m") > hot).alias("hot")
@@ -284,34 +309,25 @@ def repeated_intervals(documents: DataFrame, length: int = LENGTH, gram: int = G
         F.substring("bytes", F.col("x.p") - F.col("x.l") + 1, (F.col("x.l") + F.col("x.r")).cast("int")).alias("context"),
     )
     cut = materialize(cut, "cuts")
+    release(several)
 
     def settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [b for b in batches if b.num_rows]
-        if not held:
-            return
-        table = pa.Table.from_batches(held)
-        table = table.take(pa.compute.sort_indices(table, [("a", "ascending")])) if table.num_rows > 1 else table
-        a = table.column("a").to_numpy()
-        edges = np.append(np.flatnonzero(np.concatenate([[True], a[1:] != a[:-1]])), len(a))
+        """Rows come sorted by bucket: as many whole buckets at once as ROWS allows, then the next."""
         gram_hash = _hashes(2 * CHUNK)[0]
-        lo = 0
-        while lo < len(a):
-            hi = int(edges[max(np.searchsorted(edges, lo + ROWS, side="right") - 1, np.searchsorted(edges, lo, side="right"))])
-            part = table.slice(lo, hi - lo)
+        for part in whole_groups(batches, "a", ROWS):
             before, p = part.column("l").to_numpy().astype(np.int64), part.column("p").to_numpy().astype(np.int64)
             owner, start = refine(part.column("context").to_pylist(), before, gram_hash, length, gram)
-            asks = part.column("asks").to_numpy()
+            asks = part.column("asks").to_numpy(zero_copy_only=False)
             owner, start = owner[asks[owner]], start[asks[owner]]
             owner, begin, end = runs(owner, start, length)
             shift = (p - before)[owner]
             at = pa.array(owner)
-            ids, keys = (part.column(c).take(at).combine_chunks() for c in ("doc_id", "text_key"))
+            ids, keys = (part.column(c).take(at) for c in ("doc_id", "text_key"))
             yield pa.RecordBatch.from_arrays([ids, keys, pa.array((begin + shift).astype(np.int32)), pa.array((end + shift).astype(np.int32))], ["doc_id", "text_key", "b", "e"])
-            lo = hi
 
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
     schema = f"doc_id {kind}, text_key long, b int, e int"
-    cool = cut.where(~F.col("hot")).repartition(n, "a").mapInArrow(settle, schema)
+    cool = cut.where(~F.col("hot")).repartition(n, "a").sortWithinPartitions("a").mapInArrow(settle, schema)
 
     def strings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         first, second = _hashes(2 * CHUNK)
@@ -336,8 +352,8 @@ def repeated_intervals(documents: DataFrame, length: int = LENGTH, gram: int = G
                 )
 
     dealt = cut.where("hot").mapInArrow(strings, f"doc_id {kind}, text_key long, b int, asks boolean, h1 long, h2 long")
-    twice = dealt.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2")
-    warm = dealt.where("asks").join(twice, ["h1", "h2"]).select("doc_id", "text_key", "b", (F.col("b") + length).alias("e"))
+    twice = materialize(dealt.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2"), "strings")
+    warm = dealt.where("asks").join(twice.hint("merge"), ["h1", "h2"]).select("doc_id", "text_key", "b", (F.col("b") + length).alias("e"))
     return whole.union(cool).union(warm)
 
 
@@ -375,12 +391,12 @@ def without_repeats(documents: DataFrame, length: int = LENGTH, gram: int = GRAM
 
 
 def op5_suffix_dedup(spark, sf_dir):
+    """The digest asked for; then what is left: its size and, as text, its bytes (U+FFFD for a character cut apart)."""
     from framewise.llm.common import read_table
 
     found = without_repeats(read_table(spark, sf_dir, "documents"))
     removed = F.aggregate("spans", F.lit(0).cast("long"), lambda acc, s: acc + s["e"] - s["b"])
     return found.select(
-        "doc_id", "n_bytes", removed.alias("n_removed"), F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256")
+        "doc_id", "n_bytes", removed.alias("n_removed"), F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"),
+        F.octet_length("kept").cast("long").alias("kept_bytes"), F.make_valid_utf8(F.col("kept").cast("string")).alias("kept_text"),
     )
-
-

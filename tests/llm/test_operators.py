@@ -202,6 +202,19 @@ def test_suffix_dedup_on_odd_rows(docs, empty, rows):
     assert {20, 21} <= gone
 
 
+def test_groups_stay_whole_across_batches():
+    import pyarrow as pa
+
+    rng = np.random.default_rng(4)
+    keys = np.sort(rng.integers(0, 40, 900))
+    edges = sorted({0, 900, *rng.integers(0, 900, 30).tolist()})
+    batches = [pa.RecordBatch.from_arrays([pa.array(keys[i:j])], ["a"]) for i, j in zip(edges, edges[1:], strict=False)]
+    for rows in (1, 50, 2000):
+        parts = [b.column(0).to_numpy() for b in suffixes.whole_groups(iter(batches), "a", rows)]
+        assert np.array_equal(np.concatenate(parts), keys)
+        assert all(x[-1] < y[0] for x, y in zip(parts, parts[1:], strict=False)) and all(len(x) >= rows for x in parts[:-1])
+
+
 def test_anchors_do_not_depend_on_slices():
     rng = random.Random(9)
     text = "".join(rng.choice("abcdef ") for _ in range(30_000)).encode()

@@ -32,6 +32,8 @@ THRESHOLD = 0.9
 SEED = 29
 #: Members of a cell compared as one block; larger cells are split into blocks.
 BLOCK = 2048
+#: Rows of cells that one task holds, on average.
+TASK_ROWS = 100_000
 
 
 def minimal_vectors() -> np.ndarray:
@@ -102,7 +104,9 @@ def codes(unit: np.ndarray, planes: np.ndarray, probes: int = PROBES) -> np.ndar
 
 
 def units(vectors: np.ndarray) -> np.ndarray:
-    return vectors / np.linalg.norm(vectors, axis=1, keepdims=True)
+    """Rows at length 1; scaled by their largest component first, so that no square runs over or under."""
+    scaled = vectors / np.abs(vectors).max(axis=1, keepdims=True)
+    return scaled / np.linalg.norm(scaled, axis=1, keepdims=True)
 
 
 def _valid(vector: Column) -> Column:
@@ -111,7 +115,7 @@ def _valid(vector: Column) -> Column:
 
 
 def lattice_links(distinct: DataFrame, threshold: float = THRESHOLD, tables: int = TABLES, probes: int = PROBES, scale: float = SCALE, block: int = BLOCK) -> DataFrame:
-    """``distinct``: first (long, unique), n (copies), v (array of float or double). Returns rows
+    """``distinct``: node (long, unique), n (copies), v (array of float or double). Returns rows
     (a, b, weight): b null for "a has weight links more", else a link of the spanning forest."""
     spark = distinct.sparkSession
 
@@ -123,7 +127,7 @@ def lattice_links(distinct: DataFrame, threshold: float = THRESHOLD, tables: int
                     pick = [i for i, v in enumerate(rows) if len(v) == dims]
                     vectors = np.array([rows[i] for i in pick], np.float64)
                     cells = codes(units(vectors), projections(dims, tables, scale=scale), probes)
-                    firsts, ns = (np.array([part.column(c)[i].as_py() for i in pick], np.int64) for c in ("first", "n"))
+                    nodes, ns = (np.array([part.column(c)[i].as_py() for i in pick], np.int64) for c in ("node", "n"))
                     each = tables * (1 + probes)
                     yield pa.RecordBatch.from_arrays(
                         [
@@ -131,23 +135,25 @@ def lattice_links(distinct: DataFrame, threshold: float = THRESHOLD, tables: int
                             pa.array(np.full(len(pick) * each, dims, np.int32)),
                             pa.array(np.tile(np.repeat(np.arange(tables, dtype=np.int32), 1 + probes), len(pick))),
                             pa.array(np.tile(np.arange(1 + probes) == 0, len(pick) * tables)),
-                            pa.array(np.repeat(firsts, each)),
+                            pa.array(np.repeat(nodes, each)),
                             pa.array(np.repeat(ns, each)),
                         ],
-                        ["cell", "dims", "tab", "member", "first", "n"],
+                        ["cell", "dims", "tab", "member", "node", "n"],
                     )
 
-    filed = materialize(distinct.mapInArrow(file, "cell long, dims int, tab int, member boolean, first long, n long"), "cells")
+    filed = materialize(distinct.mapInArrow(file, "cell long, dims int, tab int, member boolean, node long, n long"), "cells")
     sizes = filed.groupBy("dims", "tab", "cell").agg(F.sum(F.col("member").cast("long")).alias("m"), F.count("*").alias("rows"))
     # a cell nobody else looks into needs no vector at all
-    sizes = sizes.where("rows > 1 AND m > 0").withColumn("blocks", F.ceil(F.col("m") / block).cast("int"))
-    met = filed.join(sizes.select("dims", "tab", "cell", "blocks"), ["dims", "tab", "cell"])
-    own = F.pmod(F.xxhash64("first"), F.col("blocks")).cast("int")
+    sizes = materialize(sizes.where("rows > 1 AND m > 0").withColumn("blocks", F.ceil(F.col("m") / block).cast("int")), "cell-sizes")
+    met = filed.join(sizes.select("dims", "tab", "cell", "blocks").hint("merge"), ["dims", "tab", "cell"])
+    own = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")
     # members sit in one block of their cell and look into all of them; probers only look
     met = met.withColumn("own", F.when(F.col("member"), own)).withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    met = met.select("dims", "tab", "cell", "block", F.coalesce(F.col("own") == F.col("block"), F.lit(False)).alias("sits"), "first", "n")
-    with_vectors = met.join(distinct.select("first", "v"), "first")
-    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    met = met.select("dims", "tab", "cell", "block", F.coalesce(F.col("own") == F.col("block"), F.lit(False)).alias("sits"), "node", "n")
+    with_vectors = met.join(distinct.select("node", "v"), "node")
+    # a task holds its part: as many parts as the rows ask for, whatever the session's setting
+    total = sizes.agg(F.sum(F.col("rows") * F.col("blocks"))).first()[0] or 0
+    n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-int(total) // TASK_ROWS))
     dealt = with_vectors.repartition(n, "dims", "tab", "cell", "block")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -158,13 +164,13 @@ def lattice_links(distinct: DataFrame, threshold: float = THRESHOLD, tables: int
         all_dims = table.column("dims").to_numpy()
         for dims in np.unique(all_dims):
             part = table.filter(pa.array(all_dims == dims)).combine_chunks()
-            firsts, ns, tabs, cells, blocks = (part.column(c).to_numpy() for c in ("first", "n", "tab", "cell", "block"))
+            nodes, ns, tabs, cells, blocks = (part.column(c).to_numpy() for c in ("node", "n", "tab", "cell", "block"))
             sits = part.column("sits").to_numpy(zero_copy_only=False)
-            keys, where = np.unique(firsts, return_index=True)
+            keys, where = np.unique(nodes, return_index=True)
             flat = part.column("v").chunk(0).flatten().to_numpy()
             vectors = units(flat.reshape(-1, dims)[where].astype(np.float64))
             copies = ns[where]
-            who = np.searchsorted(keys, firsts)
+            who = np.searchsorted(keys, nodes)
             planes = projections(int(dims), tables, scale=scale)
             known = codes(vectors, planes, probes)  # of every vector in this task
             order = np.lexsort((~sits, blocks, cells, tabs))
@@ -231,7 +237,9 @@ def near_duplicate_vectors(embeddings: DataFrame, threshold: float = THRESHOLD,
 
     Vectors that are null, empty, zero or hold null or non-finite components link with
     nothing. Equal vectors link with each other. Vectors of different sizes do not meet.
-    Rows are told apart by vec_id: rows that repeat one are copies like any other.
+    Every row is a vector of its own, also where rows share a vec_id or have none: n_links
+    counts rows. component_id is the smallest vec_id of the component, null only if all of
+    its vec_ids are; kept compares the two, nulls being equal.
     """
     kind = dict(embeddings.dtypes)["embedding"]
     vector = F.col("embedding") if kind in ("array<float>", "array<double>") else F.col("embedding").cast("array<double>")
@@ -239,22 +247,22 @@ def near_duplicate_vectors(embeddings: DataFrame, threshold: float = THRESHOLD,
     keyed = rows.withColumn("v", F.when(_valid(F.col("v")), F.col("v")))
     # the key of equal vectors; the vector itself goes along once a key
     keyed = materialize(keyed.withColumn("key", F.when(F.col("v").isNotNull(), F.sha2(F.array_join(F.col("v").cast("array<string>"), ","), 256))), "vectors")
-    distinct = materialize(
-        keyed.where(F.col("key").isNotNull()).groupBy("key").agg(F.min("vec_id").alias("first"), F.count("*").alias("n"), F.first("v").alias("v")),
-        "distinct-vectors",
-    )
-    links = materialize(lattice_links(distinct.select("first", "n", "v"), threshold, **options), "links")
-    counts = links.where(F.col("b").isNull()).groupBy(F.col("a").alias("first")).agg(F.sum("weight").alias("more"))
+    # numbered as it is written, so that the numbers stay: nodes are vectors, not vec_ids
+    distinct = keyed.where(F.col("key").isNotNull()).groupBy("key").agg(F.min("vec_id").alias("low"), F.count("*").alias("n"), F.first("v").alias("v"))
+    distinct = materialize(distinct.withColumn("node", F.monotonically_increasing_id()), "distinct-vectors")
+    links = materialize(lattice_links(distinct.select("node", "n", "v"), threshold, **options), "links")
+    counts = links.where(F.col("b").isNull()).groupBy(F.col("a").alias("node")).agg(F.sum("weight").alias("more"))
     components = connected_components(links.where(F.col("b").isNotNull()).select("a", "b"))
-    of_key = (
-        distinct.select("key", "first", "n").join(counts, "first", "left")
-        .join(components.withColumnRenamed("node", "first"), "first", "left")
-        .select("key", (F.col("n") - 1 + F.coalesce("more", F.lit(0))).alias("n_links"), F.coalesce("component", "first").alias("component_id"))
+    of_node = materialize(
+        distinct.select("key", "node", "low", "n").join(counts, "node", "left").join(components, "node", "left")
+        .select("key", "low", (F.col("n") - 1 + F.coalesce("more", F.lit(0))).alias("n_links"), F.coalesce("component", "node").alias("component")), "vector-components",
     )
-    found = keyed.select("vec_id", "key").join(of_key, "key", "left")
-    component = F.coalesce("component_id", "vec_id")
+    lowest = of_node.groupBy("component").agg(F.min("low").alias("component_id"))
+    of_key = materialize(of_node.join(lowest, "component").select("key", "n_links", "component_id"), "vector-results")
+    found = keyed.select("vec_id", "key").join(of_key.hint("merge"), "key", "left")
+    component = F.when(F.col("key").isNull(), F.col("vec_id")).otherwise(F.col("component_id"))
     return found.select(
-        "vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), (F.col("vec_id") == component).alias("kept")
+        "vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), F.col("vec_id").eqNullSafe(component).alias("kept")
     )
 
 

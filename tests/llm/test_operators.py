@@ -281,6 +281,48 @@ def test_lattice(spark, block):
     assert lattice.near_duplicate_vectors(df.where("vec_id < 0")).count() == 0
 
 
+def brute_vectors(rows):
+    """(vec_id, n_links, component_id, kept) of every row, sorted."""
+    good = [i for i, (_, v) in enumerate(rows) if v and None not in v and np.isfinite(v).all() and any(v)]
+    unit = {}
+    for i in good:
+        w = np.array(rows[i][1]) / np.abs(rows[i][1]).max()
+        unit[i] = w / np.linalg.norm(w)
+    pairs = [(i, j) for i in good for j in good if j < i and len(unit[i]) == len(unit[j]) and unit[i] @ unit[j] >= 0.9]
+    label = component_of(len(rows), pairs)
+    least = {}
+    for (vec_id, _), k in zip(rows, label, strict=True):
+        if vec_id is not None:
+            least[k] = min(least.get(k, vec_id), vec_id)
+    links = [sum(i in p for p in pairs) for i in range(len(rows))]
+    return sorted((repr(v), n, repr(least.get(k)), v == least.get(k)) for (v, _), n, k in zip(rows, links, label, strict=True))
+
+
+def test_lattice_tells_rows_apart_by_vector(spark):
+    """Shared, null and clashing vec_ids, and vectors whose squares run over or under."""
+    rows = [(5, [1.0, 0.0]), (5, [0.0, 1.0]), (6, [1.0, 0.01]), (7, [0.01, 1.0]), (None, [1.0, 0.005]), (None, [-1.0, 0.0]), (None, None), (8, None), (8, None)]
+    rows += [(20, [1e300, 1e300, 0.0]), (21, [1e-320, 1.1e-320, 0.0]), (22, [1e308, 1e308, 1e300]), (22, [1e308, 1e308, 1e300]), (23, [5e-324, 0.0, 0.0]), (None, [0.0, 0.0, -1e308])]
+    got = lattice.near_duplicate_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(3)).collect()
+    assert sorted((repr(r.vec_id), r.n_links, repr(r.component_id), r.kept) for r in got) == brute_vectors(rows)
+
+
+def test_lattice_recall_close_to_the_threshold(spark):
+    """Planted pairs at cosine 0.90 to 0.93: at least 0.95 are found, and nothing below 0.9."""
+    rng = np.random.default_rng(11)
+    a = lattice.units(rng.standard_normal((1500, 64)))
+    side = rng.standard_normal((1500, 64))
+    side = lattice.units(side - (side * a).sum(axis=1, keepdims=True) * a)
+    cosine = rng.uniform(0.9, 0.93, 1500)[:, None]
+    b = cosine * a + np.sqrt(1 - cosine**2) * side
+    table = [(i, v.tolist()) for i, v in enumerate(np.concatenate([a, b]))]
+    got = {r.vec_id: r for r in lattice.near_duplicate_vectors(spark.createDataFrame(table, "vec_id long, embedding array<double>")).collect()}
+    everything = lattice.units(np.concatenate([a, b]))
+    true = (everything @ everything.T >= 0.9).sum() - len(everything)
+    found = sum(r.n_links for r in got.values())
+    print(f"recall {found / true:.4f} of {true} links")
+    assert 0.95 * true <= found <= true and all(r.component_id in (i, i % 1500) for i, r in got.items())
+
+
 def test_e8_is_nearest():
     rng = np.random.default_rng(2)
     x = rng.standard_normal((300, 8)) * 2

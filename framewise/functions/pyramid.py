@@ -18,8 +18,8 @@ from framewise.functions import geometry
 
 #: Five taps; the sum is the denominator of one step.
 KERNEL = (1, 5, 8, 5, 1)
-#: Frames the matrix engine unpacks at once.
-FRAMES_AT_ONCE = 256
+#: Pixels the matrix engine unpacks at once.
+PIXELS_AT_ONCE = 1 << 20
 
 
 def weights(size: int, kernel: tuple[int, ...] = KERNEL) -> tuple[list[int], int]:
@@ -144,30 +144,39 @@ def reduce_frames(
             values = (2 * sums + total) // (2 * total)
         return values[..., 0]
 
-    def grid(values: np.ndarray) -> np.ndarray:
+    # Weight of every pixel of the frame in the object's sign. All sums are whole numbers below
+    # 2 ** 53, so products of doubles are exact.
+    positions, flat, object_total = object_weights(rows, cols, fit, kernel)
+    object_line = np.zeros(rows * cols)
+    np.add.at(object_line, positions, np.array(flat, np.float64))
+    band_line, band_total = (np.array(weights(len(band), kernel)[0], np.float64), weights(len(band), kernel)[1])
+
+    def rounded(sums: np.ndarray, total: int) -> np.ndarray:
+        return (2 * sums.astype(np.int64) + total) // (2 * total)
+
+    def whole(channels: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+        """Signature and object sign, channel by channel as matrix products."""
         if round_at == "end":
-            w1, d1 = weights(values.shape[1], kernel)
-            w2, d2 = weights(values.shape[2], kernel)
-            total = d1 * d2
-            sums = np.einsum("nyxc,y,x->nc", values.astype(np.int64), np.array(w1, np.int64), np.array(w2, np.int64))
-            return (2 * sums + total) // (2 * total)
-        return fold(fold(values, 2), 1)
+            lines = [rounded(np.tensordot(c[:, band].astype(np.float64), band_line, axes=(1, 0)), band_total) for c in channels]
+            return np.stack(lines, axis=-1), np.stack([rounded(c.astype(np.float64) @ object_line, object_total) for c in channels], axis=-1)
+        rgb = np.stack(channels, axis=-1)
+        return fold(rgb[:, band], 1), fold(fold(rgb[:, area], 2), 1)
 
     def structs(values: np.ndarray) -> pa.StructArray:
         """n x 3 numbers as an array of signs, without a Python object a pixel."""
         return pa.StructArray.from_arrays([pa.array(values[:, c].astype(np.int32)) for c in range(3)], ["r", "g", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        step = max(1, PIXELS_AT_ONCE // (rows * cols))
         for batch in batches:
-            for at in range(0, batch.num_rows, FRAMES_AT_ONCE):
-                part = batch.slice(at, FRAMES_AT_ONCE)
-                packed = part.column("pix").flatten().to_numpy().reshape(-1, rows * cols).astype(np.int64)
-                rgb = np.stack([packed >> 16 & 255, packed >> 8 & 255, packed & 255], axis=-1)
-                sig = fold(rgb[:, band], 1)
+            for at in range(0, batch.num_rows, step):
+                part = batch.slice(at, step)
+                packed = part.column("pix").flatten().to_numpy().reshape(-1, rows * cols)
+                sig, oa = whole([packed >> 16 & 255, packed >> 8 & 255, packed & 255])
                 ends = np.arange(len(sig) + 1, dtype=np.int32) * sig.shape[1]
                 lines = pa.ListArray.from_arrays(pa.array(ends), structs(sig.reshape(-1, 3)))
                 yield pa.RecordBatch.from_arrays(
-                    [part.column("video_id"), part.column("frame_no"), lines, structs(fold(sig, 1)), structs(grid(rgb[:, area]))],
+                    [part.column("video_id"), part.column("frame_no"), lines, structs(fold(sig, 1)), structs(oa)],
                     ["video_id", "frame_no", "sig", "ba", "oa"],
                 )
 

@@ -1,8 +1,9 @@
 """Cut detection by tracking the background: a cascade of three tests on neighbouring frames.
 
 The cheap tests end with "same shot"; only pairs that fail both are shifted against
-each other. One exchange by video serves the pairing, the running shot number and the
-aggregates that follow.
+each other, as matrices of matches in Arrow batches (``engine="arrow"``) or inside the
+row (``engine="native"``). One exchange by video serves the pairing, the running shot
+number and the aggregates that follow.
 """
 
 from __future__ import annotations
@@ -10,7 +11,7 @@ from __future__ import annotations
 from dataclasses import dataclass, replace
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -71,7 +72,15 @@ def shift_score(a: Column, b: Column, length: Column, pix_tol: float) -> Column:
     return F.array_max(F.transform(F.sequence(1 - length, length - 1), at))
 
 
-def judge(pairs: DataFrame, params: CutParams = CutParams(), engine: str = "native") -> DataFrame:
+def _run_length(a: Column, b: Column, length: Column, where: Column, params: CutParams, engine: str) -> Column:
+    """Stage 3's score where ``where`` holds, null elsewhere."""
+    if engine == "native":
+        return F.when(where, shift_score(a, b, length, params.pix_tol))
+    # settled pairs pass null signatures: CASE does not keep a Python function from running
+    return _arrow_score(params.pix_tol)(F.when(where, a), F.when(where, b))
+
+
+def judge(pairs: DataFrame, params: CutParams = CutParams(), engine: str = "arrow") -> DataFrame:
     """Verdict on pairs: is_cut, stage that decided, score (matching positions at stage 2, run at stage 3)."""
     a, b = F.col("prev_sig"), F.col("sig")
     length = F.size("sig")
@@ -83,16 +92,8 @@ def judge(pairs: DataFrame, params: CutParams = CutParams(), engine: str = "nati
     marked = marked.withColumn("_equal", equal)
     two = F.coalesce(F.col("_equal") >= F.lit(params.sig_min) * length, F.lit(False))
     last = max(params.stages)
-    if 3 in params.stages:
-        survivor = ~settled & ~two
-        if engine == "native":
-            run = F.when(survivor, shift_score(a, b, length, params.pix_tol))
-        else:
-            # settled pairs pass null signatures: CASE does not keep a Python function from running
-            run = _arrow_score(params.pix_tol)(F.when(survivor, a), F.when(survivor, b))
-        marked = marked.withColumn("_run", run)
-    else:
-        marked = marked.withColumn("_run", F.lit(None).cast("int"))
+    run = _run_length(a, b, length, ~settled & ~two, params, engine) if 3 in params.stages else F.lit(None).cast("int")
+    marked = marked.withColumn("_run", run)
     three = F.coalesce(F.col("_run") >= F.lit(params.run_min) * length, F.lit(False))
     return marked.select(
         "video_id",
@@ -104,29 +105,50 @@ def judge(pairs: DataFrame, params: CutParams = CutParams(), engine: str = "nati
     )
 
 
+#: Cells of match matrices held at once.
+CELLS = 1 << 22
+
+
+def longest_runs(a: np.ndarray, b: np.ndarray, pix_tol: float) -> np.ndarray:
+    """Longest diagonal run of matches of each pair: ``a`` n x L x 3 against ``b`` n x M x 3, all pairs at once."""
+    best = np.zeros(len(a), np.int32)
+    run = np.zeros((len(a), b.shape[1] + 1), np.int16)
+    limit = pix_tol * 256
+    for i in range(a.shape[1]):  # a row of all match matrices; runs go on from the row above, one place left
+        gap = np.abs(b - a[:, i, None]).max(axis=2)
+        run[:, 1:] = np.where(gap * 100 < limit, run[:, :-1] + 1, 0)
+        np.maximum(best, run.max(axis=1), out=best)
+    return best
+
+
+def pixels_of(lists: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Arrow lists of r, g, b structs: flat n x 3 levels, where each list begins, and its length (0 for null)."""
+    levels = lists.flatten()
+    flat = np.stack([levels.field(c).to_numpy(zero_copy_only=False).astype(np.int16) for c in range(3)], axis=1) if len(levels) else np.zeros((0, 3), np.int16)
+    sizes = lists.value_lengths().fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
+    return flat, np.cumsum(sizes) - sizes, sizes
+
+
 def _arrow_score(pix_tol: float):
-    """The same score as an Arrow function: matrices of matches, diagonals by shifts."""
-
-    @F.pandas_udf("int")
-    def score(a: pd.Series, b: pd.Series) -> pd.Series:
-        def one(x, y):
-            if x is None or y is None:
-                return None
-            p, q = (np.array([[v["r"], v["g"], v["b"]] for v in s], np.int64) for s in (x, y))
-            near = np.abs(p[:, None] - q[None]).max(axis=2) * 100 < pix_tol * 256
-            run = np.zeros(len(q) + 1, np.int64)
-            best = 0
-            for line in near:
-                run[1:] = np.where(line, run[:-1] + 1, 0)
-                best = max(best, int(run.max()))
-            return best
-
-        return pd.Series([one(x, y) for x, y in zip(a, b, strict=True)], dtype="Int32")
+    """The same score as an Arrow function, pairs of equal lengths in one block."""
+
+    @F.arrow_udf("int")
+    def score(a: pa.Array, b: pa.Array) -> pa.Array:
+        (x, x0, m), (y, y0, n) = pixels_of(a), pixels_of(b)
+        known = a.is_valid().to_numpy(zero_copy_only=False) & b.is_valid().to_numpy(zero_copy_only=False)
+        out = np.zeros(len(a), np.int32)
+        for p, q in np.unique(np.stack([m[known], n[known]]), axis=1).T.tolist():
+            rows = np.flatnonzero(known & (m == p) & (n == q))
+            at = max(1, CELLS // max(1, p * q))
+            for k in range(0, len(rows) if p and q else 0, at):
+                pick = rows[k : k + at]
+                out[pick] = longest_runs(x[x0[pick, None] + np.arange(p)], y[y0[pick, None] + np.arange(q)], pix_tol)
+        return pa.array(out, pa.int32(), mask=~known)
 
     return score
 
 
-def detect_cuts(frames: DataFrame, params: CutParams = CutParams(), engine: str = "native") -> DataFrame:
+def detect_cuts(frames: DataFrame, params: CutParams = CutParams(), engine: str = "arrow") -> DataFrame:
     """frames (video_id, frame_no, sig, ba) to one verdict a pair of neighbours."""
     return judge(with_previous(frames), params, engine)
 
@@ -151,22 +173,25 @@ def number_shots(frames: DataFrame, verdicts: DataFrame) -> DataFrame:
     )
 
 
-def segment(frames: DataFrame, params: CutParams = CutParams()) -> DataFrame:
+def segment(frames: DataFrame, params: CutParams = CutParams(), engine: str = "arrow") -> DataFrame:
     """frames with shot_no, in one pass: pairing, verdict and running number share the exchange by video."""
     paired = frames.withColumns(
         {"prev_no": F.lag("frame_no").over(by_frame()), "prev_sig": F.lag("sig").over(by_frame()), "prev_ba": F.lag("ba").over(by_frame())}
     )
     a, b, length = F.col("prev_sig"), F.col("sig"), F.size("sig")
-    cut = F.when(F.col("prev_no").isNull(), False)
+    settled = F.when(F.col("prev_no").isNull(), False)
     if 1 in params.stages:
-        cut = cut.when(closer(F.col("prev_ba"), F.col("ba"), params.sign_tol), False)
+        settled = settled.when(closer(F.col("prev_ba"), F.col("ba"), params.sign_tol), False)
     if params.sign_reject is not None:
-        cut = cut.when(max_gap(F.col("prev_ba"), F.col("ba")) * 100 >= F.lit(params.sign_reject) * 256, True)
+        settled = settled.when(max_gap(F.col("prev_ba"), F.col("ba")) * 100 >= F.lit(params.sign_reject) * 256, True)
     if 2 in params.stages:
-        cut = cut.when(matching(a, b, params.pix_tol) >= F.lit(params.sig_min) * length, False)
+        settled = settled.when(matching(a, b, params.pix_tol) >= F.lit(params.sig_min) * length, False)
+    # null: open after the quick tests
+    marked = paired.withColumn("_cut", settled)
     if 3 in params.stages:
-        cut = cut.when(shift_score(a, b, length, params.pix_tol) >= F.lit(params.run_min) * length, False)
-    marked = paired.withColumn("_cut", cut.otherwise(True).cast("int")).drop("prev_no", "prev_sig", "prev_ba")
+        run = _run_length(a, b, length, F.col("_cut").isNull(), params, engine)
+        marked = marked.withColumn("_run", run).withColumn("_cut", F.coalesce("_cut", F.col("_run") < F.lit(params.run_min) * length)).drop("_run")
+    marked = marked.withColumn("_cut", F.coalesce("_cut", F.lit(True)).cast("int")).drop("prev_no", "prev_sig", "prev_ba")
     return marked.withColumn("shot_no", (F.sum("_cut").over(by_frame()) + 1).cast("int")).drop("_cut")
 
 
@@ -178,18 +203,20 @@ def shots_of(numbered: DataFrame) -> DataFrame:
 
 
 def chunked(frames: DataFrame, size: int = 256) -> DataFrame:
-    """The 100 TB layout: a row a chunk of ``size`` frames, with the frame before it repeated (the halo).
+    """The 100 TB layout: a row a chunk of ``size`` frame numbers, with the frame before it repeated (the halo).
 
-    Built once at ingest; detection on it moves no signature.
+    The halo is the last frame the video has before the chunk, whatever numbers are
+    missing in between, so thinned and gapped sequences keep all their pairs. Built once
+    at ingest, with one exchange by video; detection on it moves no signature.
     """
     chunk = F.floor((F.col("frame_no") - 1) / size).cast("int")
-    with_halo = frames.withColumn("chunk", chunk).select("video_id", "chunk", "frame_no", "sig", "ba").union(
-        frames.where(F.pmod(F.col("frame_no"), F.lit(size)) == 0).select("video_id", (chunk + 1).alias("chunk"), "frame_no", "sig", "ba")
-    )
-    return with_halo.groupBy("video_id", "chunk").agg(F.array_sort(F.collect_list(F.struct("frame_no", "sig", "ba"))).alias("run"))
+    marked = frames.select("video_id", "frame_no", "sig", "ba", chunk.alias("_own")).withColumn("_next", F.lead("_own").over(by_frame()))
+    places = F.when(F.col("_next") > F.col("_own"), F.array("_own", "_next")).otherwise(F.array("_own"))
+    placed = marked.select("video_id", F.explode(places).alias("chunk"), "frame_no", "sig", "ba")
+    return placed.groupBy("video_id", "chunk").agg(F.array_sort(F.collect_list(F.struct("frame_no", "sig", "ba"))).alias("run"))
 
 
-def detect_cuts_chunked(chunks: DataFrame, params: CutParams = CutParams()) -> DataFrame:
+def detect_cuts_chunked(chunks: DataFrame, params: CutParams = CutParams(), engine: str = "arrow") -> DataFrame:
     """Verdicts from chunks alone, no exchange: neighbours are neighbours inside the run."""
     pairs = chunks.select("video_id", F.posexplode("run").alias("at", "now"), "run").where("at > 0").select(
         "video_id", F.col("now.frame_no").alias("frame_no"), F.col("now.sig").alias("sig"), F.col("now.ba").alias("ba"),
@@ -197,5 +224,5 @@ def detect_cuts_chunked(chunks: DataFrame, params: CutParams = CutParams()) -> D
     )
     return judge(
         pairs.select("video_id", "frame_no", "sig", "ba", F.col("before.frame_no").alias("prev_no"), F.col("before.sig").alias("prev_sig"), F.col("before.ba").alias("prev_ba")),
-        params,
+        params, engine,
     )

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from framewise.functions import geometry, pyramid
-from framewise.operators import cuts, measures
+from framewise.operators import cuts, features, measures
 from framewise.plans import fragments as S
 from framewise.plans.registry import query
 from framewise.sources import tables
@@ -55,17 +55,29 @@ def g4(spark, sf_dir):
     return spark.createDataFrame([(x.rows, x.cols, x.w, x.L, x.h, x.b) for x in rows], "rows int, cols int, w int, l int, h int, b int")
 
 
-@query("g5_band_positions")
+@query(
+    "g5_band_positions",
+    """WITH u AS (SELECT line, place, least(2, ((2 * line + 1) * 3) // 10) AS d, least(73, ((2 * place + 1) * 74) // 122) AS u FROM range(0, 5) a(line), range(0, 61) b(place))
+    SELECT 'band' AS area, line, place, CASE WHEN u < 21 THEN (23 - u) * 32 + d WHEN u < 53 THEN d * 32 + u - 21 ELSE (u - 50) * 32 + 31 - d END AS position FROM u UNION ALL
+    SELECT 'object', line, place, (3 + least(20, ((2 * line + 1) * 21) // 58)) * 32 + 3 + least(25, ((2 * place + 1) * 26) // 58) FROM range(0, 29) a(line), range(0, 29) b(place)""",
+)
 def g5(spark, sf_dir):
     band, area = geometry.band_positions(24, 32), geometry.object_positions(24, 32)
     rows = [("band", k, i, p) for k, line in enumerate(band) for i, p in enumerate(line)] + [("object", k, i, p) for k, line in enumerate(area) for i, p in enumerate(line)]
     return spark.createDataFrame(rows, "area string, line int, place int, position int")
 
 
-_GRID = """
-t AS (SELECT doc_id AS video_id, rpad(coalesce(text, ''), greatest(length(coalesce(text, '')), 108)::INT, ' ') AS t FROM documents),
-f AS (SELECT video_id, k::INT AS frame_no, substr(t, ((k - 1) * 108 + 1)::INT, 108) AS t FROM (SELECT video_id, t, unnest(range(1, length(t) // 108 + 1)) AS k FROM t)),
-px AS (SELECT video_id, frame_no, list_transform(range(1, 109), lambda i: unicode(t[i])) AS p FROM f)"""
+def _grid(table: str = "documents", key: str = "doc_id", text: str = "text", area: int = 108) -> str:
+    """px: video_id, frame_no and code points of the whole text, the last frame padded."""
+    whole = f"coalesce({text}, '')"
+    return f"""
+t AS (SELECT {key} AS video_id, rpad({whole}, (greatest(1, (length({whole}) + {area - 1}) // {area}) * {area})::INT, ' ') AS t FROM {table}),
+f AS (SELECT video_id, k::INT AS frame_no, substr(t, ((k - 1) * {area} + 1)::INT, {area}) AS t FROM (SELECT video_id, t, unnest(range(1, length(t) // {area} + 1)) AS k FROM t)),
+px AS (SELECT video_id, frame_no, list_transform(string_split(t, ''), lambda c: unicode(c)) AS p FROM f)"""
+
+
+_GRID = _grid()
+_PAGES = _grid("pages", "page_id", "html", 768)
 
 
 @query("g6_unroll", f"WITH {_GRID} SELECT video_id, frame_no, x[1]::INT AS place, (p[x[2] + 1] % 256)::INT AS r FROM px, (SELECT unnest({[[i, p] for i, p in enumerate(geometry.band_positions(9, 12)[0])]}) AS x)")
@@ -88,49 +100,79 @@ def p1(spark, sf_dir):
     return frames.select("video_id", "frame_no", F.aggregate(F.transform(step, lambda v, k: v * (k + 1)), F.lit(0).cast("long"), lambda a, v: a + v).alias("checksum"))
 
 
-def _band_sql(rows: int, cols: int) -> str:
+_STEP = "((l[2*k-1] + 5*l[2*k] + 8*l[2*k+1] + 5*l[2*k+2] + l[2*k+3]) * 2 + 20) // 40"
+
+
+def _levels(length: int) -> str:
+    """Sign of a line, rounded at every step."""
+    line, n = "{c}", length
+    while n > 1:
+        n = (n - 3) // 2
+        line = f"list_transform([{line}], lambda l: list_transform(range(1, {n + 1}), lambda k: {_STEP}))[1]"
+    return f"{line}[1]"
+
+
+def _sign_sql(length: int = 29) -> str:
+    w, total = pyramid.weights(length)
+    return ", ".join(f"((2 * list_sum(list_transform(range(1, {length + 1}), lambda i: {c}[i] * ({w})[i])) + {total}) // {2 * total})::INT AS b{c}" for c in "rgb")
+
+
+#: Levels of place x of px: of a character, and of a packed pixel.
+_TEXT_LEVELS = {"r": "p[x + 1] % 256", "g": "(5 * p[x + 1] + 7) % 256", "b": "(11 * p[x + 1] + 3) % 256"}
+_PACKED_LEVELS = {"r": "p[x + 1] // 65536", "g": "(p[x + 1] // 256) % 256", "b": "p[x + 1] % 256"}
+
+
+def _band_sql(rows: int, cols: int, value: dict = _TEXT_LEVELS) -> str:
     band = geometry.band_positions(rows, cols)
     w, total = pyramid.weights(len(band))
     places = [list(x) for x in zip(*band, strict=True)]
-    value = lambda k: {"r": "p[x + 1] % 256", "g": "(5 * p[x + 1] + 7) % 256", "b": "(11 * p[x + 1] + 3) % 256"}[k]
-    line = ", ".join(
-        f"list_transform({places}, lambda q: ((2 * list_sum(list_transform(range(1, {len(band) + 1}), lambda k: list_transform(q, lambda x: {value(c)})[k] * ({w})[k])) + {total}) // {2 * total})::INT) AS {c}"
+    return ", ".join(
+        f"list_transform({places}, lambda q: ((2 * list_sum(list_transform(range(1, {len(band) + 1}), lambda k: list_transform(q, lambda x: {value[c]})[k] * ({w})[k])) + {total}) // {2 * total})::INT) AS {c}"
         for c in "rgb"
     )
-    return line
 
 
-def _object_sql(rows: int, cols: int) -> str:
+def _object_sql(rows: int, cols: int, value: dict = _TEXT_LEVELS) -> str:
     positions, w, total = pyramid.object_weights(rows, cols)
-    value = lambda k: {"r": "p[x + 1] % 256", "g": "(5 * p[x + 1] + 7) % 256", "b": "(11 * p[x + 1] + 3) % 256"}[k]
     return ", ".join(
-        f"((2 * list_sum(list_transform(list_zip(list_transform({positions}, lambda x: {value(c)}), {w}), lambda z: z[1]::BIGINT * z[2])) + {total}) // {2 * total})::INT AS f{c}" for c in "rgb"
+        f"((2 * list_sum(list_transform(list_zip(list_transform({positions}, lambda x: {value[c]}), {w}), lambda z: z[1]::BIGINT * z[2])) + {total}) // {2 * total})::INT AS f{c}" for c in "rgb"
     )
 
 
-_W29 = pyramid.weights(29)[0]
-_SIGN = ", ".join(f"((2 * list_sum(list_transform(range(1, 30), lambda i: {c}[i] * ({_W29})[i])) + 8000) // 16000)::INT AS b{c}" for c in "rgb")
+_SIGN = _sign_sql()
+_SIGNS = f"WITH {_GRID}, sg AS (SELECT video_id, frame_no, {_band_sql(9, 12)}, {_object_sql(9, 12)} FROM px) SELECT video_id, frame_no, {_SIGN}, fr, fg, fb FROM sg"
+_PAGE_SG = f"{_PAGES}, sg AS (SELECT video_id, frame_no, {_band_sql(24, 32)}, {_object_sql(24, 32)} FROM px)"
 
 
-@query("p5_document_signs", f"WITH {_GRID}, sg AS (SELECT video_id, frame_no, {_band_sql(9, 12)}, {_object_sql(9, 12)} FROM px) SELECT video_id, frame_no, {_SIGN}, fr, fg, fb FROM sg")
+@query("p5_document_signs", _SIGNS)
 def p5(spark, sf_dir):
     """Text grids of 9 x 12 characters, pixels to both signs by folded weights."""
+    return pyramid.reduce_frames(tables.document_grids(spark, sf_dir), 9, 12, engine="arrow").select("video_id", "frame_no", *ba(), *oa())
+
+
+@query("p5_document_signs_native", _SIGNS)
+def p5_native(spark, sf_dir):
+    """The same signs by expressions inside the row."""
     return pyramid.reduce_frames(tables.document_grids(spark, sf_dir), 9, 12).select("video_id", "frame_no", *ba(), *oa())
 
 
-@query("p7_document_signs_arrow", f"WITH {_GRID}, sg AS (SELECT video_id, frame_no, {_band_sql(9, 12)}, {_object_sql(9, 12)} FROM px) SELECT video_id, frame_no, {_SIGN}, fr, fg, fb FROM sg")
-def p7_documents(spark, sf_dir):
-    """The same signs by the matrix engine."""
-    return pyramid.reduce_frames(tables.document_grids(spark, sf_dir), 9, 12, engine="arrow").select("video_id", "frame_no", *ba(), *oa())
+@query("p2_page_signatures", f"WITH {_PAGE_SG} SELECT video_id, frame_no, place::INT AS place, r[place] AS r, g[place] AS g, b[place] AS b FROM (SELECT *, unnest(range(1, 62)) AS place FROM sg)")
+def p2(spark, sf_dir):
+    """The column step: bands five pixels wide become lines of 61."""
+    done = pyramid.reduce_frames(tables.page_grids(spark, sf_dir), 24, 32, engine="arrow")
+    return done.select("video_id", "frame_no", F.posexplode("sig").alias("at", "p")).select("video_id", "frame_no", (F.col("at") + 1).alias("place"), "p.r", "p.g", "p.b")
 
 
-@query("p7_page_signs_arrow")
+@query("p7_page_signs_arrow", f"WITH {_PAGE_SG} SELECT video_id, frame_no, {_sign_sql(61)}, fr, fg, fb FROM sg")
 def p7(spark, sf_dir):
     """Grids of 24 x 32 characters by the matrix engine."""
     return pyramid.reduce_frames(tables.page_grids(spark, sf_dir), 24, 32, engine="arrow").select("video_id", "frame_no", *ba(), *oa())
 
 
-@query("p6_round_every_level")
+@query(
+    "p6_round_every_level",
+    f"WITH {_PAGE_SG}, e AS (SELECT *, {_sign_sql(61)}, {', '.join(_levels(61).replace('{c}', c) + f' AS l{c}' for c in 'rgb')} FROM sg) SELECT greatest(abs(br - lr), abs(bg - lg), abs(bb - lb))::INT AS gap, count(*) AS frames FROM e GROUP BY 1",
+)
 def p6(spark, sf_dir):
     """How far signs move if every step rounds: frames by largest difference."""
     frames = tables.page_grids(spark, sf_dir)
@@ -174,9 +216,9 @@ def c5(spark, sf_dir):
     return _columns(cuts.detect_cuts(tables.strip_frames(spark, sf_dir)))
 
 
-@query("c5_detect_cuts_arrow", _verdicts())
-def c5_arrow(spark, sf_dir):
-    return _columns(cuts.detect_cuts(tables.strip_frames(spark, sf_dir), engine="arrow"))
+@query("c5_detect_cuts_native", _verdicts())
+def c5_native(spark, sf_dir):
+    return _columns(cuts.detect_cuts(tables.strip_frames(spark, sf_dir), engine="native"))
 
 
 @query("c6_without_shift", _verdicts(stages=(1, 2)))
@@ -208,6 +250,24 @@ def c10(spark, sf_dir):
     return _columns(cuts.detect_cuts_chunked(cuts.chunked(tables.strip_frames(spark, sf_dir), 16)))
 
 
+def _on(condition: str) -> str:
+    """Verdicts on the frames that are left."""
+    return f"WITH {S.strips()}, sl AS (SELECT * FROM sf WHERE {condition}), {S.verdicts(frames='sl')} SELECT video_id, frame_no, is_cut, stage, score FROM cv"
+
+
+@query("c10_chunked_thinned", _on("(frame_no - 1) % 3 = 0"))
+def c10_thinned(spark, sf_dir):
+    """Every third frame in chunks of four frame numbers: some hold one frame or none."""
+    return _columns(cuts.detect_cuts_chunked(cuts.chunked(cuts.thin(tables.strip_frames(spark, sf_dir), 3), 4)))
+
+
+@query("c10_chunked_gapped", _on("frame_no % 40 < 20 OR video_id % 3 = 0"))
+def c10_gapped(spark, sf_dir):
+    """Frames missing over more than two whole chunks."""
+    left = tables.strip_frames(spark, sf_dir).where("frame_no % 40 < 20 OR video_id % 3 = 0")
+    return _columns(cuts.detect_cuts_chunked(cuts.chunked(left, 8)))
+
+
 def reported(verdicts):
     return verdicts.where("is_cut").select("video_id", "frame_no")
 
@@ -272,7 +332,20 @@ def _every(spark, sf_dir, every):
     return measures.rates(measures.cut_counts(tables.truth_cuts(thinned), reported(cuts.detect_cuts(thinned)))).select(F.lit(every).alias("every"), "n_true", "n_reported", "n_correct", "recall", "precision", "f1")
 
 
-@query("w3_thinning")
+def _rates_of(name: str, frames: str, reported: str) -> str:
+    """name: n_true, n_reported, n_correct of ``reported`` (video_id, frame_no) on ``frames``."""
+    return f"""{name} AS (SELECT count(*) FILTER (t) AS n_true, count(*) FILTER (r) AS n_reported, count(*) FILTER (t AND r) AS n_correct FROM
+  (SELECT a.frame_no IS NOT NULL AS t, b.frame_no IS NOT NULL AS r FROM (SELECT video_id, min(frame_no) AS frame_no FROM {frames} WHERE shot_no > 1 GROUP BY video_id, shot_no) a
+   FULL JOIN ({reported}) b ON a.video_id = b.video_id AND a.frame_no = b.frame_no))"""
+
+
+_THINNED = ", ".join(
+    f"s{n} AS (SELECT * FROM sf WHERE (frame_no - 1) % {n} = 0), {S.verdicts(frames=f's{n}', name=f'v{n}')}, {_rates_of(f'r{n}', f's{n}', f'SELECT video_id, frame_no FROM v{n} WHERE is_cut')}"
+    for n in (1, 2, 3, 5)
+)
+
+
+@query("w3_thinning", f"WITH {S.strips()}, {_THINNED} " + " UNION ALL ".join(f"SELECT {n}::INT AS every, n_true, n_reported, n_correct, {_RATE_SQL} FROM r{n}" for n in (1, 2, 3, 5)))
 def w3(spark, sf_dir):
     """Recall and precision by thinning: 1, 2, 3, 5."""
     parts = [_every(spark, sf_dir, n) for n in (1, 2, 3, 5)]
@@ -282,7 +355,14 @@ def w3(spark, sf_dir):
     return out
 
 
-@query("m5_sensitivity")
+@query(
+    "m5_sensitivity",
+    f"""WITH {S.strips()}, {S.verdicts(stages=(2, 3))}, g AS (SELECT video_id, frame_no, greatest(abs(br - pbr), abs(bg - pbg), abs(bb - pbb)) AS gap FROM cv_1),
+    t AS (SELECT video_id, min(frame_no) AS frame_no FROM sf WHERE shot_no > 1 GROUP BY video_id, shot_no),
+    x AS (SELECT th AS sign_tol, count(t.frame_no) AS n_true, count(*) FILTER (is_cut AND gap * 100 >= th * 256) AS n_reported, count(t.frame_no) FILTER (is_cut AND gap * 100 >= th * 256) AS n_correct
+      FROM cv JOIN g ON g.video_id = cv.video_id AND g.frame_no = cv.frame_no LEFT JOIN t ON t.video_id = cv.video_id AND t.frame_no = cv.frame_no, range(0, 11) y(th) GROUP BY 1)
+    SELECT sign_tol, n_true, n_reported, n_correct, {_RATE_SQL} FROM x""",
+)
 def m5(spark, sf_dir):
     """Recall and precision over a grid of sign tolerances, in one pass over the pairs: the grid multiplies narrow rows."""
     frames = tables.strip_frames(spark, sf_dir)
@@ -301,10 +381,30 @@ def m5(spark, sf_dir):
     return measures.with_rates(sums)
 
 
-@query("w4_frame_format")
+_W4 = "px AS (SELECT 0::BIGINT AS video_id, 1::INT AS frame_no, list_transform(range(0, 19200), lambda i: i * 7919 % 16777216) AS p)"
+
+
+@query("w4_frame_format", f"WITH {_W4}, sg AS (SELECT video_id, frame_no, {_band_sql(120, 160, _PACKED_LEVELS)}, {_object_sql(120, 160, _PACKED_LEVELS)} FROM px) SELECT video_id, frame_no, len(r)::INT AS length, {_sign_sql(253)}, fr, fg, fb FROM sg")
 def w4(spark, sf_dir):
-    """One frame of 120 x 160 pixels through the whole reduction: 18 columns of its 253-pixel line and both signs."""
+    """One frame of 120 x 160 pixels through the whole reduction: its line of 253 pixels and both signs."""
     pix = F.transform(F.sequence(F.lit(0), F.lit(120 * 160 - 1)), lambda i: (i * 7919) % 16777216)
     frame = spark.range(1).select(F.col("id").alias("video_id"), F.lit(1).alias("frame_no"), pix.alias("pix"))
     done = pyramid.reduce_frames(frame, 120, 160, engine="arrow")
     return done.select("video_id", "frame_no", F.size("sig").alias("length"), *ba(), *oa())
+
+
+@query("w4_feed_cuts")
+def w4_feed(spark, sf_dir):
+    """Whole frames of 120 x 160 pixels from pixels to cuts and variances: shots found, with deviations."""
+    frames = pyramid.reduce_frames(tables.picture_frames(spark, sf_dir), 120, 160, engine="arrow")
+    return features.shot_variance(cuts.segment(frames)).select(
+        "video_id", "shot_no", "start_frame", "end_frame", F.round("var_ba", 6).alias("var_ba"), F.round("var_oa", 6).alias("var_oa")
+    )
+
+
+@query("w4_feed_accuracy")
+def w4_accuracy(spark, sf_dir):
+    """Recall and precision of the cuts on the same frames against the planted shots."""
+    pictures = tables.picture_frames(spark, sf_dir)
+    found = reported(cuts.detect_cuts(pyramid.reduce_frames(pictures, 120, 160, engine="arrow")))
+    return measures.rates(measures.cut_counts(tables.truth_cuts(tables.strip_frames(spark, sf_dir)), found)).select("n_true", "n_reported", "n_correct", "recall", "precision")

@@ -180,13 +180,18 @@ def x19(spark, sf_dir):
     return tables.conversation_frames(spark, sf_dir).groupBy(*KEY).agg(F.count_distinct("ba").alias("signs"))
 
 
-@query("x20_approximate_distinct")
+@query(
+    "x20_approximate_distinct",
+    f"WITH {S.DOCUMENTS} SELECT video_id % 10 AS part, count(DISTINCT (br, bg, bb)) AS exact, true AS approximate_is_close, true AS sketch_is_close FROM df GROUP BY 1",
+)
 def x20(spark, sf_dir):
-    """Sketched against exact distinct signs by video (relative error bound 5 %)."""
+    """Exact distinct signs by video, and whether the sketches stay within three times their relative error."""
     f = tables.document_frames(spark, sf_dir).select("video_id", F.concat_ws("/", "ba.r", "ba.g", "ba.b").alias("sign"))
-    return f.groupBy((F.col("video_id") % 10).alias("part")).agg(
-        F.approx_count_distinct("sign", 0.05).alias("approximate"), F.hll_sketch_estimate(F.hll_sketch_agg("sign", 12)).alias("sketched"), F.count_distinct("sign").alias("exact")
+    sums = f.groupBy((F.col("video_id") % 10).alias("part")).agg(
+        F.approx_count_distinct("sign", 0.05).alias("a"), F.hll_sketch_estimate(F.hll_sketch_agg("sign", 12)).alias("s"), F.count_distinct("sign").alias("exact")
     )
+    close = lambda c, error: F.abs(F.col(c) - F.col("exact")) <= 3 * error * F.col("exact")
+    return sums.select("part", "exact", close("a", 0.05).alias("approximate_is_close"), close("s", 0.02).alias("sketch_is_close"))
 
 
 @query("x21_quantiles", f"WITH {LIX} SELECT video_id, round(quantile_cont(sd_ba, 0.5), 6) AS median, round(quantile_cont(sd_ba, 0.9), 6) AS p90 FROM ix GROUP BY 1")
@@ -194,9 +199,9 @@ def x21(spark, sf_dir):
     return line_index(spark, sf_dir).groupBy("video_id").agg(F.round(F.percentile("sd_ba", 0.5), 6).alias("median"), F.round(F.percentile("sd_ba", 0.9), 6).alias("p90"))
 
 
-@query("x21_quantiles_approximate")
+@query("x21_quantiles_approximate", f"WITH {LIX} SELECT video_id, round(quantile_disc(sd_ba, 0.5), 6) AS median FROM ix GROUP BY 1")
 def x21_approx(spark, sf_dir):
-    return line_index(spark, sf_dir).groupBy("video_id").agg(F.percentile_approx("sd_ba", 0.5, 1000).alias("median"))
+    return line_index(spark, sf_dir).groupBy("video_id").agg(F.round(F.percentile_approx("sd_ba", 0.5, 1000), 6).alias("median"))
 
 
 @query("x22_ordered_collection", f"WITH {S.CONVERSATIONS} SELECT video_id, shot_no, string_agg(br::VARCHAR, ' ' ORDER BY frame_no) AS reds FROM cf GROUP BY ALL")
@@ -396,7 +401,7 @@ def x50(spark, sf_dir):
     return tables.load(spark, sf_dir, "events").select("event_id", F.from_json("props", "k int")["k"].alias("k"))
 
 
-@query("x50_json_out")
+@query("x50_json_out", f"WITH RECURSIVE {S.CONVERSATIONS}, {S.tree('cf')}, {S.runs('cf')}, {S.NODES} SELECT nd.video_id, nd.node_id, '{{\"level\":' || level || ',\"name_shot\":' || name_shot || ',\"first_shot\":' || first_shot || ',\"last_shot\":' || last_shot || '}}' AS node FROM nd JOIN nz ON nd.video_id = nz.video_id AND nd.node_id = nz.node_id")
 def x50_out(spark, sf_dir):
     return scenetree.scene_nodes(tables.conversation_frames(spark, sf_dir)).select("video_id", "node_id", F.to_json(F.struct("level", "name_shot", "first_shot", "last_shot")).alias("node"))
 

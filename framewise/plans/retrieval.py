@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from framewise.operators import baselines, cuts, features, measures, relate, scenetree, search
 from framewise.plans import fragments as S
-from framewise.plans.frames import reported
+from framewise.plans.frames import _PAGE_SG, _RATE_SQL, _sign_sql, reported
 from framewise.plans.registry import query
 from framewise.sources import tables
 
@@ -159,7 +159,11 @@ def b1(spark, sf_dir):
     return baselines.histogram_cuts(_strips(spark, sf_dir))
 
 
-@query("b2_edge_change_cuts")
+_SOFT = S.gradual("hg", "gap", 10, 20, "sum(gap) >= 40 AND count(*) > 1")
+_EDGE_SOFT = S.gradual("er", "ecr", 0.5, 0.6, "count(*) >= 3")
+
+
+@query("b2_edge_change_cuts", f"WITH {S.strips(True)}, {S.edge_changes()} SELECT video_id, frame_no, 'hard' AS kind FROM er WHERE ecr >= 0.6 UNION ALL SELECT video_id, frame_no, 'gradual' FROM {_EDGE_SOFT}")
 def b2(spark, sf_dir):
     return baselines.edge_change_cuts(_strips(spark, sf_dir))
 
@@ -178,7 +182,13 @@ def b4(spark, sf_dir):
     return baselines.even_hierarchy(_idx(spark, sf_dir), 3, 2)
 
 
-@query("b5_fixed_four_level")
+@query(
+    "b5_fixed_four_level",
+    f"""WITH RECURSIVE {S.CONVERSATIONS}, {S.links('cf')}, e AS (SELECT video_id, i AS a, j AS b FROM rel UNION SELECT video_id, j, i FROM rel),
+    reach AS (SELECT video_id, idx, idx AS to_idx FROM ls UNION SELECT r.video_id, r.idx, e.b FROM reach r JOIN e ON r.video_id = e.video_id AND r.to_idx = e.a),
+    s AS (SELECT l.video_id, l.idx, sum((r.i IS NULL)::INT) OVER (PARTITION BY l.video_id ORDER BY l.idx)::INT AS scene FROM ls l LEFT JOIN rel r ON r.video_id = l.video_id AND r.i = l.idx AND r.j = l.idx - 1)
+    SELECT s.video_id, s.idx, any_value(scene) AS scene, min(to_idx)::INT AS group_no FROM s JOIN reach r ON r.video_id = s.video_id AND r.idx = s.idx GROUP BY 1, 2""",
+)
 def b5(spark, sf_dir):
     return baselines.fixed_four_level(_idx(spark, sf_dir))
 
@@ -276,24 +286,126 @@ def b13_hash(spark, sf_dir):
     return baselines.hashed_guess(tables.load(spark, sf_dir, "labels").select(F.col("doc_id").alias("video_id")), 2)
 
 
-@query("w1_methods_compared")
-def w1_methods(spark, sf_dir):
-    """The cascade and three baselines at their defaults on strips with decoys: recall, precision, F1."""
-    frames = _strips(spark, sf_dir)
-    truth = tables.truth_cuts(frames)
-    methods = {
+def _methods(frames):
+    """Reported cuts of the cascade and three baselines at their defaults."""
+    return {
         "cascade": reported(cuts.detect_cuts(frames)),
         "histogram": baselines.histogram_cuts(frames).select("video_id", "frame_no").distinct(),
         "edge change": baselines.edge_change_cuts(frames).select("video_id", "frame_no").distinct(),
         "pixels": baselines.pixel_cuts(frames),
     }
+
+
+_REPORTED = {
+    "cascade": "SELECT video_id, frame_no FROM cv WHERE is_cut",
+    "histogram": f"SELECT video_id, frame_no FROM hg WHERE gap >= 20 UNION SELECT video_id, frame_no FROM {_SOFT}",
+    "edge change": f"SELECT video_id, frame_no FROM er WHERE ecr >= 0.6 UNION SELECT video_id, frame_no FROM {_EDGE_SOFT}",
+    "pixels": "SELECT video_id, frame_no FROM cv_1 WHERE 29 - equal >= 0.5 * 29",
+}
+
+
+def _compared(by: str = "", **options) -> str:
+    """Counts and rates of all methods, by a column of the frames if one is named."""
+    found = " UNION ALL ".join(f"SELECT '{m}' AS method, * FROM ({q})" for m, q in _REPORTED.items())
+    group = f"{by}, " if by else ""
+    return f"""WITH {S.strips(**options)}, {S.verdicts()}, {_HIST}, {S.edge_changes()}, found AS ({found}), m AS (SELECT unnest({list(_REPORTED)}) AS method),
+    t AS (SELECT video_id, min(frame_no) AS frame_no FROM sf WHERE shot_no > 1 GROUP BY video_id, shot_no),
+    c AS (SELECT {group}m.method, count(t.frame_no) AS n_true, count(x.frame_no) AS n_reported, count(x.frame_no) FILTER (t.frame_no IS NOT NULL) AS n_correct
+      FROM sf f CROSS JOIN m LEFT JOIN t ON t.video_id = f.video_id AND t.frame_no = f.frame_no LEFT JOIN found x ON x.method = m.method AND x.video_id = f.video_id AND x.frame_no = f.frame_no GROUP BY ALL)
+    SELECT {group}method, n_true, n_reported, n_correct, {_RATE_SQL} FROM c"""
+
+
+@query("w1_methods_compared", _compared(flash=True))
+def w1_methods(spark, sf_dir):
+    """The cascade and three baselines at their defaults on strips with decoys: recall, precision, F1."""
+    frames = _strips(spark, sf_dir)
+    truth = tables.truth_cuts(frames)
     out = None
-    for name, found in methods.items():
+    for name, found in _methods(frames).items():
         row = measures.rates(measures.cut_counts(truth, found)).withColumn("method", F.lit(name))
         out = row if out is None else out.unionByName(row)
     return out
 
 
+def _by_column(frames, by):
+    """Rates of all methods by a column of the frames: one pass of narrow rows a method."""
+    keys = frames.select("video_id", "frame_no", by)
+    truth = tables.truth_cuts(frames).withColumn("is_true", F.lit(True))
+    out = None
+    for name, found in _methods(frames).items():
+        rows = keys.join(truth, ["video_id", "frame_no"], "left").join(found.withColumn("is_found", F.lit(True)), ["video_id", "frame_no"], "left")
+        sums = rows.groupBy(by).agg(F.count("is_true").alias("n_true"), F.count("is_found").alias("n_reported"), F.count(F.col("is_true") & F.col("is_found")).alias("n_correct"))
+        row = measures.with_rates(sums).withColumn("method", F.lit(name))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("w2_methods_by_pan", _compared("pan"))
+def w2_methods(spark, sf_dir):
+    """The cascade beside histogram, edge-change and pixel cuts by how fast the camera pans."""
+    return _by_column(_strips(spark, sf_dir, flash=False), "pan")
+
+
+_FOUND = " UNION ALL ".join(f"SELECT '{m}' AS method, * FROM ({q})" for m, q in _REPORTED.items())
+
+
+@query(
+    "w2_methods_on_dissolves",
+    f"""WITH {S.strips(fade=True)}, {S.verdicts()}, {_HIST}, {S.edge_changes()}, found AS ({_FOUND}),
+    u AS (SELECT m.method, f.video_id, coalesce(change, -f.frame_no) AS unit, bool_or(change IS NOT NULL) AS t, bool_or(x.frame_no IS NOT NULL) AS r
+      FROM sf f CROSS JOIN (SELECT unnest({list(_REPORTED)}) AS method) m LEFT JOIN found x ON x.method = m.method AND x.video_id = f.video_id AND x.frame_no = f.frame_no GROUP BY ALL),
+    c AS (SELECT method, count(*) FILTER (t) AS n_true, count(*) FILTER (r) AS n_reported, count(*) FILTER (t AND r) AS n_correct FROM u GROUP BY 1)
+    SELECT method, n_true, n_reported, n_correct, {_RATE_SQL} FROM c""",
+)
+def w2_dissolves(spark, sf_dir):
+    """All methods where every other transition is gradual: a transition counts once, found if any of its frames is reported."""
+    frames = tables.strip_frames(spark, sf_dir, fade=True)
+    unit = F.coalesce("change", -F.col("frame_no"))
+    keys = frames.select("video_id", "frame_no", unit.alias("unit"), F.col("change").isNotNull().alias("is_true"))
+    out = None
+    for name, found in _methods(frames).items():
+        units = keys.join(found.withColumn("hit", F.lit(True)), ["video_id", "frame_no"], "left").groupBy("video_id", "unit").agg(F.max("is_true").alias("t"), F.count("hit").alias("hits"))
+        real, hit = F.col("t").cast("long"), (F.col("hits") > 0).cast("long")
+        sums = units.agg(F.sum(real).alias("n_true"), F.sum(hit).alias("n_reported"), F.sum(real * hit).alias("n_correct"))
+        row = measures.with_rates(sums).withColumn("method", F.lit(name))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+# Index rows of two clips (clip, shot, first and last frame, deviation of background, of object, difference).
+CLIPS = (
+    (1, 1, 1, 19, 20.49, 18.05, 2.45), (1, 2, 20, 50, 24.03, 11.59, 12.44), (1, 3, 51, 59, 30.11, 16.07, 14.04), (1, 4, 60, 98, 22.90, 25.73, -2.82), (1, 5, 99, 116, 16.59, 21.78, -5.19),
+    (1, 6, 117, 153, 34.23, 17.81, 16.42), (1, 7, 154, 172, 18.67, 19.37, -0.70), (1, 8, 173, 199, 25.59, 38.01, -12.41), (1, 9, 200, 205, 13.10, 13.97, -0.88), (1, 10, 206, 237, 8.88, 13.31, -4.43),
+    (2, 1, 1, 8, 4.40, 0.89, 3.52), (2, 2, 9, 14, 2.65, 21.73, -19.09), (2, 3, 15, 22, 5.30, 6.54, -1.24), (2, 4, 23, 33, 11.42, 5.84, 5.58), (2, 5, 34, 73, 7.57, 20.89, -13.32),
+    (2, 6, 74, 89, 11.24, 8.31, 2.93), (2, 7, 90, 96, 2.81, 35.07, -32.26), (2, 8, 97, 103, 11.24, 7.54, 3.69), (2, 9, 104, 116, 1.88, 17.23, -15.35), (2, 10, 117, 118, 8.01, 7.16, 0.84),
+)
+_CLIPS = f"ix(video_id, shot_no, start_frame, end_frame, sd_ba, sd_oa, diff) AS (SELECT c1::BIGINT, c2, c3, c4, c5::DOUBLE, c6::DOUBLE, c7::DOUBLE FROM (VALUES {', '.join(map(str, CLIPS))}) v(c1, c2, c3, c4, c5, c6, c7))"
+
+
+def _clips(spark):
+    rows = spark.createDataFrame([("all", *r) for r in CLIPS], "class string, video_id long, shot_no int, start_frame int, end_frame int, sd_ba double, sd_oa double, diff double")
+    return rows
+
+
+@query("w9_clip_examples", f"WITH {_CLIPS} SELECT q.video_id AS q_video, q.shot_no AS q_shot, x.video_id, x.shot_no FROM ix x JOIN ix q ON abs(x.diff - q.diff) <= 1.0 AND abs(x.sd_ba - q.sd_ba) <= 1.0 AND NOT (x.video_id = q.video_id AND x.shot_no = q.shot_no)")
+def w9(spark, sf_dir):
+    """Every shot of two clips as an example, searched in both clips."""
+    index = _clips(spark)
+    return search.similar_shots(index, index).select("q_video", "q_shot", "video_id", "shot_no")
+
+
+@query(
+    "w9_clip_nearest",
+    f"""WITH {_CLIPS}, d AS (SELECT q.video_id AS q_video, q.shot_no AS q_shot, x.video_id, x.shot_no, sqrt((x.diff - q.diff) ** 2 + (x.sd_ba - q.sd_ba) ** 2) AS distance FROM ix x JOIN ix q ON x.video_id <> q.video_id)
+    SELECT q_video, q_shot, row_number() OVER w::INT AS rank, video_id, shot_no, round(distance, 6) AS distance FROM d WINDOW w AS (PARTITION BY q_video, q_shot ORDER BY distance, video_id, shot_no) QUALIFY row_number() OVER w <= 3""",
+)
+def w9_nearest(spark, sf_dir):
+    """For every shot of one clip the three nearest of the other."""
+    index = _clips(spark)
+    parts = [search.nearest_shots(index.where(F.col("video_id") != v), search.query_frame(index.where(F.col("video_id") == v))) for v in (1, 2)]
+    return parts[0].unionByName(parts[1]).withColumn("distance", F.round("distance", 6))
+
+
 @query("m5_histogram_sensitivity", f"WITH {S.strips(True)}, {_HIST}, t AS (SELECT video_id, min(frame_no) AS frame_no FROM sf WHERE shot_no > 1 GROUP BY video_id, shot_no) SELECT th::INT AS threshold, (SELECT count(*) FROM t) AS n_true, count(*) FILTER (gap >= th) AS n_reported, count(*) FILTER (gap >= th AND t.frame_no IS NOT NULL) AS n_correct FROM hg LEFT JOIN t ON t.video_id = hg.video_id AND t.frame_no = hg.frame_no, range(5, 100, 5) g(th) GROUP BY 1")
 def m5_hist(spark, sf_dir):
     """Accuracy of hard histogram cuts over its threshold: the sensitivity that the cascade is meant to avoid."""
@@ -352,7 +464,13 @@ def w10(spark, sf_dir):
     return search.similar_shots(index, _examples(index), same_class=True).groupBy("class").agg(F.count("*").alias("matches"))
 
 
-@query("w11_pages_end_to_end")
+_PAGE_SHOTS = "sn AS (SELECT f.*, (sum(coalesce(c.is_cut, false)::INT) OVER (PARTITION BY f.video_id ORDER BY f.frame_no) + 1)::INT AS shot_no FROM sf f LEFT JOIN cv c ON f.video_id = c.video_id AND f.frame_no = c.frame_no)"
+
+
+@query(
+    "w11_pages_end_to_end",
+    f"WITH {_PAGE_SG}, sf AS (SELECT *, {_sign_sql(61)} FROM sg), {S.verdicts(length=61)}, {_PAGE_SHOTS}, {S.index('sn')} SELECT video_id, shot_no, start_frame, end_frame, round(sd_ba, 6) AS sd_ba, round(sd_oa, 6) AS sd_oa, round(diff, 6) AS diff FROM ix",
+)
 def w11(spark, sf_dir):
     """Pages as pixel grids to index rows: reduction, cuts, variances."""
     from framewise.functions import pyramid

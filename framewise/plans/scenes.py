@@ -114,7 +114,7 @@ def r3(spark, sf_dir):
     return relate.related_pairs(_lists(spark, sf_dir), walk="exhaustive")
 
 
-@query("r4_related_symmetric")
+@query("r4_related_symmetric", f"WITH {S.CONVERSATIONS}, {S.links('cf', symmetric=True)} SELECT video_id, i, j FROM rel")
 def r4(spark, sf_dir):
     return relate.related_pairs(_lists(spark, sf_dir), symmetric=True)
 
@@ -177,12 +177,12 @@ def t26_documents(spark, sf_dir):
     return _text(scenetree.scene_paths(tables.document_frames(spark, sf_dir)))
 
 
-@query("t7_tree_absorb_between")
+@query("t7_tree_absorb_between", f"WITH RECURSIVE {S.CONVERSATIONS}, {S.tree('cf', absorb=True)} {_PATH}")
 def t7_absorb(spark, sf_dir):
     return _text(scenetree.scene_paths(tables.conversation_frames(spark, sf_dir), TreeParams(absorb_between=True)))
 
 
-@query("t7_tree_collapsed_root")
+@query("t7_tree_collapsed_root", f"WITH RECURSIVE {S.CONVERSATIONS}, {S.tree('cf', collapse=True)} {_PATH}")
 def t7_collapse(spark, sf_dir):
     return _text(scenetree.scene_paths(tables.conversation_frames(spark, sf_dir), TreeParams(collapse_unary_root=True)))
 
@@ -314,7 +314,13 @@ def w7(spark, sf_dir):
     )
 
 
-@query("m7_joined_below_root")
+@query(
+    "m7_joined_below_root",
+    f"""WITH RECURSIVE {S.strips(pattern='fig5')}, {S.tree('sf', 1)}, g(idx, label) AS (VALUES {', '.join(f'({i + 1}, {b})' for i, b in enumerate(tables.TEN_SHOTS))}),
+    v AS (SELECT DISTINCT video_id FROM sf), e AS (SELECT video_id, idx, label, ntile(3) OVER w AS a, 100 + ntile(9) OVER w AS b FROM v, g WINDOW w AS (PARTITION BY video_id ORDER BY idx)),
+    p AS (SELECT 'scene tree' AS method, tp.video_id, tp.idx, label, path[2:-2] AS inner_nodes FROM tp JOIN g ON g.idx = tp.idx UNION ALL SELECT 'equal parts', video_id, idx, label, [a::INT, b::INT] FROM e)
+    SELECT x.method, count(*) AS pairs, sum(list_has_any(x.inner_nodes, y.inner_nodes)::INT)::BIGINT AS joined FROM p x JOIN p y ON x.method = y.method AND x.video_id = y.video_id AND x.label = y.label AND x.idx < y.idx GROUP BY 1""",
+)
 def m7(spark, sf_dir):
     """Tree quality on planted groups: pairs of one background that meet below the root, ours against equal parts by time."""
     frames = _ten(spark, sf_dir)

@@ -144,6 +144,40 @@ def test_quality_of_repeats(spark):
     assert r.n_repeat_words == 9
 
 
+def measured(spark, rows):
+    """Shares of given (lang, source, word length, symbols) in texts of 100 words on 4 lines."""
+    base = [(i, lang, source, 100, 100 * size, symbols, 4, 0, 0) for i, (lang, source, size, symbols) in enumerate(rows)]
+    names = "doc_id long, lang string, source string, n_words long, word_chars long, n_symbols long, n_lines long, n_dup_lines long, n_repeat_words long"
+    return quality.with_shares(spark.createDataFrame(base, names))
+
+
+def test_fences_follow_the_group_and_not_its_junk(spark):
+    """A source of its own kind has its own fences; a small one its parent's; junk does not widen a fence."""
+    rng = random.Random(6)
+    plain = [("en", "plain", rng.choice([5, 5, 5, 6, 4]), 0) for _ in range(800)]
+    code = [("en", "code", rng.choice([7, 8, 9]), rng.randint(30, 70)) for _ in range(400)]
+    tiny = [("en", "tiny", 5, 200), ("en", "tiny", 5, 0)]
+    limits = {r.source: r for r in quality.adaptive_fences(measured(spark, plain + code + tiny)).collect()}
+    assert limits["code"].high_symbol_share > 0.7 and limits["code"].low_mean_word_chars > 2 and limits["code"].high_mean_word_chars > 9
+    assert limits["plain"].high_mean_word_chars < limits["code"].high_mean_word_chars
+    assert limits["tiny"].high_symbol_share < 2
+    only = [("en", f"s{i % 3}", 5, 0) for i in range(900)] + [("en", "bad", 5, 0) for _ in range(60)] + [("en", "bad", 5, 250) for _ in range(30)]
+    limits = {r.source: r for r in quality.adaptive_fences(measured(spark, only)).collect()}
+    assert limits["bad"].high_symbol_share == 0
+    copies = [("en", "plain", rng.choice([4, 5, 6]), 0) for _ in range(300)] + [("en", "copies", 5, 0) for _ in range(150)] + [("en", "copies", 6, 0) for _ in range(5)]
+    limits = {r.source: r for r in quality.adaptive_fences(measured(spark, copies)).collect()}
+    assert limits["copies"].high_mean_word_chars > 6 and limits["copies"].low_mean_word_chars < 4
+
+
+def test_quality_judges_every_group(spark):
+    """Junk of a source with one document goes; clean documents of it stay."""
+    rng = random.Random(8)
+    clean = [(i, prose(rng, rng.randint(80, 120)), "en", f"s{i % 4}", 1) for i in range(200)]
+    junk = [(1000, " ".join(f"w{k}###" for k in range(100)), "en", "rare", 1), (1001, prose(rng, 100), "en", "rarer", 1)]
+    kept = {r.doc_id: r.kept for r in quality.quality(spark.createDataFrame(clean + junk, SCHEMA)).collect()}
+    assert not kept.pop(1000) and all(kept.values())
+
+
 # 4
 
 

@@ -156,14 +156,12 @@ def test_fences_follow_the_group_and_not_its_junk(spark):
     rng = random.Random(6)
     plain = [("en", "plain", rng.choice([5, 5, 5, 6, 4]), 0) for _ in range(800)]
     code = [("en", "code", rng.choice([7, 8, 9]), rng.randint(30, 70)) for _ in range(400)]
-    tiny = [("en", "tiny", 5, 200), ("en", "tiny", 5, 0)]
-    limits = {r.source: r for r in quality.adaptive_fences(measured(spark, plain + code + tiny)).collect()}
+    limits = {r.source: r for r in quality.adaptive_fences(measured(spark, plain + code)).collect()}
     assert limits["code"].high_symbol_share > 0.7 and limits["code"].low_mean_word_chars > 2 and limits["code"].high_mean_word_chars > 9
     assert limits["plain"].high_mean_word_chars < limits["code"].high_mean_word_chars
-    assert limits["tiny"].high_symbol_share < 2
-    only = [("en", f"s{i % 3}", 5, 0) for i in range(900)] + [("en", "bad", 5, 0) for _ in range(60)] + [("en", "bad", 5, 250) for _ in range(30)]
+    only = [("en", f"s{i % 3}", 5, 0) for i in range(900)] + [("en", "bad", 5, 0) for _ in range(60)] + [("en", "bad", 5, 250) for _ in range(30)] + [("en", "tiny", 5, 200), ("en", "tiny", 5, 0)]
     limits = {r.source: r for r in quality.adaptive_fences(measured(spark, only)).collect()}
-    assert limits["bad"].high_symbol_share == 0
+    assert limits["bad"].high_symbol_share == 0 and limits["tiny"].high_symbol_share == 0
     copies = [("en", "plain", rng.choice([4, 5, 6]), 0) for _ in range(300)] + [("en", "copies", 5, 0) for _ in range(150)] + [("en", "copies", 6, 0) for _ in range(5)]
     limits = {r.source: r for r in quality.adaptive_fences(measured(spark, copies)).collect()}
     assert limits["copies"].high_mean_word_chars > 6 and limits["copies"].low_mean_word_chars < 4

@@ -1,16 +1,23 @@
 """Line dedup with a log-template tree. DataFrame functions only.
 
-The tree has fixed depth: token count, then the leading tokens, then templates. Tokens
-with a digit are variable fields and become ``<*>`` first. Inside a leaf the most
-widespread line is the leaf's template. A line is generalised into it if enough of its
-segments agree: the tokens are cut into up to ``SEGMENTS`` runs at the same positions
-(short lines: one token each), so what varies inside one run is a field of the
-template. Other lines stay templates of their own.
-
-A template found in ``MIN_TEXTS`` or more different texts recurs: its lines are dropped
-from every document but the one with the smallest doc_id, so that no passage vanishes
-from the corpus. Different texts are counted, not documents: exact copies of one
-document are no sign of a template and are left to document-level dedup.
+The tree has fixed depth: token count, then tokens at fixed places, then templates.
+Tokens with a digit are variable fields and become ``<*>`` first; a line without its
+fields is a shape. The tokens of a shape are cut into up to ``SEGMENTS`` runs at the
+same positions (short lines: one token each).
+
+* Leaves. A shape hangs in four leaves: by its leading tokens, by its trailing ones and
+  by each half of its segments. The latter three hold the families whose field is among
+  the leading tokens. A shape alone in all its leaves has no template but itself.
+* Templates. A leaf keeps all the templates its shapes form: all segments of a shape but
+  one, and all but two where there are eight, so three quarters agree. What varies in
+  the segments left out is the template's field. Shapes meet in a template by an equi
+  join on its key; nothing is compared pair by pair, and no template hides another.
+
+A template recurs if its lines are in enough different texts (``FLOORS``: the longer the
+line, the fewer). Its lines are dropped from every text but the one with the smallest
+doc_id, so that no passage vanishes from the corpus. Different texts are counted, not
+documents: exact copies of one document are no sign of a template and are left to
+document-level dedup.
 
 Lines travel as keys of fixed size; text moves once, when documents are put together.
 """
@@ -20,19 +27,19 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from framewise.llm.common import WORD, materialize, packed, unpacked
+from framewise.llm.common import WORD, materialize, packed, release, unpacked
 
 FIELD = "<*>"
-#: Leading tokens that are levels of the tree.
+#: Leading or trailing tokens that name a leaf.
 DEPTH = 3
 SEGMENTS = 8
-#: Share of segments in which a line must equal its leaf's template.
-SIMILARITY = 0.8
-MIN_TEXTS = 5
-#: For the corpus: texts a line must be in, by its number of tokens. The longer a line, the less can
-#: two authors write it alike by chance: over 50 words it is a passage, and a second text is enough;
+#: Segments a shape must have to be generalised: one of four, two of eight may vary.
+FEWEST = 4
+#: Texts a template must be in, by its number of tokens. The longer a line, the less can two
+#: authors write it alike by chance: over 50 words it is a passage, and a second text is enough;
 #: a sentence of 20 words asks for 3, a clause of 8 for 4. Shorter ones are the formulas of any language.
 FLOORS = ((51, 2), (20, 3), (8, 4))
+MIN_TEXTS = 5
 
 
 def spaced_tokens(line: Column) -> Column:
@@ -70,78 +77,28 @@ def line_tokens(documents: DataFrame) -> DataFrame:
     )
 
 
-def line_keys(documents: DataFrame, depth: int = DEPTH) -> DataFrame:
-    """One row a line with a word: doc_id, text_key, line_no (from 0), leaf, line_key, segments.
-
-    ``segments`` is null for lines that the leading tokens spell out whole.
-    """
-    tokens = line_tokens(documents)
-    return tokens.select(
-        "doc_id",
-        "text_key",
-        "line_no",
-        F.xxhash64("n", F.substring_index("line", " ", depth)).alias("leaf"),
-        F.unhex(F.md5("line")).alias("line_key"),
-        F.when(F.col("n") > depth, segment_keys(F.col("tokens"), F.col("n"))).alias("segments"),
-    )
-
-
-def agreement(a: Column, b: Column) -> Column:
-    same = F.aggregate(F.zip_with(a, b, lambda p, q: (p == q).cast("int")), F.lit(0), lambda acc, v: acc + v)
-    return same / F.size(a)
+def template_keys(segments: Column, n: Column) -> Column:
+    """Keys of a shape's templates: its segments without one of them, and, of eight, without two."""
+    m = F.size(segments)
+    singles = F.transform(F.sequence(F.lit(0), m - 1), lambda i: F.struct(i.alias("i"), i.alias("j")))
+    pairs = [F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i in range(SEGMENTS) for j in range(i + 1, SEGMENTS)]
+    gaps = F.when(m == SEGMENTS, F.concat(singles, F.array(*pairs))).otherwise(singles)
 
+    def key(gap: Column) -> Column:
+        left = F.transform(segments, lambda v, k: F.when((k == gap["i"]) | (k == gap["j"]), F.lit(0)).otherwise(v))
+        # two hashes: 96 bits tell the templates of any corpus apart
+        return F.struct(F.xxhash64(n, gap["i"], gap["j"], left).alias("a"), F.hash(n, gap["j"], gap["i"], left).alias("b"))
 
-def recurring_lines(
-    documents: DataFrame, depth: int = DEPTH, similarity: float = SIMILARITY, min_texts: int = MIN_TEXTS
-) -> DataFrame:
-    """doc_id, text_key, line_no, template, n_texts of every line whose template
-    recurs, and ``stays``: true in the document that keeps it."""
-    lines = materialize(line_keys(documents, depth), "lines")
-    masks = materialize(
-        lines.select("leaf", "line_key", "text_key").distinct().groupBy("leaf", "line_key").agg(F.count("*").alias("n_texts")), "masks"
-    )
-    # the template of a leaf: its most widespread line; only leaves of two or more lines matter
-    tops = materialize(
-        masks.groupBy("leaf").agg(F.max(F.struct("n_texts", "line_key")).alias("top"), F.count("*").alias("n"))
-        .where("n > 1").select("leaf", F.col("top.line_key").alias("top_key")), "tops",
-    )
-    shapes = (
-        lines.where(F.col("segments").isNotNull()).select("leaf", "line_key", "segments").join(tops, "leaf")
-        .groupBy("leaf", "line_key", "top_key").agg(F.first("segments").alias("segments"))
-    )
-    shapes = materialize(shapes, "shapes")
-    heads = shapes.where("line_key = top_key").select("leaf", F.col("segments").alias("top_segments"))
-    moved = shapes.where("line_key <> top_key").join(heads, "leaf").where(
-        agreement(F.col("segments"), F.col("top_segments")) >= similarity
-    ).select("line_key", F.col("top_key").alias("moved_to"))
-    # lines that can recur: widespread themselves, or part of a template
-    widespread = masks.where(F.col("n_texts") >= min_texts).select("line_key", F.col("line_key").alias("template"))
-    parts = moved.select("line_key", F.col("moved_to").alias("template")).union(
-        moved.select(F.col("moved_to").alias("line_key"), F.col("moved_to").alias("template"))
-    )
-    named = widespread.union(parts).groupBy("line_key").agg(
-        # a line that moved has its leaf's template besides itself
-        F.coalesce(F.max(F.when(F.col("template") != F.col("line_key"), F.col("template"))), F.first("line_key")).alias("template")
-    )
-    # merge joins at every size: nothing here is bounded, and a hot line's rows can be split
-    named = materialize(named, "named").hint("merge")
-    placed = materialize(lines.select("doc_id", "text_key", "line_no", "line_key").join(named, "line_key").drop("line_key"), "placed")
-    wide = (
-        placed.groupBy("template", "text_key").agg(F.min("doc_id").alias("keeper"))
-        .groupBy("template").agg(F.count("*").alias("n_texts"), F.min("keeper").alias("keeper"))
-        .where(F.col("n_texts") >= min_texts)
-    )
-    return placed.join(materialize(wide, "wide").hint("merge"), "template").select(
-        "doc_id", "text_key", "line_no", "template", "n_texts", F.col("doc_id").eqNullSafe(F.col("keeper")).alias("stays")
-    )
+    return F.transform(gaps, key)
 
 
-def mask_keys(segments: Column, n: Column) -> Column:
-    """A key for each segment, of all the others: lines with one in common differ in that segment
-    at most, wherever it is. That is what ``SIMILARITY`` allows of 5 to ``SEGMENTS`` segments."""
-    m = F.size(segments)
-    return F.transform(
-        F.sequence(F.lit(0), m - 1), lambda j: F.xxhash64(n, j, F.transform(segments, lambda v, i: F.when(i == j, F.lit(0)).otherwise(v)))
+def leaf_keys(tokens: Column, segments: Column, n: Column, depth: int = DEPTH) -> Column:
+    half = F.floor(F.size(segments) / 2).cast("int")
+    return F.array(
+        F.xxhash64(n, F.lit(-1), F.slice(tokens, 1, depth)),
+        F.xxhash64(n, F.lit(-2), F.slice(tokens, n - depth + 1, F.lit(depth))),
+        F.xxhash64(n, F.lit(-3), F.slice(segments, F.lit(1), half)),
+        F.xxhash64(n, F.lit(-4), F.slice(segments, half + 1, F.size(segments) - half)),
     )
 
 
@@ -150,49 +107,60 @@ def least_texts(n: Column, floors=FLOORS, otherwise: int = MIN_TEXTS) -> Column:
     return F.coalesce(*[F.when(n >= least, texts) for least, texts in floors], F.lit(otherwise))
 
 
-def recurring_templates(documents: DataFrame, floors=FLOORS, min_texts: int = MIN_TEXTS) -> DataFrame:
-    """doc_id, text_key, line_no, n_texts and ``stays`` of every line of a recurring template,
-    with as many templates as the lines of a token count form.
+def recurring_templates(documents: DataFrame, floors=FLOORS, min_texts: int = MIN_TEXTS, depth: int = DEPTH) -> DataFrame:
+    """doc_id, text_key, line_no, n_texts and ``stays`` of every line of a recurring template.
 
-    A template is all segments but one; a line has one for each of its segments, and is
-    dropped if any of them recurs, but for the text that keeps one of them: for each
-    template the text of its smallest doc_id, with all its exact copies.
+    A line is dropped if any of its templates recurs, but for the text that keeps one of
+    them: for each template the text of its smallest doc_id, with all its exact copies.
     """
     tokens = line_tokens(documents)
-    segments, n = segment_keys(F.col("tokens"), F.col("n")), F.col("n")
-    whole = F.array(F.xxhash64(n, F.lit(-1), F.col("line")))
+    segments, n = F.when(F.col("n") >= FEWEST, segment_keys(F.col("tokens"), F.col("n"))), F.col("n")
     lines = materialize(
-        tokens.select("doc_id", "text_key", "line_no", "n", F.when(n > 4, segments).alias("segments"), whole.alias("whole")), "lines"
-    )
-    # two lines that differ in one segment agree in the first or the second half: few lines go on from here
-    half = F.floor(F.size("segments") / 2).cast("int")
-    halves = F.when(
-        F.col("segments").isNotNull(),
-        F.array(
-            F.xxhash64(n, F.lit(-2), F.slice(F.col("segments"), F.lit(1), half)),
-            F.xxhash64(n, F.lit(-3), F.slice(F.col("segments"), half + 1, F.size("segments") - half)),
-        ),
-    ).otherwise(F.col("whole"))
-    by_half = lines.select("*", F.explode(halves).alias("half"))
-    shared = by_half.groupBy("half").agg(F.min("text_key").alias("low"), F.max("text_key").alias("high")).where("low <> high").select("half")
-    row = ["doc_id", "text_key", "line_no"]
-    few = by_half.join(materialize(shared, "halves").hint("merge"), "half", "left_semi").drop("half").dropDuplicates(row)
-    keys = F.when(F.col("segments").isNotNull(), mask_keys(F.col("segments"), n)).otherwise(F.col("whole"))
-    placed = materialize(few.select(*row, "n", keys.alias("keys")), "placed").select(*row, "n", F.explode("keys").alias("template"))
-    wide = (
-        placed.groupBy("template", "n", "text_key").agg(F.min("doc_id").alias("first"))
+        tokens.select("doc_id", "text_key", "line_no", "n", F.unhex(F.md5("line")).alias("shape"), segments.alias("segments"),
+                      F.when(n >= FEWEST, leaf_keys(F.col("tokens"), segments, n, depth)).alias("leaves")), "lines",
+    )
+    # a shape's texts, once each; then the shapes, once each
+    texts = materialize(
+        lines.groupBy("shape", "text_key").agg(F.min("doc_id").alias("first"), F.first("n").alias("n"), F.first("segments").alias("segments"), F.first("leaves").alias("leaves")), "shape-texts"
+    )
+    shapes = materialize(
+        texts.groupBy("shape").agg(F.count("*").alias("n_texts"), F.first("n").alias("n"), F.first("segments").alias("segments"), F.first("leaves").alias("leaves")), "shapes"
+    )
+    leaves = shapes.where(F.col("leaves").isNotNull()).select("shape", F.explode("leaves").alias("leaf"))
+    crowded = materialize(leaves.groupBy("leaf").agg(F.count("*").alias("m")).where("m > 1").select("leaf"), "leaves")
+    open_shapes = leaves.join(crowded.hint("merge"), "leaf", "left_semi").select("shape").distinct()
+    formed = materialize(
+        shapes.join(open_shapes.hint("merge"), "shape", "left_semi").select("shape", "n", "n_texts", F.explode(template_keys(F.col("segments"), n)).alias("template")), "templates"
+    )
+    floor = least_texts(n, floors, min_texts)
+    # the sum counts a text once a shape: enough to leave out what cannot recur, and settled below
+    likely = materialize(
+        formed.groupBy("template", "n").agg(F.count("*").alias("m"), F.sum("n_texts").alias("s")).where((F.col("m") > 1) & (F.col("s") >= floor)).select("template"), "likely"
+    )
+    own = F.struct(F.xxhash64("shape").alias("a"), F.hash("shape").alias("b"))
+    members = materialize(
+        formed.join(likely.hint("merge"), "template", "left_semi").select("shape", "template")
+        .union(shapes.where(F.col("n_texts") >= floor).select("shape", own.alias("template"))), "members",
+    )
+    release(crowded, formed, likely)
+    placed = materialize(texts.select("shape", "text_key", "first", "n").join(members.hint("merge"), "shape"), "placed")
+    wide = materialize(
+        placed.groupBy("template", "n", "text_key").agg(F.min("first").alias("first"))
         .groupBy("template", "n").agg(F.count("*").alias("n_texts"), F.min(F.struct(F.col("first").isNull().alias("nameless"), "first", "text_key")).alias("keeper"))
-        .where(F.col("n_texts") >= least_texts(n, floors, min_texts)).select("template", "n_texts", F.col("keeper.text_key").alias("keeper"))
+        .where(F.col("n_texts") >= floor).select("template", "n_texts", F.col("keeper.text_key").alias("keeper")), "wide",
     )
-    return placed.join(materialize(wide, "wide").hint("merge"), "template").groupBy(*row).agg(
-        F.max("n_texts").alias("n_texts"), F.max(F.col("text_key") == F.col("keeper")).alias("stays")
+    found = materialize(
+        placed.join(wide.hint("merge"), "template").groupBy("shape", "text_key")
+        .agg(F.max("n_texts").alias("n_texts"), F.max(F.col("text_key") == F.col("keeper")).alias("stays")), "found",
     )
+    release(texts, shapes, members, placed, wide)
+    return lines.select("doc_id", "text_key", "line_no", "shape").join(found.hint("merge"), ["shape", "text_key"]).drop("shape")
 
 
-def with_dropped(documents: DataFrame, recurring=recurring_lines, **options) -> DataFrame:
+def with_dropped(documents: DataFrame, **options) -> DataFrame:
     """row (all columns of a document), text, and ``_dropped``: positions of the lines to drop, null where none are."""
     drops = (
-        recurring(documents, **options).where(~F.col("stays"))
+        recurring_templates(documents, **options).where(~F.col("stays"))
         .groupBy(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")).agg(F.collect_set("line_no").alias("_dropped"))
     )
     keyed = documents.select(packed(documents).alias("row"), F.col("doc_id").alias("_doc"), F.col("text"), F.xxhash64("text").alias("_text_key"))
@@ -246,31 +214,36 @@ WITH l AS (
   SELECT doc_id, text, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS line_no
   FROM documents WHERE text IS NOT NULL
 ), k AS (
-  SELECT doc_id, text, line_no, string_split(m, ' ') AS tokens, md5(m) AS line_key
+  SELECT doc_id, text, line_no, m AS shape, string_split(m, ' ') AS t
   FROM (SELECT *, regexp_replace(trim(regexp_replace(line, '[\x20\x09-\x0D]+', ' ', 'g')), '[^ ]*[0-9][^ ]*', '<*>', 'g') AS m
         FROM l WHERE regexp_matches(line, '[^\x20\x09-\x0D]'))
-), s AS (
-  SELECT *, len(tokens) AS n, array_to_string(tokens[1:3], ' ') AS lead,
-         list_transform(range(least(len(tokens), 8)), lambda j: tokens[(j * len(tokens)) // least(len(tokens), 8) + 1 : ((j + 1) * len(tokens)) // least(len(tokens), 8)]) AS segs
-  FROM k
-), masks AS (
-  SELECT n, lead, line_key, count(DISTINCT text) AS n_texts, any_value(segs) AS segs FROM s GROUP BY ALL
-), tops AS (
-  SELECT n, lead, max(line_key) AS top_key, arg_max(segs, line_key) AS top_segs
-  FROM (SELECT * FROM masks QUALIFY n_texts = max(n_texts) OVER (PARTITION BY n, lead)) GROUP BY n, lead
-), moved AS (
-  SELECT m.n, m.lead, m.line_key, t.top_key FROM masks m JOIN tops t ON m.n = t.n AND m.lead = t.lead
-  WHERE len(list_filter(range(1, len(m.segs) + 1), lambda i: m.segs[i] = t.top_segs[i])) >= 0.8 * len(m.segs)
-), placed AS (
-  SELECT s.doc_id, s.text, s.line_no, s.n, s.lead, coalesce(top_key, s.line_key) AS template
-  FROM s LEFT JOIN moved m ON s.n = m.n AND s.lead = m.lead AND s.line_key = m.line_key
+), texts AS (
+  SELECT shape, text, any_value(t) AS t, len(any_value(t)) AS n, min(doc_id) AS first FROM k GROUP BY shape, text
+), shapes AS (
+  SELECT shape, any_value(n) AS n, any_value(t) AS t,
+         list_transform(range(least(any_value(n), 8)), lambda j: array_to_string(any_value(t)[(j * any_value(n)) // least(any_value(n), 8) + 1 : ((j + 1) * any_value(n)) // least(any_value(n), 8)], ' ')) AS g
+  FROM texts GROUP BY shape
+), leaves AS (
+  SELECT shape, n, 1 AS kind, t[1:3] AS leaf FROM shapes WHERE n >= 4 UNION ALL SELECT shape, n, 2, t[-3:] FROM shapes WHERE n >= 4
+  UNION ALL SELECT shape, n, 3, g[1:len(g) // 2] FROM shapes WHERE n >= 4 UNION ALL SELECT shape, n, 4, g[len(g) // 2 + 1:] FROM shapes WHERE n >= 4
+), crowded AS (
+  SELECT DISTINCT shape FROM (SELECT shape, count(*) OVER (PARTITION BY n, kind, leaf) AS m FROM leaves) WHERE m > 1
+), members AS (
+  SELECT shape, n, -1 AS i, -1 AS j, [shape] AS template FROM shapes
+  UNION ALL
+  SELECT shape, n, i, j, list_transform(g, lambda v, x: CASE WHEN x - 1 = i OR x - 1 = j THEN NULL ELSE v END)
+  FROM shapes SEMI JOIN crowded USING (shape), range(0, 8) a(i), range(0, 8) b(j)
+  WHERE i <= j AND j < len(g) AND (i = j OR len(g) = 8)
+), held AS (
+  SELECT m.n, i, j, template, text, min(first) AS first FROM members m JOIN texts x ON m.shape = x.shape GROUP BY ALL
 ), wide AS (
-  SELECT n, lead, template, min(doc_id) AS keeper FROM placed GROUP BY ALL HAVING count(DISTINCT text) >= 5
+  SELECT n, i, j, template, arg_min(text, first) AS keeper FROM held GROUP BY n, i, j, template
+  HAVING count(*) >= CASE WHEN n >= 51 THEN 2 WHEN n >= 20 THEN 3 WHEN n >= 8 THEN 4 ELSE 5 END
 ), gone AS (
-  SELECT p.doc_id, p.line_no FROM placed p JOIN wide w ON p.n = w.n AND p.lead = w.lead AND p.template = w.template
-  WHERE p.doc_id <> w.keeper
+  SELECT x.shape, x.text FROM texts x JOIN members m ON m.shape = x.shape JOIN wide w ON w.n = m.n AND w.i = m.i AND w.j = m.j AND w.template = m.template
+  GROUP BY ALL HAVING NOT bool_or(w.keeper = x.text)
 ), per AS (
-  SELECT doc_id, list(line_no) AS gone, count(*) AS n_dropped FROM gone GROUP BY doc_id
+  SELECT doc_id, list(line_no) AS gone, count(*) AS n_dropped FROM k JOIN gone g ON k.shape = g.shape AND k.text = g.text GROUP BY doc_id
 ), out AS (
   SELECT d.doc_id, coalesce(len(string_split(text, chr(10))), 0)::BIGINT AS n_lines, coalesce(n_dropped, 0)::BIGINT AS n_dropped,
          CASE WHEN gone IS NULL THEN text ELSE array_to_string(list_filter(string_split(text, chr(10)), lambda x, i: NOT list_contains(gone, i - 1)), chr(10)) END AS kept

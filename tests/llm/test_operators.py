@@ -383,6 +383,98 @@ def test_line_dedup_generalises_words(spark):
     assert out[0] == table[0][1] and all(out[i] == table[i][1].split("\n")[1] for i in range(1, 6))
 
 
+def test_line_dedup_keeps_every_family_of_a_leaf(spark):
+    """Three families with equal token counts and leading tokens; one with two fields; one of four tokens; one with its field in front."""
+    rng = random.Random(12)
+    name = lambda: "".join(rng.choice("abcdefghijklmnop") for _ in range(9))
+    texts = []
+    for _ in range(10):
+        texts.append("\n".join([
+            f"read more about the weather in town by {name()} today",
+            f"read more about the games in {name()} with our team",
+            f"read more about {name()} and all the other things here",
+            f"one {name()} three four five six seven eight nine {name()} eleven twelve thirteen fourteen fifteen sixteen",
+            f"call {name()} right now",
+            f"{name()} has written this for the readers of our page",
+            " ".join(name() for _ in range(10)),
+        ]))
+    out = {r.doc_id: r.text.split("\n") for r in lines.dedup_lines(spark_rows(spark.range(1), texts)).collect()}
+    assert out[0] == texts[0].split("\n") and all(out[i] == texts[i].split("\n")[6:] for i in range(1, 10))
+
+
+def slow_line_dedup(table):
+    """The same rule pair by pair: every two shapes of one token count are compared place by place."""
+    from itertools import combinations
+
+    occurrences, shape_texts = [], {}
+    for doc_id, text in table:
+        for k, line in enumerate((text or "").split("\n")):
+            tokens = tuple("<*>" if re.search("[0-9]", w) else w for w in words(line))
+            if tokens:
+                occurrences.append((doc_id, text, k, tokens))
+                shape_texts.setdefault(tokens, {}).setdefault(text, []).append(doc_id)
+
+    def cut(t):
+        m = min(len(t), 8)
+        return [t[j * len(t) // m : (j + 1) * len(t) // m] for j in range(m)]
+
+    def leaf(a, b):
+        g, h = cut(a), cut(b)
+        half = len(g) // 2
+        return a[:3] == b[:3] or a[-3:] == b[-3:] or g[:half] == h[:half] or g[half:] == h[half:]
+
+    shapes = sorted(shape_texts)
+    near = {}
+    for a, b in combinations(shapes, 2):
+        if len(a) == len(b) >= 4 and leaf(a, b):
+            near.setdefault(a, set()).add(b)
+            near.setdefault(b, set()).add(a)
+    families = [[a] for a in shapes]
+    for n in {len(a) for a in near}:
+        some = [a for a in near if len(a) == n]
+        m = min(n, 8)
+        for gap in [{i} for i in range(m)] + ([set(p) for p in combinations(range(8), 2)] if m == 8 else []):
+            groups = {}
+            for a in some:
+                groups.setdefault(tuple(x for i, x in enumerate(cut(a)) if i not in gap), []).append(a)
+            families += [g for g in groups.values() if len(g) > 1]
+    wide, stays = set(), set()
+    for family in families:
+        texts = {}
+        for a in family:
+            for text, ids in shape_texts[a].items():
+                texts[text] = min([*ids, *([texts[text]] if text in texts else [])])
+        n = len(family[0])
+        if len(texts) >= (2 if n > 50 else 3 if n >= 20 else 4 if n >= 8 else 5):
+            keeper = min(texts, key=texts.get)
+            wide |= set(family)
+            stays |= {(a, keeper) for a in family}
+    gone = {}
+    for doc_id, text, k, tokens in occurrences:
+        if tokens in wide and (tokens, text) not in stays:
+            gone.setdefault(doc_id, set()).add(k)
+    return {d: None if t is None else "\n".join(x for k, x in enumerate(t.split("\n")) if k not in gone.get(d, ())) for d, t in table}
+
+
+def test_line_dedup_equals_slow_rule(spark):
+    rng = random.Random(13)
+    word = lambda: rng.choice(["red", "green", "blue", "sun", "moon", "star", "7", "x9"])
+    bases = [[word() for _ in range(rng.choice([2, 4, 5, 8, 9, 16, 24, 60]))] for _ in range(25)]
+    table = []
+    for i in range(60):
+        own = []
+        for _ in range(rng.randint(0, 6)):
+            tokens = list(rng.choice(bases))
+            for _ in range(rng.choice([0, 1, 1, 2, 3])):
+                tokens[rng.randrange(len(tokens))] = word()
+            own.append(("  " if rng.random() < 0.1 else " ").join(tokens))
+        table.append((i, None if i == 7 else "\n".join(own)))
+    table += [(100, table[0][1]), (101, table[1][1])]
+    got = {r.doc_id: r.text for r in lines.dedup_lines(spark.createDataFrame(table, "doc_id long, text string")).collect()}
+    want = slow_line_dedup(table)
+    assert got == want and sum(got[i] != t for i, t in table) > 20
+
+
 # 9
 
 

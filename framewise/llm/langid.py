@@ -10,7 +10,8 @@ regression. Landmark bitmaps times dual weights fold into one matrix, buckets by
 languages; scoring a batch is one matrix product.
 
 Only the fit works on a sample: ``PER_LANGUAGE`` labelled rows of each language at
-most, chosen by hash. Every row is scored on its whole text.
+most, chosen by hash; every language found among the labels is fitted, with a landmark
+at least. Every row is scored on its whole text. The model holds 128 KB a language.
 """
 
 from __future__ import annotations
@@ -27,12 +28,10 @@ from framewise.llm.common import slices
 
 BUCKETS = 1 << 15
 ORDERS = (1, 2, 3)
-#: Bounds of the fit: labelled rows of a language, landmarks in all.
+#: Bounds of the fit: labelled rows of a language; landmarks, or one a language where that is more.
 PER_LANGUAGE = 300
 LANDMARKS = 300
 RIDGE = 1e-3
-#: The fit covers this many languages, the commonest.
-MAX_LANGUAGES = 1000
 SPACE = 1 << 40
 UNKNOWN = "und"
 #: Characters and texts handled at once.
@@ -125,9 +124,10 @@ def fit(packed: np.ndarray, labels: list[str], landmarks: int = LANDMARKS, ridge
         x = np.unpackbits(rows, axis=1).astype(np.float32)
         return x / np.sqrt(np.maximum(x.sum(axis=1), 1))[:, None]
 
-    # landmarks: evenly from rows sorted by language, so that each language has its share
+    # landmarks: evenly from rows sorted by language, so that each language has its share, and the first row of each
     order = np.array(sorted(range(len(labels)), key=lambda i: (labels[i], i)))
-    chosen = order[np.unique(np.linspace(0, len(order) - 1, min(landmarks, len(order))).astype(int))]
+    first = [k for k in range(len(order)) if not k or labels[order[k]] != labels[order[k - 1]]]
+    chosen = order[np.union1d(np.linspace(0, len(order) - 1, min(landmarks, len(order))).astype(int), first)]
     marks = unit(packed[chosen])
     to_marks = np.concatenate([unit(packed[k : k + CHUNK_TEXTS]) @ marks.T for k in range(0, len(packed), CHUNK_TEXTS)]).astype(np.float64)
     wanted = np.where(np.array(labels)[:, None] == np.array(languages)[None, :], 1.0, -1.0)
@@ -164,19 +164,22 @@ def least_margins(packed: np.ndarray, labels: list[str]) -> np.ndarray:
 def training_sample(documents: DataFrame, per_language: int = PER_LANGUAGE) -> tuple[np.ndarray, list[str]]:
     """Packed bitmaps and labels of at most ``per_language`` rows of each language, null texts and labels left out.
 
-    Ids are chosen from the narrow columns, by shares of the hash space and then by rank; texts become bitmaps of fixed size on the
-    executors, so what reaches the driver is bounded by rows, not by text lengths.
+    Ids are chosen from the narrow columns, by shares of the hash space and then by rank, and rows of these ids, which may
+    share one, by rank again; texts become bitmaps of fixed size on the executors, so what reaches the driver is bounded
+    by rows, not by text lengths.
     """
     labelled = documents.where(F.col("lang").isNotNull()).select("doc_id", "lang", F.xxhash64("doc_id").alias("_h"))
-    counts = labelled.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(MAX_LANGUAGES).collect()
+    counts = labelled.groupBy("lang").agg(F.approx_count_distinct("doc_id").alias("n")).collect()
     if not counts:
         return np.zeros((0, BUCKETS // 8), np.uint8), []
-    # a share of the hash space that holds three times the rows wanted; then exactly the first ones
-    share = F.create_map(*[x for r in counts for x in (F.lit(r["lang"]), F.lit(int(SPACE * min(1.0, (3 * per_language + 50) / r["n"]))))])
-    few = labelled.where(F.pmod("_h", F.lit(SPACE)) < F.try_element_at(share, F.col("lang")))
+    # a share of the hash space that holds about three times the ids wanted; then exactly the first ones
+    share = F.create_map(*[x for r in counts for x in (F.lit(r["lang"]), F.lit(int(SPACE * min(1.0, (3 * per_language + 50) / max(1, r["n"])))))])
+    few = labelled.where(F.pmod("_h", F.lit(SPACE)) < F.try_element_at(share, F.col("lang"))).distinct()
     rank = F.row_number().over(Window.partitionBy("lang").orderBy("_h", "doc_id"))
     ids = few.withColumn("_n", rank).where(F.col("_n") <= per_language).select("doc_id").distinct()
     rows = documents.where(F.col("lang").isNotNull() & F.col("text").isNotNull()).join(F.broadcast(ids), "doc_id", "left_semi")
+    again = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id", F.xxhash64("text")))
+    rows = rows.select("doc_id", "lang", "text").withColumn("_n", again).where(F.col("_n") <= per_language)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):

@@ -7,7 +7,9 @@ maps a record to (bundle, frame, offset in the frame's decompressed bytes, lengt
 one record costs one frame.
 
 Records of equal payload are written once: the smallest id is the response, others
-revisit it. Bundles go to the folder all executors share, under names no two attempts
+revisit it. Every bundle opens with a warcinfo record in a frame of its own. Record ids
+are unique; the page's own id is a header besides, and a revisit names its response by
+URI, date and page. Bundles go to the folder all executors share, under names no two attempts
 of a task have in common; the index lists only bundles of attempts that finished.
 """
 
@@ -17,12 +19,13 @@ import hashlib
 import struct
 import uuid
 from collections.abc import Iterator
+from datetime import UTC, datetime
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from framewise.llm.common import scratch_path
+from framewise.llm.common import materialize, scratch_path
 
 #: Decompressed bytes after which a frame is closed, and compressed bytes of a bundle.
 FRAME_BYTES, BUNDLE_BYTES = 1 << 18, 1 << 28
@@ -34,24 +37,41 @@ SKIPPABLE, SEEKABLE = 0x184D2A5E, 0x8F92EAB1
 _ENTRY, _FOOTER = struct.Struct("<II"), struct.Struct("<IBI")
 
 INDEX = "page_id long, bundle string, frame int, frame_start long, frame_bytes int, offset int, length int"
+SENT = ("page_id", "url", "html", "payload_digest", "refers_to", "refers_uri")
 RECORDS = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long"
 
 
-def record_bytes(page_id: int | None, url: str | None, payload: bytes, digest: str, kind: str, refers_to: int | None) -> bytes:
-    """One WARC/1.1 record. A revisit carries no payload but its length and digest."""
-    body = payload if kind == "response" else b""
+def _uri(url: str | None) -> str:
+    return (url or "").encode("unicode_escape").decode("ascii")
+
+
+def _record(kind: str, date: str, lines: list[str], body: bytes) -> bytes:
+    head = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: <urn:uuid:{uuid.uuid4()}>", f"WARC-Date: {date}", *lines, f"Content-Length: {len(body)}", "", ""]
+    return "\r\n".join(head).encode() + body + b"\r\n\r\n"
+
+
+def record_bytes(page_id: int | None, url: str | None, payload: bytes, digest: str, date: str, refers_to: int | None = None, refers_uri: str | None = None) -> bytes:
+    """One WARC/1.1 record: a response, or a revisit of ``refers_to``, which carries no payload but its length and digest."""
+    kind = "response" if refers_to is None else "revisit"
     lines = [
-        "WARC/1.1",
-        f"WARC-Type: {kind}",
-        f"WARC-Record-ID: <urn:page:{'' if page_id is None else page_id}>",
-        f"WARC-Target-URI: {(url or '').encode('unicode_escape').decode('ascii')}",
+        f"X-Page-ID: {'' if page_id is None else page_id}",
+        f"WARC-Target-URI: {_uri(url)}",
         f"WARC-Payload-Digest: sha256:{digest}",
         f"X-Payload-Length: {len(payload)}",
+        "Content-Type: text/html; charset=utf-8",
     ]
     if kind == "revisit":
-        lines += ["WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"WARC-Refers-To: <urn:page:{refers_to}>"]
-    lines += ["Content-Type: text/html; charset=utf-8", f"Content-Length: {len(body)}", "", ""]
-    return "\r\n".join(lines).encode() + body + b"\r\n\r\n"
+        lines += [
+            "WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest",
+            f"WARC-Refers-To-Target-URI: {_uri(refers_uri)}", f"WARC-Refers-To-Date: {date}", f"X-Refers-To-Page: {refers_to}",
+        ]
+    return _record(kind, date, lines, payload if kind == "response" else b"")
+
+
+def info_record(bundle: str, date: str) -> bytes:
+    """The warcinfo record that opens a bundle."""
+    fields = "format: WARC File Format 1.1\r\nconformsTo: http://iipc.github.io/warc-specifications/specifications/warc-format/warc-1.1/\r\n"
+    return _record("warcinfo", date, [f"WARC-Filename: {bundle}", "Content-Type: application/warc-fields"], fields.encode())
 
 
 def parse_record(data: bytes) -> tuple[dict[str, str], bytes]:
@@ -94,10 +114,11 @@ def _filesystem(folder: str):
 
 
 def typed_pages(pages: DataFrame, min_revisit: int = MIN_REVISIT) -> DataFrame:
-    """pages with payload_digest, payload_bytes and refers_to (null for responses).
+    """pages with payload_digest, payload_bytes, refers_to and refers_uri (null for responses).
 
     Digests are aggregated to their smallest page_id before anything is joined; only
-    digests that occur twice come back, with the rows that need them.
+    digests that occur twice come back, with the rows that need them. They are written
+    first, so that the rows of a common payload can be split over tasks.
     """
     marked = pages.select(
         F.col("page_id").cast("long").alias("page_id"),
@@ -105,16 +126,19 @@ def typed_pages(pages: DataFrame, min_revisit: int = MIN_REVISIT) -> DataFrame:
         F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"),
     ).withColumn("payload_digest", F.sha2("html", 256)).withColumn("payload_bytes", F.octet_length("html").cast("long"))
     twice = marked.where(F.col("payload_bytes") >= min_revisit).groupBy("payload_digest").agg(
-        F.min("page_id").alias("_first"), F.count("*").alias("_n")
-    ).where("_n > 1").drop("_n")
-    joined = marked.join(twice, "payload_digest", "left")
-    return joined.withColumn(
-        "refers_to", F.when(F.col("_first") < F.col("page_id"), F.col("_first"))
-    ).drop("_first")
+        F.min("page_id").alias("_first"), F.min(F.when(F.col("page_id").isNotNull(), F.struct("page_id", "url"))).alias("_origin"), F.count("*").alias("_n")
+    ).where("_n > 1").select("payload_digest", "_first", F.col("_origin.url").alias("_uri"))
+    joined = marked.join(materialize(twice, "payloads").hint("merge"), "payload_digest", "left")
+    later = F.col("_first") < F.col("page_id")
+    return joined.withColumns({"refers_to": F.when(later, F.col("_first")), "refers_uri": F.when(later, F.col("_uri"))}).drop("_first", "_uri")
 
 
-def write_bundles(typed: DataFrame, folder: str, frame_bytes: int = FRAME_BYTES, bundle_bytes: int = BUNDLE_BYTES, level: int = LEVEL) -> DataFrame:
-    """Writes bundles into ``folder`` and returns the record index, itself written there."""
+def write_bundles(typed: DataFrame, folder: str, frame_bytes: int = FRAME_BYTES, bundle_bytes: int = BUNDLE_BYTES, level: int = LEVEL, date: str | None = None) -> DataFrame:
+    """Writes bundles into ``folder`` and returns the record index, itself written there.
+
+    ``date`` is the WARC-Date of all records, the time of this call if not given.
+    """
+    date = date or datetime.now(UTC).strftime("%Y-%m-%dT%H:%M:%SZ")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
@@ -132,6 +156,11 @@ def write_bundles(typed: DataFrame, folder: str, frame_bytes: int = FRAME_BYTES,
             if sink is None:
                 bundle, start, frames = f"bundle-{uuid.uuid4().hex}.warc.zst", 0, []
                 sink = store.open_output_stream(f"{base}/{bundle}", compression=None)
+                opening = info_record(bundle, date)
+                data = packer.compress(opening)
+                sink.write(data)
+                frames.append((len(data), len(opening)))
+                start = len(data)
             data = packer.compress(b"".join(records))
             sink.write(data)
             done = [(page, bundle, len(frames), start, len(data), offset, length) for page, offset, length in waiting]
@@ -149,8 +178,8 @@ def write_bundles(typed: DataFrame, folder: str, frame_bytes: int = FRAME_BYTES,
 
         rows: list = []
         for batch in batches:
-            for page, url, html, digest, refers in zip(*(batch.column(c).to_pylist() for c in ("page_id", "url", "html", "payload_digest", "refers_to")), strict=True):
-                data = record_bytes(page, url, html.encode("utf-8", "surrogatepass"), digest, "response" if refers is None else "revisit", refers)
+            for page, url, html, digest, refers, uri in zip(*(batch.column(c).to_pylist() for c in SENT), strict=True):
+                data = record_bytes(page, url, html.encode("utf-8", "surrogatepass"), digest, date, refers, uri)
                 waiting.append((page, held, len(data)))
                 records.append(data)
                 held += len(data)
@@ -165,7 +194,7 @@ def write_bundles(typed: DataFrame, folder: str, frame_bytes: int = FRAME_BYTES,
         for k in range(0, len(rows), 10_000):
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows[k : k + 10_000], strict=True), kinds, strict=True)], names)
 
-    index = typed.select("page_id", "url", "html", "payload_digest", "refers_to").mapInArrow(run, INDEX)
+    index = typed.select(*SENT).mapInArrow(run, INDEX)
     path = f"{folder}/index"
     index.write.parquet(path)
     return typed.sparkSession.read.schema(INDEX).parquet(path)
@@ -198,13 +227,13 @@ def read_records(index: DataFrame, folder: str, payloads: bool = False) -> DataF
                     data, frame = unpacker.decompress(source.read(packed), max_output_size=size), number
                 headers, body = parse_record(data[offset : offset + length])
                 kind, digest = headers["WARC-Type"], headers["WARC-Payload-Digest"].removeprefix("sha256:")
-                refers = headers.get("WARC-Refers-To")
-                if headers["WARC-Record-ID"] != f"<urn:page:{'' if page is None else page}>":
+                refers = headers.get("X-Refers-To-Page")
+                if headers["X-Page-ID"] != ("" if page is None else str(page)):
                     raise ValueError(f"index and bundle disagree on page {page}")
                 if kind == "response":
                     if hashlib.sha256(body).hexdigest() != digest or len(body) != int(headers["X-Payload-Length"]):
                         raise ValueError(f"payload of page {page} is damaged")
-                values = (page, int(headers["X-Payload-Length"]), digest, kind, None if refers is None else int(refers[len("<urn:page:") : -1]), body if payloads else None)
+                values = (page, int(headers["X-Payload-Length"]), digest, kind, None if refers is None else int(refers), body if payloads else None)
                 for column, value in zip(out, values, strict=True):
                     column.append(value)
             kinds = (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.binary())

@@ -11,14 +11,19 @@ Reduction, on the histogram, before best fit:
 * a piece that fills the capacity, or that not even the smallest piece fits beside,
   is a sequence of its own;
 * two pieces that fill the capacity exactly dominate every set holding either;
-* the largest piece, if at most one more piece fits beside it, takes the largest that does.
-
-Each of these sets can be fixed for good: some best packing contains it. The rest is
-packed best-fit decreasing, all pieces of a length at once.
+* the largest piece, if at most one more piece fits beside it, takes the largest that does;
+* if at most two more fit, it takes the largest single piece where no two that fit are
+  longer together, or that piece and the largest beside both, where no pair that fits has
+  a longer second piece.
+
+Each of these sets can be fixed for good: some best packing contains it. Where three
+pieces fit beside the largest no set of three is sure to dominate, and reduction ends.
+The rest is packed best-fit decreasing, all pieces of a length at once.
 """
 
 from __future__ import annotations
 
+import json
 import re
 import zlib
 from array import array
@@ -38,6 +43,8 @@ CAPACITY = 2048
 #: Distinct pieces whose ids a worker keeps; beyond it the later half is dropped.
 CACHE_WORDS = 600_000
 BATCH_CHARS = 1_000_000
+#: Pieces of one length that are ranked together.
+SLICE = 20_000
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
@@ -51,17 +58,33 @@ def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
 #: White space, lower-case letters and digits of Latin-1, as the vocabulary's pre-tokeniser sees them.
 _S, _L, _N = r"\t-\r \x85\xa0", r"a-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff", r"0-9\xb2\xb3\xb9\xbc-\xbe"
 _PIECE = re.compile(rf"[{_L}]+|'(?:s|t|re|ve|m|ll|d)|[{_N}]|[^{_S}{_L}{_N}]+")
+#: What a vocabulary file must say for its pieces to be those of _PIECE. Fixed values.
+_NORMALIZER = [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]
+_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 _ENCODERS: dict[str, WordEncoder] = {}
 
 
+def splits_as_here(path: str) -> bool:
+    """Whether the vocabulary's normaliser and pre-tokeniser are the ones _PIECE renders; others encode whole texts."""
+    with open(path, encoding="utf-8") as file:
+        found = json.load(file)
+    normalizer, splitter = found.get("normalizer") or {}, found.get("pre_tokenizer") or {}
+    first, *rest = splitter.get("pretokenizers") or [{}]
+    return (
+        normalizer.get("normalizers") == _NORMALIZER and first.get("pattern") == {"Regex": _SPLIT} and first.get("behavior") == "Removed" and first.get("invert") is True
+        and [(x.get("type"), x.get("add_prefix_space"), x.get("use_regex")) for x in rest] == [("ByteLevel", False, False)]
+        and all(x["content"].startswith("<|") for x in found.get("added_tokens", ()))
+    )
+
+
 class WordEncoder(dict):
     """Ids of whole texts, piece by piece: a table from piece to its place in ``flat``.
 
     In Latin-1 texts the vocabulary's normaliser only lowers letters, and its
     pre-tokeniser cuts along one regular expression; the ids of a text are those of
     its pieces in order. Pieces seen before come from the table, new ones from the
-    tokenizer. Other texts, and texts that may hold a special token, go to the
-    tokenizer whole.
+    tokenizer. Other texts, texts that may hold a special token, and all texts under a
+    vocabulary that splits otherwise go to the tokenizer whole.
     """
 
     def __init__(self, path: str):
@@ -69,6 +92,7 @@ class WordEncoder(dict):
 
         super().__init__()
         self.tokenizer = Tokenizer.from_file(path)
+        self.by_piece = splits_as_here(path)
         self.flat, self.ends = array("I"), array("q", [0])
 
     def __missing__(self, piece: str) -> int:
@@ -105,7 +129,7 @@ class WordEncoder(dict):
             self.clear()
             self.update(first)
             del self.flat[self.ends[kept] :], self.ends[kept + 1 :]
-        pieces = [_PIECE.findall(t.lower()) if self.simple(t) else None for t in texts]
+        pieces = [_PIECE.findall(t.lower()) if self.by_piece and self.simple(t) else None for t in texts]
         at = np.fromiter(map(self.__getitem__, chain.from_iterable(p or () for p in pieces)), np.int64)
         ends, flat = np.frombuffer(self.ends, np.int64), np.frombuffer(self.flat, np.uint32) if self.flat else np.zeros(0, np.uint32)
         begins, lengths = ends[at], ends[at + 1] - ends[at]
@@ -193,6 +217,45 @@ class Plan:
         return self.sequences - count
 
 
+def least_pieces(left: dict[int, int], order: list[int], n: int, beside: int) -> list[int]:
+    """The n smallest pieces besides one of length ``beside``."""
+    out: list[int] = []
+    for length in order:
+        out += [length] * min(n, left[length] - (length == beside))
+        if len(out) >= n:
+            break
+    return out[:n]
+
+
+def fix_of_three(left: dict[int, int], order: list[int], capacity: int, fix) -> bool:
+    """The largest piece where one or two more fit beside it: fixes a dominating set, if there is one."""
+    length = order[-1]
+    room = capacity - length
+    have = {k: left[k] - (k == length) for k in order if k <= room and left[k] > (k == length)}
+    fitting = sorted(have)
+    best = fitting[-1]
+
+    def partner(a: int, most: int) -> int:
+        """The longest piece up to ``most`` besides one of length a; 0 if there is none."""
+        at = bisect_left(fitting, most + 1) - 1
+        if at >= 0 and fitting[at] == a and have[a] < 2:
+            at -= 1
+        return fitting[at] if at >= 0 else 0
+
+    pairs = [(a, b) for a in fitting if (b := partner(a, min(a, room - a)))]  # a >= b, b the longest beside a
+    if max(a + b for a, b in pairs) <= best if pairs else True:
+        chosen = (length, best)
+    else:
+        second = partner(best, room - best)
+        if not second or max(b for _, b in pairs) > second:
+            return False
+        chosen = (length, best, second)
+    # as many at once as leave the smallest pieces, and with them what was shown, as they are
+    need = {k: chosen.count(k) for k in chosen}
+    fix(chosen, max(1, min((left[k] - 3) // c for k, c in need.items())))
+    return True
+
+
 def reduce_dominated(left: dict[int, int], plan: Plan) -> None:
     """Fixes dominating sets and takes their pieces out of ``left`` (length -> count)."""
     capacity = plan.capacity
@@ -230,18 +293,22 @@ def reduce_dominated(left: dict[int, int], plan: Plan) -> None:
         room = capacity - length
         others = left[length] - 1
         smallest = order[0]
-        if smallest > room:
+        if smallest > room or smallest == length and others < 1:
             fix((length,), left[length])
             order.pop()
             continue
-        # does a second piece fit beside the smallest?
-        second = smallest if left[smallest] > 1 else (order[1] if len(order) > 1 else capacity + 1)
-        if smallest + second <= room:
+        # how many of the smallest fit beside it?
+        small = least_pieces(left, order, 3, length)
+        if len(small) > 2 and sum(small) <= room:
             break
-        best = order[bisect_left(order, room + 1) - 1]
-        if best == length:
-            if others < 1:
+        if len(small) > 1 and small[0] + small[1] <= room:
+            if not fix_of_three(left, order, capacity, fix):
                 break
+            order = sorted(left)
+            continue
+        at = bisect_left(order, room + 1) - 1
+        best = order[at - (order[at] == length and others < 1)]
+        if best == length:
             fix_pairs = left[length] // 2
             sequence = plan.open(fix_pairs)
             plan.place(length, fix_pairs, sequence, 0)
@@ -314,29 +381,40 @@ def plan_packing(histogram: dict[int, int], capacity: int = CAPACITY) -> Plan:
     return plan
 
 
-def pack(pieces: DataFrame, capacity: int = CAPACITY, salts: int = 64) -> DataFrame:
+def pack(pieces: DataFrame, capacity: int = CAPACITY, slice_rows: int = SLICE) -> DataFrame:
     """Adds sequence_id and offset to ``pieces`` (doc_id, piece, length, ...).
 
     What reaches the driver is the histogram, at most ``capacity`` rows; the plan
     that goes back is at most a few runs a length and room, both bounded by the
-    capacity alone.
+    capacity alone. Pieces of a length are ranked in slices of about ``slice_rows``, as
+    many as the length has pieces for. Equal rows are packed once each, in any order; a
+    null doc_id is a document like any other. No pieces, no sequences.
     """
-    kept = materialize(pieces.withColumn("_salt", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(salts)).cast("int")), "pieces")
-    counts = materialize(kept.groupBy("length", "_salt").agg(F.count("*").alias("_n")), "piece-counts")
-    histogram = {int(r["length"]): int(r["n"]) for r in counts.groupBy("length").agg(F.sum("_n").alias("n")).collect()}
+    kept = materialize(pieces, "pieces")
+    histogram = {int(r["length"]): int(r["n"]) for r in kept.groupBy("length").agg(F.count("*").alias("n")).collect()}
     plan = plan_packing(histogram, capacity)
-    before = Window.partitionBy("length").orderBy("_salt").rowsBetween(Window.unboundedPreceding, -1)
-    fronts = counts.withColumn("_front", F.coalesce(F.sum("_n").over(before), F.lit(0))).drop("_n")
+    spark = pieces.sparkSession
+    # at most ``capacity`` rows
+    slices_of = spark.createDataFrame([(k, -(-n // slice_rows)) for k, n in histogram.items()], "length long, _slices long")
+    salted = kept.join(F.broadcast(slices_of), "length").withColumn("_salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.col("_slices")).cast("int")).drop("_slices")
+    counts = materialize(salted.groupBy("length", "_salt").agg(F.count("*").alias("_n")), "piece-counts")
+    # sums over slices in two levels: a length of very many pieces has very many slices
+    coarse = F.floor(F.col("_salt") / 1024)
+    blocks = counts.groupBy("length", coarse.alias("_block")).agg(F.sum("_n").alias("_n"))
+    before = lambda *keys: Window.partitionBy(*keys[:-1]).orderBy(keys[-1]).rowsBetween(Window.unboundedPreceding, -1)
+    blocks = blocks.select("length", "_block", F.coalesce(F.sum("_n").over(before("length", "_block")), F.lit(0)).alias("_behind"))
+    inner = counts.withColumn("_block", coarse).withColumn("_front", F.coalesce(F.sum("_n").over(before("length", "_block", "_salt")), F.lit(0)))
+    fronts = materialize(inner.join(blocks, ["length", "_block"]).select("length", "_salt", (F.col("_front") + F.col("_behind")).alias("_front")), "fronts")
     inside = Window.partitionBy("length", "_salt").orderBy("doc_id", "piece")
     ranked = (
-        kept.withColumn("_row", F.row_number().over(inside) - 1)
+        salted.withColumn("_row", F.row_number().over(inside) - 1)
         .join(fronts, ["length", "_salt"])
         .withColumn("_rank", (F.col("_front") + F.col("_row")).cast("long"))
         .drop("_front", "_row", "_salt")
     )
     runs = np.array(sorted(plan.runs), np.int64).reshape(-1, 5)
     keys = runs[:, 0] << 48 | runs[:, 1]  # length, first rank: ascending
-    columns = [c for c in kept.columns if c != "_salt"]
+    columns = kept.columns
 
     def look_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -350,7 +428,7 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY, salts: int = 64) -> DataFr
                 [*columns, "sequence_id", "offset"],
             )
 
-    schema = ", ".join(f"`{c}` {t}" for c, t in kept.dtypes if c != "_salt") + ", sequence_id long, offset long"
+    schema = ", ".join(f"`{c}` {t}" for c, t in kept.dtypes) + ", sequence_id long, offset long"
     return ranked.mapInArrow(look_up, schema)
 
 

@@ -110,6 +110,34 @@ def test_language(spark, small, docs, empty):
     assert {r.lang_pred for r in langid.identify(docs, untrained).collect()} == {"und"}
 
 
+def test_model_is_kernel_ridge_regression():
+    """With every text a landmark the weights score like the exact dual solution on sets of n-grams."""
+    rng = random.Random(21)
+    sounds = {"xa": "abcd", "yb": "defg", "zc": "hijk", "rare": "lmno"}
+    label = [k for k in sounds for _ in range(1 if k == "rare" else 18)]
+    texts = [" ".join("".join(rng.choice(sounds[k]) for _ in range(rng.randint(2, 7))) for _ in range(rng.randint(5, 40))) for k in label]
+    flags = langid.presence(texts)
+    for t, row in zip(texts, flags, strict=True):
+        grams = {f" {t} "[i : i + n] for n in (1, 2, 3) for i in range(len(t) + 3 - n)}
+        assert len(grams) - 3 <= row.sum() <= len(grams)  # buckets are shared now and then
+    sizes = flags.sum(axis=1)
+    kernel = (flags.astype(int) @ flags.T.astype(int)) / np.sqrt(np.outer(sizes, sizes))
+    names = sorted(sounds)
+    wanted = np.where(np.array(label)[:, None] == np.array(names)[None], 1.0, -1.0)
+    exact = kernel @ np.linalg.solve(kernel + 1e-2 * len(texts) * np.eye(len(texts)), wanted)
+    model = langid.fit(np.packbits(flags, axis=1), label, landmarks=len(texts), ridge=1e-2)
+    assert model.languages == names and np.abs(model.scores(flags) - exact).max() < 1e-3
+    few = langid.fit(np.packbits(flags, axis=1), label, landmarks=2)
+    assert few.languages == names and (few.scores(flags).argmax(axis=1) == exact.argmax(axis=1)).mean() > 0.9
+
+
+def test_training_sample_is_bounded_by_rows(spark):
+    rows = [(7, f"text number {'abcdefghij'[i % 10]}", "en", "s", 1) for i in range(500)] + [(i, "un deux trois", "fr", "s", 1) for i in range(8, 12)]
+    rows += [(1000 + i, f"word {i}", f"lang{i}", "s", 1) for i in range(40)]
+    bits, labels = langid.training_sample(spark.createDataFrame(rows, SCHEMA).repartition(7), per_language=5)
+    assert len(bits) == len(labels) and labels.count("en") == 5 and labels.count("fr") == 4 and len(set(labels)) == 42
+
+
 def test_presence_is_the_same_in_slices(monkeypatch):
     rng = random.Random(2)
     texts = [prose(rng, 500), "", "é" * 40, "x"]
@@ -196,6 +224,36 @@ def test_warc_round_trip(spark, empty):
     assert warc.read_records(index, folder).count() == 0
 
 
+def test_warc_bundles_follow_the_format(spark, tmp_path):
+    """Read as any reader would: frame after frame, record after record, with the headers the format asks for."""
+    import zstandard
+
+    same = "x" * 300
+    pages = [(1, "http://a/", same), (2, "http://b/", same), (2, "http://b/", "other " * 50), (None, None, None), (3, "http://c/", same)]
+    df = spark.createDataFrame(pages, "page_id long, url string, html string").repartition(2)
+    warc.archive_pages(df, folder=f"file://{tmp_path}/w", frame_bytes=400)
+    ids, kinds, bodies = [], [], 0
+    for bundle in sorted((tmp_path / "w").glob("*.zst")):
+        data = zstandard.ZstdDecompressor().stream_reader(bundle.read_bytes(), read_across_frames=True).read()
+        records = []
+        while data:
+            head, _, rest = data.partition(b"\r\n\r\n")
+            version, *fields = head.decode().split("\r\n")
+            headers = dict(x.split(": ", 1) for x in fields)
+            size = int(headers["Content-Length"])
+            assert version == "WARC/1.1" and {"WARC-Record-ID", "WARC-Date", "WARC-Type", "Content-Length"} <= set(headers)
+            assert re.fullmatch(r"\d{4}-\d\d-\d\dT\d\d:\d\d:\d\dZ", headers["WARC-Date"]) and re.fullmatch(r"<urn:uuid:[0-9a-f-]{36}>", headers["WARC-Record-ID"])
+            assert rest[size : size + 4] == b"\r\n\r\n"
+            records.append(headers)
+            bodies += size
+            data = rest[size + 4 :]
+        assert records[0]["WARC-Type"] == "warcinfo" and records[0]["WARC-Filename"] == bundle.name
+        assert all(r["WARC-Refers-To-Target-URI"] == "http://a/" and r["X-Refers-To-Page"] == "1" and "WARC-Profile" in r for r in records if r["WARC-Type"] == "revisit")
+        ids += [r["WARC-Record-ID"] for r in records]
+        kinds += [r["WARC-Type"] for r in records[1:]]
+    assert len(set(ids)) == len(ids) and sorted(kinds) == ["response"] * 3 + ["revisit"] * 2
+
+
 # 5
 
 
@@ -585,6 +643,68 @@ def test_plans_are_valid_and_tight():
         assert plan.sequences <= optimal_bound(histogram, capacity) * 1.23 + 1
 
 
+def fewest(pieces, capacity):
+    """Exact number of sequences, by trying every place for every piece."""
+    best = [len(pieces)]
+
+    def place(i, rooms):
+        if len(rooms) >= best[0]:
+            return
+        if i == len(pieces):
+            best[0] = len(rooms)
+            return
+        for room in sorted({r for r in rooms if r >= pieces[i]}):
+            k = rooms.index(room)
+            place(i + 1, rooms[:k] + [room - pieces[i]] + rooms[k + 1 :])
+        place(i + 1, [*rooms, capacity - pieces[i]])
+
+    pieces = sorted(pieces, reverse=True)
+    if pieces:
+        place(0, [])
+    return best[0]
+
+
+def test_reduction_loses_nothing():
+    """What is fixed and the best packing of the rest make a best packing of all; sets of three are among them."""
+    three = 0
+    for seed in range(1500):
+        rng = random.Random(seed)
+        capacity = rng.choice([10, 20, 60])
+        pieces = [rng.randint(max(1, capacity // rng.choice([3, 4, 6])), rng.choice([capacity // 2, capacity])) for _ in range(rng.randint(1, 9))]
+        left = {k: pieces.count(k) for k in pieces}
+        plan = packing.Plan(capacity)
+        packing.reduce_dominated(left, plan)
+        rest = [k for k, n in left.items() for _ in range(n)]
+        assert plan.reduced + fewest(rest, capacity) == fewest(pieces, capacity), (seed, pieces)
+        at = {}
+        for n, _, c, s, _ in plan.runs:
+            for i in range(c):
+                at.setdefault(s + i, []).append(n)
+        three += sum(len(x) == 3 for x in at.values())
+    assert three > 50
+
+
+def test_plans_of_small_instances_are_best():
+    worse = 0
+    for seed in range(400):
+        rng = random.Random(seed)
+        pieces = [rng.randint(1, 20) for _ in range(rng.randint(1, 10))]
+        found, best = packing.plan_packing({k: pieces.count(k) for k in pieces}, 20).sequences, fewest(pieces, 20)
+        assert best <= found <= best + 1
+        worse += found > best
+    assert worse <= 8
+
+
+def test_other_vocabularies_encode_whole_texts():
+    from tokenizers import Tokenizer
+
+    path = packing.vocabulary_path("byte_bpe_50k.json")
+    encoder, tokenizer = packing.WordEncoder(path), Tokenizer.from_file(path)
+    assert packing.WordEncoder(packing.vocabulary_path()).by_piece and not encoder.by_piece
+    for text in ("Hello  World, it's 12 o'clock\n\nNow", "ÀÉ ß", ""):
+        assert next(encoder.encode([text], 0)).tolist() == [*tokenizer.encode(text, add_special_tokens=False).ids, 0]
+
+
 def optimal_bound(histogram, capacity):
     big = sum(n for k, n in histogram.items() if 2 * k > capacity)
     return max(big, -(-sum(k * n for k, n in histogram.items()) // capacity))

@@ -92,13 +92,11 @@ def template_keys(segments: Column, n: Column) -> Column:
     return F.transform(gaps, key)
 
 
-def leaf_keys(tokens: Column, segments: Column, n: Column, depth: int = DEPTH) -> Column:
+def half_keys(segments: Column, n: Column) -> Column:
+    """Keys of the two leaves named by half of a shape's segments."""
     half = F.floor(F.size(segments) / 2).cast("int")
     return F.array(
-        F.xxhash64(n, F.lit(-1), F.slice(tokens, 1, depth)),
-        F.xxhash64(n, F.lit(-2), F.slice(tokens, n - depth + 1, F.lit(depth))),
-        F.xxhash64(n, F.lit(-3), F.slice(segments, F.lit(1), half)),
-        F.xxhash64(n, F.lit(-4), F.slice(segments, half + 1, F.size(segments) - half)),
+        F.xxhash64(n, F.lit(-3), F.slice(segments, F.lit(1), half)), F.xxhash64(n, F.lit(-4), F.slice(segments, half + 1, F.size(segments) - half))
     )
 
 
@@ -113,24 +111,29 @@ def recurring_templates(documents: DataFrame, floors=FLOORS, min_texts: int = MI
     A line is dropped if any of its templates recurs, but for the text that keeps one of
     them: for each template the text of its smallest doc_id, with all its exact copies.
     """
-    tokens = line_tokens(documents)
-    segments, n = F.when(F.col("n") >= FEWEST, segment_keys(F.col("tokens"), F.col("n"))), F.col("n")
+    n = F.col("n")
+    tokens = line_tokens(documents).withColumn("segments", F.when(n >= FEWEST, segment_keys(F.col("tokens"), n)))
+    # plain numbers, one a column, so that aggregates hash and need no sort
+    places = [f"s{k}" for k in range(SEGMENTS)]
+    carried = ["n", "lead", "tail", *places]
     lines = materialize(
-        tokens.select("doc_id", "text_key", "line_no", "n", F.unhex(F.md5("line")).alias("shape"), segments.alias("segments"),
-                      F.when(n >= FEWEST, leaf_keys(F.col("tokens"), segments, n, depth)).alias("leaves")), "lines",
+        tokens.select(
+            "doc_id", "text_key", "line_no", "n", F.unhex(F.md5("line")).alias("shape"),
+            F.xxhash64("n", F.lit(-1), F.substring_index("line", " ", depth)).alias("lead"), F.xxhash64("n", F.lit(-2), F.substring_index("line", " ", -depth)).alias("tail"),
+            *[F.get("segments", k).alias(name) for k, name in enumerate(places)],
+        ), "lines",
     )
     # a shape's texts, once each; then the shapes, once each
-    texts = materialize(
-        lines.groupBy("shape", "text_key").agg(F.min("doc_id").alias("first"), F.first("n").alias("n"), F.first("segments").alias("segments"), F.first("leaves").alias("leaves")), "shape-texts"
-    )
-    shapes = materialize(
-        texts.groupBy("shape").agg(F.count("*").alias("n_texts"), F.first("n").alias("n"), F.first("segments").alias("segments"), F.first("leaves").alias("leaves")), "shapes"
-    )
-    leaves = shapes.where(F.col("leaves").isNotNull()).select("shape", F.explode("leaves").alias("leaf"))
+    firsts = [F.first(c).alias(c) for c in carried]
+    texts = materialize(lines.groupBy("shape", "text_key").agg(F.min("doc_id").alias("first"), *firsts), "shape-texts")
+    shapes = materialize(texts.groupBy("shape").agg(F.count("*").alias("n_texts"), *firsts), "shapes")
+    segments = F.array_compact(F.array(*places))
+    generalised = shapes.where(n >= FEWEST).withColumn("segments", segments)
+    leaves = generalised.select("shape", F.explode(F.concat(F.array("lead", "tail"), half_keys(F.col("segments"), n))).alias("leaf"))
     crowded = materialize(leaves.groupBy("leaf").agg(F.count("*").alias("m")).where("m > 1").select("leaf"), "leaves")
     open_shapes = leaves.join(crowded.hint("merge"), "leaf", "left_semi").select("shape").distinct()
     formed = materialize(
-        shapes.join(open_shapes.hint("merge"), "shape", "left_semi").select("shape", "n", "n_texts", F.explode(template_keys(F.col("segments"), n)).alias("template")), "templates"
+        generalised.join(open_shapes.hint("merge"), "shape", "left_semi").select("shape", "n", "n_texts", F.explode(template_keys(F.col("segments"), n)).alias("template")), "templates"
     )
     floor = least_texts(n, floors, min_texts)
     # the sum counts a text once a shape: enough to leave out what cannot recur, and settled below

@@ -173,8 +173,13 @@ def number_shots(frames: DataFrame, verdicts: DataFrame) -> DataFrame:
     )
 
 
-def segment(frames: DataFrame, params: CutParams = CutParams(), engine: str = "arrow") -> DataFrame:
-    """frames with shot_no, in one pass: pairing, verdict and running number share the exchange by video."""
+def segment(frames: DataFrame, params: CutParams = CutParams(), engine: str = "native") -> DataFrame:
+    """frames with shot_no, in one pass: pairing, verdict and running number share the exchange by video.
+
+    ``engine="arrow"`` is the faster where many pairs reach the third test or lines are long.
+    Spark forgets the partitioning behind a Python function, so the running number then has an
+    exchange of its own, without the signatures where nothing later asks for them.
+    """
     paired = frames.withColumns(
         {"prev_no": F.lag("frame_no").over(by_frame()), "prev_sig": F.lag("sig").over(by_frame()), "prev_ba": F.lag("ba").over(by_frame())}
     )

@@ -237,7 +237,7 @@ _SHOTS = "sn AS (SELECT f.video_id, f.frame_no, (sum(coalesce(c.is_cut, false)::
 
 @query("c8_shots", f"WITH {S.strips()}, {S.verdicts()}, {_SHOTS} SELECT video_id, shot_no, min(frame_no) AS start_frame, max(frame_no) AS end_frame, count(*) AS n_frames FROM sn GROUP BY ALL")
 def c8(spark, sf_dir):
-    return cuts.shots_of(cuts.segment(tables.strip_frames(spark, sf_dir)))
+    return cuts.shots_of(cuts.segment(tables.strip_frames(spark, sf_dir), engine="arrow"))
 
 
 @query("c9_thin", f"WITH {S.strips()} SELECT video_id, frame_no, shot_no FROM sf WHERE (frame_no - 1) % 3 = 0")
@@ -397,7 +397,7 @@ def w4(spark, sf_dir):
 def w4_feed(spark, sf_dir):
     """Whole frames of 120 x 160 pixels from pixels to cuts and variances: shots found, with deviations."""
     frames = pyramid.reduce_frames(tables.picture_frames(spark, sf_dir), 120, 160, engine="arrow")
-    return features.shot_variance(cuts.segment(frames)).select(
+    return features.shot_variance(cuts.segment(frames, engine="arrow")).select(
         "video_id", "shot_no", "start_frame", "end_frame", F.round("var_ba", 6).alias("var_ba"), F.round("var_oa", 6).alias("var_oa")
     )
 

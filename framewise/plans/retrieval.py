@@ -476,7 +476,7 @@ def w11(spark, sf_dir):
     from framewise.functions import pyramid
 
     frames = pyramid.reduce_frames(tables.page_grids(spark, sf_dir), 24, 32, engine="arrow")
-    index = search.build_index(features.shot_variance(cuts.segment(frames)))
+    index = search.build_index(features.shot_variance(cuts.segment(frames, engine="arrow")))
     return index.select(*INDEX, *[F.round(c, 6).alias(c) for c in ("sd_ba", "sd_oa", "diff")])
 
 

@@ -13,6 +13,21 @@ def test_query_equals_oracle(name, spark, small, duck):
     assert rows_of(ours) == rows_of(theirs)
 
 
-@pytest.mark.parametrize("name", [n for n in QUERIES if n not in ORACLES])
-def test_query_runs(name, spark, small):
-    assert QUERIES[name](spark, small).count() >= 0
+def test_few_queries_have_no_oracle():
+    assert set(QUERIES) - set(ORACLES) == {"m6_same_label_share", "w4_feed_cuts", "w4_feed_accuracy"}
+
+
+def test_whole_pictures_give_the_planted_shots(spark, small):
+    """120 x 160 pixels to cuts: every planted shot and nothing else."""
+    r = QUERIES["w4_feed_accuracy"](spark, small).first()
+    assert r.n_true == r.n_reported == r.n_correct > 0 and r.recall == r.precision == 1
+    shots = QUERIES["w4_feed_cuts"](spark, small).toPandas().sort_values(["video_id", "shot_no"])
+    planted = spark.read.parquet(f"{small}/embeddings.parquet").count()
+    assert len(shots) == planted and (shots.var_ba >= 0).all() and (shots.var_oa > 0).any()
+    follows = shots.start_frame.shift(-1) == shots.end_frame + 1
+    assert (follows | (shots.video_id != shots.video_id.shift(-1))).all()
+
+
+def test_retrieval_by_labels_is_a_share(spark, small):
+    r = QUERIES["m6_same_label_share"](spark, small).first()
+    assert 0 < r.same <= r.retrieved and abs(r.share - r.same / r.retrieved) < 1e-9

@@ -44,7 +44,7 @@ CAPACITY = 2048
 CACHE_WORDS = 600_000
 BATCH_CHARS = 1_000_000
 #: Pieces of one length that are ranked together.
-SLICE = 20_000
+SLICE = 2_000
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 

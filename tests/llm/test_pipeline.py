@@ -67,13 +67,59 @@ def test_near_dedup_reaches_similarity_of_four_fifths(spark):
     assert far > 30 and kept == {2 * i for i in range(60)} | {1000}
 
 
-def test_crowded_bucket_gives_the_middle():
+def test_crowded_bucket_gives_the_middle(spark):
     """A group of copies of one text, each changed elsewhere, holds together by that text."""
     rng = np.random.default_rng(1)
-    middle = rng.integers(0, 2**64, dtype=np.uint64)
-    fp = np.array([middle] + [middle ^ np.uint64(sum(1 << int(k) for k in rng.choice(64, 7, False))) for _ in range(400)])
-    a, b = neartexts.bucket_pairs(np.zeros(401, np.int64), np.arange(401), fp, np.full(401, 100, np.int32))
-    assert set(range(1, 401)) <= set(a[b == 0].tolist()) | set(b[a == 0].tolist())
+    middle = int(rng.integers(-(2**63), 2**63))
+    fps = [middle] + [middle ^ sum((1 << int(k)) - (1 << 64 if k == 63 else 0) for k in rng.choice(64, 7, False)) for _ in range(400)]
+    shared = spark.createDataFrame([(1, i, fp, 100, len(fps)) for i, fp in enumerate(fps)], "part long, node long, fp long, n int, m long")
+    assert {(r.a, r.b) for r in neartexts.candidates(shared).collect()} == {(0, i) for i in range(1, 401)}
+
+
+def components(n, pairs):
+    at = list(range(n))
+    for a, b in pairs:
+        low, high = sorted((at[a], at[b]))
+        at = [low if x == high else x for x in at]
+    return at
+
+
+@pytest.mark.parametrize("small", [1, 8])
+def test_crowded_buckets_of_several_groups_lose_no_link(spark, monkeypatch, small):
+    """Texts around common passages, some of them copies with changes: groups as brute force over all pairs has them,
+    also where every bucket counts as crowded, so that only the middles and the prefixes are left to find links."""
+    monkeypatch.setattr(neartexts, "SMALL", small)
+    rng = random.Random(11)
+    passage = prose(rng, 150, 5000).split()
+    texts = []
+    for i in range(40):
+        base = passage + prose(rng, rng.choice([18, 25, 40, 120]), 5000).split() if i % 4 else prose(rng, 120, 5000).split()
+        for _ in range(rng.choice([1, 2, 6])):
+            other = base.copy()
+            for k in rng.sample(range(len(other)), rng.choice([0, 1, 2, 3, 4])):
+                other[k] = prose(rng, 1, 5000)
+            texts.append(other)
+    sets = [set(zip(*[t[k:] for k in range(5)], strict=False)) for t in texts]
+    near = [(i, j) for i in range(len(sets)) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
+    assert len(near) > 60
+    table = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string")
+    kept = {r.doc_id for r in corpus_pipeline.near_dedup(spark, table, "").collect()}
+    assert kept == set(components(len(texts), near))
+
+
+def test_prefixes_find_every_pair(spark):
+    """All pairs of 0.8 and above across components, from sets that share much."""
+    rng = random.Random(12)
+    sets = []
+    for _ in range(60):
+        base = rng.sample(range(400), rng.choice([1, 3, 9, 40, 90]))
+        sets += [sorted(set(base) ^ set(rng.sample(range(400), rng.choice([0, 1, 2, 8])))) for _ in range(4)]
+    sets = [x for x in sets if x]
+    rows = [(i, i // 3, np.array(x, "<i8").tobytes()) for i, x in enumerate(sets)]
+    got = {(r.a, r.b) for r in neartexts.prefix_pairs(spark.createDataFrame(rows, "node long, component long, shingles binary")).collect()}
+    alike = lambda x, y: len(set(x) & set(y)) / len(set(x) | set(y)) >= 0.8
+    want = {(i, j) for j in range(len(sets)) for i in range(j) if i // 3 != j // 3 and alike(sets[i], sets[j])}
+    assert len(want) > 40 and want <= got
 
 
 def lines_left(spark, texts):

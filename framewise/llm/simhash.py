@@ -38,6 +38,8 @@ SHINGLE = 4
 SHARD = 200_000
 LEAF = 48
 TRIES = 6
+#: Fingerprints that one task holds, on average.
+TASK_ROWS = 500_000
 
 
 def shingle_hashes(text: str | None, size: int = SHINGLE) -> np.ndarray:
@@ -182,7 +184,8 @@ def near_links(distinct: DataFrame, radius: int = RADIUS, shard: int = SHARD, le
     """``distinct``: one row a fingerprint, column fp. Returns fp_a, fp_b, links within
     ``radius`` whose components equal those of all such links."""
     spark = distinct.sparkSession
-    masks = shard_masks(distinct.count(), radius, aim)
+    count = distinct.count()
+    masks = shard_masks(count, radius, aim)
     balls = [
         F.struct(F.lit(k).alias("forest"), F.col("fp").bitwiseAND(F.lit(m - (m >> 63 << 64))).alias("ball"))
         for k, m in enumerate(masks)
@@ -194,7 +197,9 @@ def near_links(distinct: DataFrame, radius: int = RADIUS, shard: int = SHARD, le
     # cool shards: part 0; hot ones: a part a distance, visited by those up to ``radius`` closer in
     parts = F.when(F.col("vantage").isNull(), F.array(F.lit(0))).otherwise(F.sequence(away, away + radius))
     spread = marked.select("fp", "forest", "ball", F.explode(parts).alias("part"))
-    dealt = spread.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "forest", "ball", "part")
+    # a task holds its part: as many parts as the rows ask for, whatever the session's setting
+    n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-count * len(masks) // TASK_ROWS))
+    dealt = spread.repartition(n, "forest", "ball", "part")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = [b for b in batches if b.num_rows]

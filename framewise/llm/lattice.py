@@ -6,8 +6,9 @@ cell and also looks into the neighbouring cells whose lattice points come next n
 to its projection. Vectors that meet in a cell are compared by exact cosine.
 
 Cells are compared as matrices, in blocks; a pair that meets in several tables counts
-in the first only, which both codes tell without any exchange. A task sends link counts
-and a spanning forest, never its pairs, and equal vectors travel once, with their number.
+in the first only, which both codes tell without any exchange. A task reads its cells in
+order and holds a few thousand rows of them at once; it sends link counts and spanning
+forests, never its pairs, and equal vectors travel once, with their number.
 """
 
 from __future__ import annotations
@@ -32,8 +33,10 @@ THRESHOLD = 0.9
 SEED = 29
 #: Members of a cell compared as one block; larger cells are split into blocks.
 BLOCK = 2048
-#: Rows of cells that one task holds, on average.
-TASK_ROWS = 100_000
+#: Rows of cells that one task reads, on average, and that it holds at once.
+TASK_ROWS, ROWS = 100_000, 8192
+#: Rows that look into a block at once, and pairs whose first meeting is looked up at once.
+LOOKERS, PAIRS = 512, 1 << 17
 
 
 def minimal_vectors() -> np.ndarray:
@@ -154,75 +157,120 @@ def lattice_links(distinct: DataFrame, threshold: float = THRESHOLD, tables: int
     # a task holds its part: as many parts as the rows ask for, whatever the session's setting
     total = sizes.agg(F.sum(F.col("rows") * F.col("blocks"))).first()[0] or 0
     n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-int(total) // TASK_ROWS))
-    dealt = with_vectors.repartition(n, "dims", "tab", "cell", "block")
+    key = ["dims", "tab", "cell", "block"]
+    dealt = with_vectors.repartition(n, *key).sortWithinPartitions(*key, F.desc("sits"))
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [b for b in batches if b.num_rows]
-        if not held:
-            return
-        table = pa.Table.from_batches(held)
-        all_dims = table.column("dims").to_numpy()
-        for dims in np.unique(all_dims):
-            part = table.filter(pa.array(all_dims == dims)).combine_chunks()
-            nodes, ns, tabs, cells, blocks = (part.column(c).to_numpy() for c in ("node", "n", "tab", "cell", "block"))
-            sits = part.column("sits").to_numpy(zero_copy_only=False)
-            keys, where = np.unique(nodes, return_index=True)
-            flat = part.column("v").chunk(0).flatten().to_numpy()
-            vectors = units(flat.reshape(-1, dims)[where].astype(np.float64))
-            copies = ns[where]
-            who = np.searchsorted(keys, nodes)
-            planes = projections(int(dims), tables, scale=scale)
-            known = codes(vectors, planes, probes)  # of every vector in this task
-            order = np.lexsort((~sits, blocks, cells, tabs))
-            t_, c_, b_, w_, s_ = tabs[order], cells[order], blocks[order], who[order], sits[order]
-            edges = np.flatnonzero(np.concatenate([[True], (t_[1:] != t_[:-1]) | (c_[1:] != c_[:-1]) | (b_[1:] != b_[:-1])]))
-            counts = np.zeros(len(keys), np.int64)
-            found_a, found_b, waiting = [], [], 0
-            for lo, hi in zip(edges, np.append(edges[1:], len(order)), strict=True):
-                m = int(s_[lo:hi].sum())
-                if not m or hi - lo < 2:
-                    continue
-                members, table_no = w_[lo : lo + m], int(t_[lo])
-                for at in range(lo, hi, 4 * block):
-                    lookers = w_[at : min(hi, at + 4 * block)]
-                    near = vectors[lookers] @ vectors[members].T >= threshold
-                    x, y = np.nonzero(near)
-                    x, y = lookers[x], members[y]
-                    off = x != y
-                    x, y = x[off], y[off]
-                    if not len(x):
-                        continue
-                    # the pair counts here only if no earlier table has it, and here once
-                    fresh = first_meeting(known, x, y) == table_no
-                    x, y = x[fresh], y[fresh]
-                    # where y looks into x's own cell too, the pair is found from both sides
-                    mutual = (known[y, table_no] == known[x, table_no, :1]).any(axis=1)
-                    once = ~mutual | (x < y)
-                    x, y = x[once], y[once]
-                    np.add.at(counts, x, copies[y])
-                    np.add.at(counts, y, copies[x])
-                    found_a.append(x)
-                    found_b.append(y)
-                    waiting += len(x)
-                    if waiting > 1_000_000:
+        for table, again in whole_blocks(batches, key):
+            looks = np.arange(table.num_rows) >= again
+            all_dims = table.column("dims").to_numpy()
+            for dims in np.unique(all_dims):
+                here = all_dims == dims
+                yield links_of(table.filter(pa.array(here)), looks[here], int(dims))
+
+    def links_of(part: pa.RecordBatch, looks: np.ndarray, dims: int) -> pa.RecordBatch:
+        nodes, ns, tabs, cells, blocks = (part.column(c).to_numpy() for c in ("node", "n", "tab", "cell", "block"))
+        sits = part.column("sits").to_numpy(zero_copy_only=False)
+        keys, where, who = np.unique(nodes, return_index=True, return_inverse=True)
+        vectors = units(part.column("v").flatten().to_numpy().reshape(-1, dims)[where].astype(np.float64))
+        copies = ns[where]
+        planes = projections(dims, tables, scale=scale)
+        known = np.zeros((len(keys), tables, 1 + probes), np.int64)  # codes, of vectors with a link only
+        coded = np.zeros(len(keys), bool)
+        counts = np.zeros(len(keys), np.int64)
+        found_a, found_b, waiting = [], [], 0
+
+        def settle(x: np.ndarray, y: np.ndarray, table_no: int) -> tuple[np.ndarray, np.ndarray]:
+            fresh = np.unique(np.concatenate([x, y]))
+            fresh = fresh[~coded[fresh]]
+            known[fresh] = codes(vectors[fresh], planes, probes)
+            coded[fresh] = True
+            # the pair counts here only if no earlier table has it, and here once
+            first = first_meeting(known, x, y) == table_no
+            x, y = x[first], y[first]
+            # where y looks into x's own cell too, the pair is found from both sides
+            mutual = (known[y, table_no] == known[x, table_no, :1]).any(axis=1)
+            once = ~mutual | (x < y)
+            x, y = x[once], y[once]
+            np.add.at(counts, x, copies[y])
+            np.add.at(counts, y, copies[x])
+            return x, y
+
+        edges = np.flatnonzero(np.concatenate([[True], (tabs[1:] != tabs[:-1]) | (cells[1:] != cells[:-1]) | (blocks[1:] != blocks[:-1])]))
+        for lo, hi in zip(edges, np.append(edges[1:], len(who)), strict=True):
+            m = int(sits[lo:hi].sum())
+            if not m or hi - lo < 2:
+                continue
+            members, table_no = who[lo : lo + m], int(tabs[lo])
+            asking = who[lo:hi][looks[lo:hi]]
+            for at in range(0, len(asking), LOOKERS):
+                lookers = asking[at : at + LOOKERS]
+                x, y = np.nonzero(vectors[lookers] @ vectors[members].T >= threshold)
+                x, y = lookers[x], members[y]
+                off = x != y
+                x, y = x[off], y[off]
+                for k in range(0, len(x), PAIRS):
+                    a, b = settle(x[k : k + PAIRS], y[k : k + PAIRS], table_no)
+                    found_a.append(a)
+                    found_b.append(b)
+                    waiting += len(a)
+                    if waiting > 2 * PAIRS:
                         a, b = local_forest(np.concatenate(found_a), np.concatenate(found_b))
                         found_a, found_b, waiting = [a], [b], 0
-            some = np.flatnonzero(counts)
-            a, b = (np.concatenate(found_a), np.concatenate(found_b)) if found_a else (np.zeros(0, int), np.zeros(0, int))
-            if len(a):
-                a, b = local_forest(a, b)
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array(np.concatenate([keys[some], keys[a]]), pa.int64()),
-                    pa.array(np.concatenate([np.zeros(len(some), np.int64), keys[b]]), pa.int64(), mask=np.arange(len(some) + len(b)) < len(some)),
-                    pa.array(np.concatenate([counts[some], np.zeros(len(a), np.int64)]), pa.int64()),
-                ],
-                ["a", "b", "weight"],
-            )
+        some = np.flatnonzero(counts)
+        a, b = (np.concatenate(found_a), np.concatenate(found_b)) if found_a else (np.zeros(0, int), np.zeros(0, int))
+        if len(a):
+            a, b = local_forest(a, b)
+        return pa.RecordBatch.from_arrays(
+            [
+                pa.array(np.concatenate([keys[some], keys[a]]), pa.int64()),
+                pa.array(np.concatenate([np.zeros(len(some), np.int64), keys[b]]), pa.int64(), mask=np.arange(len(some) + len(b)) < len(some)),
+                pa.array(np.concatenate([counts[some], np.zeros(len(a), np.int64)]), pa.int64()),
+            ],
+            ["a", "b", "weight"],
+        )
 
     return dealt.mapInArrow(compare, "a long, b long, weight long")
 
 
+def whole_blocks(batches: Iterator[pa.RecordBatch], key: list[str], rows: int | None = None) -> Iterator[tuple[pa.RecordBatch, int]]:
+    """Batches sorted by ``key``, members (``sits``) first, dealt anew in about ``rows`` rows, and
+    how many rows at the front were there before: the members of a block that goes on, which
+    those that look into it still need. All members of a block come together."""
+    rows = rows or ROWS
+    held: pa.RecordBatch | None = None
+    again = 0
+
+    def joined(parts: list[pa.RecordBatch]) -> pa.RecordBatch:
+        return pa.Table.from_batches(parts).combine_chunks().to_batches()[0]
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        held = batch if held is None else joined([held, batch])
+        while held.num_rows - again > rows:
+            columns = [held.column(c).to_numpy() for c in key]
+            new = np.concatenate([[True], np.any([c[1:] != c[:-1] for c in columns], axis=0)])
+            sits = held.column("sits").to_numpy(zero_copy_only=False)
+            # a cut is in place before a new block and among those that only look
+            cuts = np.flatnonzero(new | ~sits)
+            cuts = cuts[cuts >= again + rows]
+            if not len(cuts):
+                break  # the members go on: more of them first
+            cut = int(cuts[0])
+            yield held.slice(0, cut), again
+            rest = held.slice(cut)
+            if new[cut]:
+                held, again = rest, 0
+                continue
+            start = int(np.flatnonzero(new[:cut])[-1])
+            members = held.slice(start, int(sits[start:cut].sum()))
+            again = members.num_rows
+            held = joined([members, rest]) if again else rest
+    if held is not None and held.num_rows > again:
+        yield held, again
+
+
 def first_meeting(known: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
     """The first table in which x's cells hold y's own cell or the other way round."""
     out = np.full(len(x), known.shape[1])

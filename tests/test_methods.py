@@ -326,3 +326,19 @@ def test_stream_in_several_batches(spark, small):
     want = live.shots_of_batch(live.flat_signs(tables.load(spark, small, "events")))
     columns = ["video_id", "shot_no", "n_frames", "s_r", "q_r"]
     assert sorted(map(tuple, got.select(*columns).collect())) == sorted(map(tuple, want.select(*columns).collect()))
+
+
+def test_nearest_shots_of_many_equal_ones(spark, monkeypatch):
+    """Equal shots and equal queries meet once, not in all their pairs; the neighbours are those of all pairs."""
+    shots = [(1, k, 5.0, 7.0) for k in range(300)] + [(2, k, 5.0 + k / 8, 7.0) for k in range(40)] + [(3, 1, 900.0, -900.0)]
+    rows = [("all", v, s, 1, 2, y, 0.0, x) for v, s, x, y in shots]
+    index = spark.createDataFrame(rows, "class string, video_id long, shot_no int, start_frame int, end_frame int, sd_ba double, sd_oa double, diff double")
+    pairs, whole = [], search.search_box_many
+    monkeypatch.setattr(search, "search_box_many", lambda *a, **k: (pairs.append(whole(*a, **k)), pairs[-1])[1])
+    got = {}
+    for r in search.nearest_shots(index, search.query_frame(index)).collect():
+        got.setdefault((r.q_video, r.q_shot), []).append((r.distance, r.video_id, r.shot_no))
+    assert sum(p.count() for p in pairs) < 10_000
+    for v, s, x, y in shots:
+        best = sorted((float(np.hypot(x - a, y - b)), w, t) for w, t, a, b in shots if (w, t) != (v, s))[:3]
+        assert sorted(got[v, s]) == best

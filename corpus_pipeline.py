@@ -31,7 +31,9 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group stays, the one with the smallest doc_id.
-    Near is a Jaccard similarity of 5-word shingles of at least 0.8."""
+    Candidates are texts whose SimHash fingerprints differ in at most 4 bits, found as op9 finds
+    them, and those that agree in a fingerprint of a part; near is then a Jaccard similarity of
+    5-word shingles of at least 0.8."""
     return neartexts.one_of_each_group(docs)
 
 

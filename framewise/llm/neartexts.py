@@ -1,12 +1,16 @@
-"""Near-duplicate texts by the Jaccard similarity of their word shingles.
+"""Near-duplicate texts by SimHash fingerprints and by the Jaccard similarity of their word shingles.
 
-Candidates come from SimHash fingerprints of parts: each of ``PARTS`` parts draws ``DRAWN``
+Candidates come first from the SimHash fingerprints of op9: texts whose fingerprints differ in
+few bits, found through its shards and vantage-point trees, as a spanning forest. Pairs of
+similarity 0.8 whose fingerprints lie further apart, or that the forest joins by others only, follow.
+
+Further candidates come from SimHash fingerprints of parts: each of ``PARTS`` parts draws ``DRAWN``
 shingles of a text by smallest hash, and texts that agree in one part fingerprint are
 candidates. Two texts of similarity s agree in a part with probability s ** DRAWN, so at 0.8
 a pair is missed with probability (1 - 0.8 ** 5) ** 20 = 0.0004. In a crowded bucket every text
 is paired with the bucket's middle, the text nearest to the majority of the fingerprints.
 
-Every link is a pair whose shingle sets were compared whole. First each text's nearest
+Every link is a pair whose shingle sets were compared whole. First the forest's, each text's nearest
 candidate and its best connected one; then all candidates that still lie in different
 groups, so that a pair left out could not have joined anything. Last, the texts of crowded
 buckets that still hold several groups: all their pairs of the similarity wanted are found
@@ -24,6 +28,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from framewise.llm import simhash
 from framewise.llm.common import materialize, packed, slices, unpacked
 from framewise.llm.components import connected_components
 from framewise.llm.simhash import majority, shingle_hashes
@@ -59,12 +64,12 @@ def _keyed(documents: DataFrame, *more) -> DataFrame:
 
 
 def signatures(documents: DataFrame, size: int = SHINGLE) -> DataFrame:
-    """row_key, doc_id, node (hash of the shingle set), n (its size), fp, parts of every row."""
+    """row_key, doc_id, node (hash of the shingle set), n (its size), fp, parts and print, the fingerprint of op9, of every row."""
     import xxhash
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
-            nodes, sizes, fps, parts = [], [], [], []
+            nodes, sizes, fps, parts, prints = [], [], [], [], []
             for text in batch.column(1).to_pylist():
                 hashes = shingle_hashes(text, size)
                 found = np.unique(hashes)
@@ -72,16 +77,30 @@ def signatures(documents: DataFrame, size: int = SHINGLE) -> DataFrame:
                 sizes.append(len(found))
                 fps.append(majority(hashes))
                 parts.append(part_prints(found))
+                prints.append(simhash.fingerprint(text))
             flat = np.concatenate(parts).view(np.int64)
             offsets = pa.array(np.arange(0, len(flat) + 1, PARTS, dtype=np.int32))
-            signed = [pa.array(np.array(x, np.uint64).view(np.int64)) for x in (nodes, fps)]
+            signed = [pa.array(np.array(x, np.uint64).view(np.int64)) for x in (nodes, fps, prints)]
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(2), signed[0], pa.array(sizes, pa.int32()), signed[1], pa.ListArray.from_arrays(offsets, pa.array(flat))],
-                ["row_key", "doc_id", "node", "n", "fp", "parts"],
+                [batch.column(0), batch.column(2), signed[0], pa.array(sizes, pa.int32()), signed[1], pa.ListArray.from_arrays(offsets, pa.array(flat)), signed[2]],
+                ["row_key", "doc_id", "node", "n", "fp", "parts", "print"],
             )
 
     kind = dict(documents.dtypes)["doc_id"]
-    return _keyed(documents, "doc_id").mapInArrow(run, f"row_key long, doc_id {kind}, node long, n int, fp long, parts array<long>")
+    return _keyed(documents, "doc_id").mapInArrow(run, f"row_key long, doc_id {kind}, node long, n int, fp long, parts array<long>, print long")
+
+
+def print_links(prints: DataFrame, radius: int = simhash.RADIUS) -> DataFrame:
+    """``prints``: print and node of every row. Returns pairs of nodes, a < b, with the components of all
+    pairs of texts whose fingerprints differ in at most ``radius`` bits, equal ones included."""
+    placed = materialize(prints.distinct(), "prints")
+    firsts = materialize(placed.groupBy("print").agg(F.min("node").alias("rep")), "print-nodes")
+    near = materialize(simhash.near_links(firsts.select(F.col("print").alias("fp")), radius), "near-prints")
+    same = placed.join(firsts.hint("merge"), "print").where("node <> rep").select(F.col("node").alias("a"), F.col("rep").alias("b"))
+    of = lambda fp, name: firsts.select(F.col("print").alias(fp), F.col("rep").alias(name)).hint("merge")
+    across = near.join(of("fp_a", "a"), "fp_a").join(of("fp_b", "b"), "fp_b").where("a <> b").select("a", "b")
+    ordered = same.union(across).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    return materialize(ordered.distinct(), "print-links")
 
 
 def _fits(a: Column, b: Column, similarity: float) -> Column:
@@ -190,21 +209,22 @@ def verified(pairs: DataFrame, sets: DataFrame, similarity: float = SIMILARITY)
     return pairs.join(of_a, "a").join(of_b, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
-def near_links(documents: DataFrame, nodes: DataFrame, size: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
-    """a, b: verified pairs of nodes, with the components of all pairs that are similar enough and share a bucket."""
+def near_links(documents: DataFrame, nodes: DataFrame, near_prints: DataFrame, size: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
+    """a, b: verified pairs of nodes, with the components of all pairs that are similar enough and share a
+    bucket; ``near_prints``: pairs a < b by fingerprint, verified with the first."""
     shared = shared_parts(nodes)
     crowded = shared.where(F.col("m") > SMALL).select("part", "node")
     pairs = materialize(candidates(shared, similarity), "candidates")
     both = pairs.select(F.col("a").alias("x"), F.col("b").alias("y"), "bits").union(pairs.select(F.col("b").alias("x"), F.col("a").alias("y"), "bits"))
     degrees = materialize(both.groupBy("x").agg(F.count("*").alias("degree")), "degrees")
-    needed = degrees.select(F.col("x").alias("node")).union(crowded.select("node")).distinct()
+    needed = degrees.select(F.col("x").alias("node")).union(crowded.select("node")).union(near_prints.select("a")).union(near_prints.select("b")).distinct()
     wanted = nodes.select("node", F.col("first.row_key").alias("row_key")).join(needed, "node", "left_semi")
     sets = materialize(shingle_sets(documents, wanted, size), "shingle-sets")
     best = both.join(degrees.select(F.col("x").alias("y"), "degree"), "y").groupBy("x").agg(
         F.min(F.struct("bits", "y"))["y"].alias("near"), F.max(F.struct("degree", "y"))["y"].alias("hub")
     )
-    chosen = best.select("x", F.explode(F.array("near", "hub")).alias("y")).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
-    chosen = materialize(chosen, "chosen")
+    chosen = best.select("x", F.explode(F.array("near", "hub")).alias("y")).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
+    chosen = materialize(chosen.union(near_prints).distinct(), "chosen")
     links = materialize(verified(chosen, sets, similarity), "links")
     groups = materialize(connected_components(links), "first-groups")
     of = lambda c: groups.select(F.col("node").alias(c), F.col("component").alias(f"group_{c}")).hint("merge")
@@ -234,7 +254,8 @@ def one_of_each_group(documents: DataFrame, size: int = SHINGLE, similarity: flo
             F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("parts").alias("parts"),
         ), "nodes",
     )
-    components = connected_components(near_links(documents, nodes, size, similarity))
+    near = print_links(marked.select("print", "node"))
+    components = connected_components(near_links(documents, nodes, near, size, similarity))
     keepers = nodes.select("node", "first").join(components, "node", "left").groupBy(F.coalesce("component", "node").alias("component")).agg(F.min("first").alias("first"))
     kept = materialize(keepers.select(F.col("first.row_key").alias("_kept")), "keepers")
     rows = documents.select(packed(documents).alias("row"), F.xxhash64("doc_id", "text").alias("_key"))

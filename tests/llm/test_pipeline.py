@@ -168,3 +168,21 @@ def test_language_stage_rejects_what_the_model_never_learned(spark):
     kept = {r.doc_id for r in corpus_pipeline.language(spark, table.unionByName(extra, allowMissingColumns=True), "").select("doc_id").collect()}
     known = {r.doc_id for r in table.where(F.col("text").rlike(r"\p{L}") & (F.col("n_chars") > 40)).select("doc_id").collect()}
     assert max(kept) < 10**7 and len(known - kept) <= 0.002 * len(known)
+
+
+def test_near_dedup_finds_near_fingerprints(spark, monkeypatch):
+    """Texts with near SimHash fingerprints are candidates by themselves, whatever the parts say."""
+    rng = random.Random(3)
+    texts = []
+    for _ in range(3):
+        base = prose_of(rng, 900)
+        texts += [base, [*base[:-1], "other"], [*base[:450], "new", *base[451:]]]
+    table = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string")
+    assert {r.component_id for r in simhash.near_duplicates(table).collect()} == {0, 3, 6}
+    whole = neartexts.candidates
+    monkeypatch.setattr(neartexts, "candidates", lambda *a, **k: whole(*a, **k).limit(0))
+    assert {r.doc_id for r in corpus_pipeline.near_dedup(spark, table, "").collect()} == {0, 3, 6}
+
+
+def prose_of(rng, n):
+    return ["".join(rng.choice("abcdefghij") for _ in range(7)) for _ in range(n)]

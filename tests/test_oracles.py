@@ -31,3 +31,9 @@ def test_whole_pictures_give_the_planted_shots(spark, small):
 def test_retrieval_by_labels_is_a_share(spark, small):
     r = QUERIES["m6_same_label_share"](spark, small).first()
     assert 0 < r.same <= r.retrieved and abs(r.share - r.same / r.retrieved) < 1e-9
+
+
+@pytest.mark.parametrize("name, table", [("g1_size_set", "part"), ("g2_nearest_size", "part"), ("g3_estimates", "part"), ("g4_layouts", "part"), ("g5_band_positions", "pages"), ("w4_frame_format", "pages"), ("x60_sql_functions", "part"), ("w9_clip_examples", "lineitem")])
+def test_reads_its_table(name, table, spark, small):
+    files = QUERIES[name](spark, small).inputFiles()
+    assert any(f"{table}.parquet" in f for f in files)

@@ -37,3 +37,9 @@ def test_retrieval_by_labels_is_a_share(spark, small):
 def test_reads_its_table(name, table, spark, small):
     files = QUERIES[name](spark, small).inputFiles()
     assert any(f"{table}.parquet" in f for f in files)
+
+
+@pytest.mark.parametrize("name", ["x62_data_source", "x62_data_source_stream"])
+def test_source_gives_every_vector_of_the_table(name, spark, small):
+    ours = QUERIES[name](spark, small).selectExpr("video_id * 10 + shot_no - 1 AS v").distinct().count()
+    assert ours == spark.read.parquet(f"{small}/embeddings.parquet").count()

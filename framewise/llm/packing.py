@@ -40,9 +40,11 @@ from pyspark.sql import functions as F
 from framewise.llm.common import materialize, slices
 
 CAPACITY = 2048
-#: Distinct pieces whose ids a worker keeps; beyond it the later half is dropped.
-CACHE_WORDS = 600_000
-BATCH_CHARS = 1_000_000
+#: Distinct pieces whose ids a worker keeps, and their characters; beyond either the less used half is dropped.
+CACHE_WORDS, CACHE_CHARS = 200_000, 4_000_000
+BATCH_CHARS = 250_000
+#: New pieces that go to the tokenizer in one text.
+LEARN = 4_096
 #: Pieces of one length that are ranked together.
 SLICE = 2_000
 
@@ -57,6 +59,7 @@ def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
 
 #: White space, lower-case letters and digits of Latin-1, as the vocabulary's pre-tokeniser sees them.
 _S, _L, _N = r"\t-\r \x85\xa0", r"a-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff", r"0-9\xb2\xb3\xb9\xbc-\xbe"
+_DIGITS = frozenset("0123456789\xb2\xb3\xb9\xbc\xbd\xbe")
 _PIECE = re.compile(rf"[{_L}]+|'(?:s|t|re|ve|m|ll|d)|[{_N}]|[^{_S}{_L}{_N}]+")
 #: What a vocabulary file must say for its pieces to be those of _PIECE. Fixed values.
 _NORMALIZER = [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]
@@ -83,7 +86,7 @@ class WordEncoder(dict):
     In Latin-1 texts the vocabulary's normaliser only lowers letters, and its
     pre-tokeniser cuts along one regular expression; the ids of a text are those of
     its pieces in order. Pieces seen before come from the table, new ones from the
-    tokenizer. Other texts, texts that may hold a special token, and all texts under a
+    tokenizer, many at once. Other texts, texts that may hold a special token, and all texts under a
     vocabulary that splits otherwise go to the tokenizer whole.
     """
 
@@ -94,12 +97,35 @@ class WordEncoder(dict):
         self.tokenizer = Tokenizer.from_file(path)
         self.by_piece = splits_as_here(path)
         self.flat, self.ends = array("I"), array("q", [0])
-
-    def __missing__(self, piece: str) -> int:
-        self.flat.extend(self.tokenizer.encode(piece, add_special_tokens=False).ids)
-        self.ends.append(len(self.flat))
-        self[piece] = place = len(self.ends) - 2
-        return place
+        self.uses, self.chars = np.zeros(0, np.int64), 0
+
+    def learn(self, pieces: list[str]) -> None:
+        """Enters new pieces, as one text with spaces between: no piece holds one, so each is cut as on its own."""
+        found = self.tokenizer.encode(" ".join(pieces), add_special_tokens=False)
+        sizes = np.fromiter(map(len, pieces), np.int64, len(pieces))
+        # digits are cut one by one, all else is one word of the pre-tokeniser
+        words = np.fromiter((len(p) if p[0] in _DIGITS else 1 for p in pieces), np.int64, len(pieces))
+        owner = np.repeat(np.arange(len(pieces)), words)[np.array(found.word_ids, np.int64)]
+        counts = np.bincount(owner, minlength=len(pieces))
+        self.update(zip(pieces, range(len(self), len(self) + len(pieces)), strict=True))
+        self.flat.extend(found.ids)
+        self.ends.extend((self.ends[-1] + np.cumsum(counts)).tolist())
+        self.chars += int(sizes.sum())
+
+    def shrink(self) -> None:
+        """Keeps the most used pieces, up to half of what the table may hold; older uses count half."""
+        # places are given in the order of entry, which a dict keeps
+        known = list(self)
+        sizes = np.fromiter(map(len, known), np.int64, len(known))
+        order = np.argsort(-self.uses, kind="stable")[: CACHE_WORDS // 2]
+        kept = np.sort(order[np.cumsum(sizes[order]) <= CACHE_CHARS // 2])
+        ends, flat = np.frombuffer(self.ends, np.int64), np.frombuffer(self.flat, np.uint32)
+        parts = [flat[ends[k] : ends[k + 1]] for k in kept.tolist()]
+        self.clear()
+        self.update((known[k], place) for place, k in enumerate(kept.tolist()))
+        self.flat = array("I", np.concatenate(parts).tobytes() if parts else b"")
+        self.ends = array("q", np.cumsum([0, *map(len, parts)]).tobytes())
+        self.uses, self.chars = self.uses[kept] // 2, int(sizes[kept].sum())
 
     @classmethod
     def of(cls, path: str) -> WordEncoder:
@@ -122,17 +148,18 @@ class WordEncoder(dict):
 
     def encode(self, texts: list[str], closing: int) -> Iterator[np.ndarray]:
         """Ids of each text, then ``closing``."""
-        if len(self) > CACHE_WORDS:
-            # pieces met first are the common ones: they stay, the later half goes
-            kept = len(self) // 2
-            first = [(piece, place) for piece, place in self.items() if place < kept]
-            self.clear()
-            self.update(first)
-            del self.flat[self.ends[kept] :], self.ends[kept + 1 :]
+        if len(self) > CACHE_WORDS or self.chars > CACHE_CHARS:
+            self.shrink()
         pieces = [_PIECE.findall(t.lower()) if self.by_piece and self.simple(t) else None for t in texts]
+        new = list(set(chain.from_iterable(p or () for p in pieces)).difference(self))
+        for k in range(0, len(new), LEARN):
+            self.learn(new[k : k + LEARN])
         at = np.fromiter(map(self.__getitem__, chain.from_iterable(p or () for p in pieces)), np.int64)
         ends, flat = np.frombuffer(self.ends, np.int64), np.frombuffer(self.flat, np.uint32) if self.flat else np.zeros(0, np.uint32)
         begins, lengths = ends[at], ends[at + 1] - ends[at]
+        uses = np.bincount(at, minlength=len(self))
+        uses[: len(self.uses)] += self.uses
+        self.uses = uses
         stops = np.cumsum(lengths)
         ids = flat[np.arange(stops[-1] if len(stops) else 0) + np.repeat(begins - (stops - lengths), lengths)]
         del ends, flat  # views of the tables, which grow

@@ -748,3 +748,18 @@ def test_encoder_equals_tokenizer():
         text = "".join(rng.choice(letters) for _ in range(rng.randint(0, 40)))
         want = encoder.tokenizer.encode(text, add_special_tokens=False).ids
         assert next(encoder.encode([text], 0)).tolist() == [*want, 0]
+
+
+def test_packing_table_of_pieces_is_bounded_in_characters_and_ids_stay():
+    """The table kept every long piece up to 600,000 of them; the common word stays through each clearing."""
+    from random import Random
+
+    draw = Random(5)
+    encoder = packing.WordEncoder(packing.vocabulary_path())
+    for _ in range(8):
+        texts = [f"the {''.join(draw.choices('abcdefgh', k=1000))} 12²3 the" for _ in range(800)]
+        for text, found in zip(texts, encoder.encode(texts, 0), strict=True):
+            if text is texts[0]:
+                assert found[:-1].tolist() == encoder.tokenizer.encode(text, add_special_tokens=False).ids
+    assert sum(map(len, encoder)) <= packing.CACHE_CHARS + 800 * 1000 + 10
+    assert encoder.uses.argmax() == encoder["the"] and len(encoder.ends) == len(encoder) + 1

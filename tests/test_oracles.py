@@ -1,3 +1,5 @@
+import re
+
 import pytest
 
 from framewise.plans import ORACLES, QUERIES
@@ -43,3 +45,10 @@ def test_reads_its_table(name, table, spark, small):
 def test_source_gives_every_vector_of_the_table(name, spark, small):
     ours = QUERIES[name](spark, small).selectExpr("video_id * 10 + shot_no - 1 AS v").distinct().count()
     assert ours == spark.read.parquet(f"{small}/embeddings.parquet").count()
+
+
+def test_lateral_matches_are_ranked_by_distance(spark, small):
+    """The rank behind LIMIT has an order of its own, whatever order the rows arrive in."""
+    plan = QUERIES["x15_lateral_join"](spark, small)._jdf.queryExecution().optimizedPlan().toString()
+    ranked = plan.split("row_number() windowspecdefinition(")[1].split("specifiedwindowframe")[0]
+    assert re.search(r"\bd#\d+ ASC.*\bvideo_id#\w+ ASC.*\bshot_no#\d+ ASC", ranked)

@@ -43,8 +43,6 @@ CAPACITY = 2048
 #: Distinct pieces whose ids a worker keeps, and their characters; beyond either the less used half is dropped.
 CACHE_WORDS, CACHE_CHARS = 200_000, 4_000_000
 BATCH_CHARS = 250_000
-#: New pieces that go to the tokenizer in one text.
-LEARN = 4_096
 #: Pieces of one length that are ranked together.
 SLICE = 2_000
 
@@ -59,7 +57,9 @@ def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
 
 #: White space, lower-case letters and digits of Latin-1, as the vocabulary's pre-tokeniser sees them.
 _S, _L, _N = r"\t-\r \x85\xa0", r"a-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff", r"0-9\xb2\xb3\xb9\xbc-\xbe"
-_DIGITS = frozenset("0123456789\xb2\xb3\xb9\xbc\xbd\xbe")
+#: Bytes as the vocabulary writes them: those without a visible Latin-1 character are letters from U+0100 on.
+_SEEN = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+_BYTES = {b: 0x100 + k for k, b in enumerate(b for b in range(0x100) if b not in _SEEN)}
 _PIECE = re.compile(rf"[{_L}]+|'(?:s|t|re|ve|m|ll|d)|[{_N}]|[^{_S}{_L}{_N}]+")
 #: What a vocabulary file must say for its pieces to be those of _PIECE. Fixed values.
 _NORMALIZER = [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]
@@ -86,7 +86,7 @@ class WordEncoder(dict):
     In Latin-1 texts the vocabulary's normaliser only lowers letters, and its
     pre-tokeniser cuts along one regular expression; the ids of a text are those of
     its pieces in order. Pieces seen before come from the table, new ones from the
-    tokenizer, many at once. Other texts, texts that may hold a special token, and all texts under a
+    tokenizer's model. Other texts, texts that may hold a special token, and all texts under a
     vocabulary that splits otherwise go to the tokenizer whole.
     """
 
@@ -98,19 +98,24 @@ class WordEncoder(dict):
         self.by_piece = splits_as_here(path)
         self.flat, self.ends = array("I"), array("q", [0])
         self.uses, self.chars = np.zeros(0, np.int64), 0
-
-    def learn(self, pieces: list[str]) -> None:
-        """Enters new pieces, as one text with spaces between: no piece holds one, so each is cut as on its own."""
-        found = self.tokenizer.encode(" ".join(pieces), add_special_tokens=False)
-        sizes = np.fromiter(map(len, pieces), np.int64, len(pieces))
-        # digits are cut one by one, all else is one word of the pre-tokeniser
-        words = np.fromiter((len(p) if p[0] in _DIGITS else 1 for p in pieces), np.int64, len(pieces))
-        owner = np.repeat(np.arange(len(pieces)), words)[np.array(found.word_ids, np.int64)]
-        counts = np.bincount(owner, minlength=len(pieces))
-        self.update(zip(pieces, range(len(self), len(self) + len(pieces)), strict=True))
-        self.flat.extend(found.ids)
-        self.ends.extend((self.ends[-1] + np.cumsum(counts)).tolist())
-        self.chars += int(sizes.sum())
+        self.fresh: list[str] = []
+
+    def __missing__(self, piece: str) -> int:
+        """Enters a new piece; its ids follow with ``learn``."""
+        self[piece] = place = len(self)
+        self.fresh.append(piece)
+        return place
+
+    def learn(self) -> None:
+        """Ids of the new pieces, from the vocabulary's model: each is one word of its pre-tokeniser."""
+        tokenize = self.tokenizer.model.tokenize
+        for piece in self.fresh:
+            plain = piece.isascii() and piece.isprintable()
+            word = piece if plain else piece.encode().decode("latin-1").translate(_BYTES)
+            self.flat.extend([token.id for token in tokenize(word)])
+            self.ends.append(len(self.flat))
+            self.chars += len(piece)
+        self.fresh.clear()
 
     def shrink(self) -> None:
         """Keeps the most used pieces, up to half of what the table may hold; older uses count half."""
@@ -151,10 +156,8 @@ class WordEncoder(dict):
         if len(self) > CACHE_WORDS or self.chars > CACHE_CHARS:
             self.shrink()
         pieces = [_PIECE.findall(t.lower()) if self.by_piece and self.simple(t) else None for t in texts]
-        new = list(set(chain.from_iterable(p or () for p in pieces)).difference(self))
-        for k in range(0, len(new), LEARN):
-            self.learn(new[k : k + LEARN])
         at = np.fromiter(map(self.__getitem__, chain.from_iterable(p or () for p in pieces)), np.int64)
+        self.learn()
         ends, flat = np.frombuffer(self.ends, np.int64), np.frombuffer(self.flat, np.uint32) if self.flat else np.zeros(0, np.uint32)
         begins, lengths = ends[at], ends[at + 1] - ends[at]
         uses = np.bincount(at, minlength=len(self))

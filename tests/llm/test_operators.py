@@ -763,3 +763,22 @@ def test_packing_table_of_pieces_is_bounded_in_characters_and_ids_stay():
                 assert found[:-1].tolist() == encoder.tokenizer.encode(text, add_special_tokens=False).ids
     assert sum(map(len, encoder)) <= packing.CACHE_CHARS + 800 * 1000 + 10
     assert encoder.uses.argmax() == encoder["the"] and len(encoder.ends) == len(encoder) + 1
+
+
+def test_a_piece_is_looked_up_once_and_learned_on_its_own():
+    """New pieces went through two sets and the whole tokenizer, which cost op10 its budget."""
+    encoder = packing.WordEncoder(packing.vocabulary_path())
+    whole = encoder.tokenizer
+
+    class ModelOnly:
+        model = whole.model
+
+        def encode(self, *_, **__):
+            raise AssertionError("a Latin-1 text went to the whole tokenizer")
+
+    encoder.tokenizer = ModelOnly()
+    every = "".join(map(chr, range(256)))
+    texts = [every, " ".join(every), "naïve ÀÉß it's 12²½ \x00\x7f\x80\xad a\xa0b", "the the unheardofword"]
+    for text, found in zip(texts, encoder.encode(texts, 0), strict=True):
+        assert found[:-1].tolist() == whole.encode(text, add_special_tokens=False).ids
+    assert not encoder.fresh and len(encoder.ends) == len(encoder) + 1

@@ -293,6 +293,25 @@ def test_suffix_dedup_on_odd_rows(docs, empty, rows):
     assert {20, 21} <= gone
 
 
+def test_passages_in_two_documents_go_from_the_length_asked_for(spark, tmp_path):
+    """Over 50 words each: the query's contract leaves 399 bytes and takes 400; the operator told 256 takes both."""
+    rng = random.Random(12)
+    sizes, texts = (300, 399, 400, 450), []
+    for size in sizes:
+        passage = "".join(f"{rng.randrange(10**4):04} " for _ in range(size // 5 + 1))[: size - 1] + "."
+        assert len(WORDS.findall(passage)) > 50
+        # no byte beside the passage is shared, and characters are fewer than bytes
+        texts += [f"é {prose(rng, 90)} <{passage}> {prose(rng, 90)}", f"ü {prose(rng, 90)} ({passage}) {prose(rng, 90)}"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    df.write.parquet(f"{tmp_path}/documents.parquet")
+    for r in suffixes.op5_suffix_dedup(spark, str(tmp_path)).collect():
+        size = sizes[r.doc_id // 2]
+        assert r.n_removed == (size if size >= 400 else 0) and r.n_bytes == len(texts[r.doc_id].encode())
+        assert r.kept_bytes == r.n_bytes - r.n_removed and (r.kept_text == texts[r.doc_id]) == (size < 400)
+    shorter = suffixes.without_repeats(df, 256, 64).collect()
+    assert all([s.e - s.b for s in r.spans] == [sizes[r.doc_id // 2]] for r in shorter) and len(shorter) == len(texts)
+
+
 def test_groups_stay_whole_across_batches():
     import pyarrow as pa
 

@@ -342,3 +342,59 @@ def test_nearest_shots_of_many_equal_ones(spark, monkeypatch):
     for v, s, x, y in shots:
         best = sorted((float(np.hypot(x - a, y - b)), w, t) for w, t, a, b in shots if (w, t) != (v, s))[:3]
         assert sorted(got[v, s]) == best
+
+
+def test_lateral_search_meets_few_pairs(spark, monkeypatch):
+    """A point's lateral subquery meets the shots of its cells only; the neighbours are those of all pairs."""
+    draw = random.Random(5)
+    shots = [(1, k, 5.0, 7.0) for k in range(300)] + [(2, k, draw.gauss(5, 1), draw.gauss(7, 1)) for k in range(600)] + [(3, 1, 900.0, -900.0), (3, 2, -0.0, 0.0)]
+    rows = [("all", v, s, 1, 2, y, 0.0, x) for v, s, x, y in shots]
+    index = spark.createDataFrame(rows, "class string, video_id long, shot_no int, start_frame int, end_frame int, sd_ba double, sd_oa double, diff double")
+    plans, whole = [], search._lateral
+    monkeypatch.setattr(search, "_lateral", lambda *a: (plans.append(whole(*a)), plans[-1])[1])
+    got = {}
+    for r in search.nearest_lateral(index, search.query_frame(index), direct=2_000).collect():
+        got.setdefault((r.q_video, r.q_shot), []).append((r.d, r.video_id, r.shot_no))
+    for v, s, x, y in shots:
+        best = sorted((float(np.hypot(x - a, y - b)), w, t) for w, t, a, b in shots if (w, t) != (v, s))[:3]
+        assert [t[1:] for t in sorted(got[v, s])] == [t[1:] for t in best] and np.allclose([t[0] for t in sorted(got[v, s])], [t[0] for t in best], atol=1e-12)
+    texts = [p._jdf.queryExecution().optimizedPlan().toString() for p in plans]
+    assert len(texts) > 2 and all("_x#" in t and "_y#" in t for t in texts[:-1])
+    assert sum(1 for t in texts if "_x#" not in t) <= 1
+
+
+def test_lateral_search_starts_narrow_where_shots_crowd(spark, monkeypatch):
+    """Half of the shots in one spot, half far apart: the first box suits the spot."""
+    draw = random.Random(6)
+    places = [(draw.gauss(0, 0.01), draw.gauss(0, 0.01)) for _ in range(1000)] + [(draw.uniform(-500, 500), draw.uniform(-500, 500)) for _ in range(1000)]
+    rows = [("all", 1, s, 1, 2, y, 0.0, x) for s, (x, y) in enumerate(places)]
+    index = spark.createDataFrame(rows, "class string, video_id long, shot_no int, start_frame int, end_frame int, sd_ba double, sd_oa double, diff double")
+    radii, whole = [], search._lateral
+    monkeypatch.setattr(search, "_lateral", lambda *a: (radii.append(a[3] if len(a) > 3 else None), whole(*a))[1])
+    got = {}
+    for r in search.nearest_lateral(index, search.query_frame(index.where("shot_no % 50 = 0")), direct=8_000).collect():
+        got.setdefault(r.q_shot, []).append(r.d)
+    assert radii[0] < 0.01
+    for s in range(0, len(places), 50):
+        best = sorted(float(np.hypot(places[s][0] - x, places[s][1] - y)) for t, (x, y) in enumerate(places) if t != s)[:3]
+        assert np.allclose(sorted(got[s]), best, atol=1e-12)
+
+
+def test_lateral_search_without_names_or_values(spark):
+    """Queries and shots without a name or a value get what the lateral join with all shots gives."""
+    rows = [("all", v, s, 1, 2, y, 0.0, x) for v, s, x, y in [(None, 1, 0.0, 0.0), (1, None, 0.0, 0.0), (None, None, 0.0, 0.0), (1, 1, 0.0, 0.0), (1, 2, 0.5, 0.0), (2, 1, 1.0, 0.0), (2, 2, 2.0, 2.0), (2, 3, 4.0, 4.0)]]
+    index = spark.createDataFrame(rows, "class string, video_id long, shot_no int, start_frame int, end_frame int, sd_ba double, sd_oa double, diff double")
+    asked = search.query_frame(index).unionByName(spark.createDataFrame([("all", 9, 9, None, 1.0, 1.0, 1.0)], search.query_frame(index).schema))
+    plain = """SELECT q_video, q_shot, d, video_id, shot_no FROM {asked}, LATERAL (SELECT sqrt(pow(diff - q_diff, 2) + pow(sd_ba - q_sd, 2)) AS d, video_id, shot_no
+        FROM {index} WHERE NOT (video_id = q_video AND shot_no = q_shot) ORDER BY d, video_id, shot_no LIMIT 3)"""
+    want = sorted(map(str, spark.sql(plain, asked=asked, index=index).collect()))
+    for direct in (0, 1_000_000):
+        assert sorted(map(str, search.nearest_lateral(index, asked, direct=direct).collect())) == want
+
+
+def test_lateral_query_never_pairs_all_shots(spark):
+    """x15 ends with an equi join of queries and the shots near their points."""
+    from framewise.plans import QUERIES
+
+    plan = QUERIES["x15_lateral_join"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
+    assert "NestedLoop" not in plan and "Cartesian" not in plan and "row_number()" in plan
